@@ -126,6 +126,16 @@ def text_overlaps(index: SeedIndex, text: str | None, window: int, share: float)
     return out
 
 
+def index_blocks(spark, benchmark: DataFrame, masks=MASKS, block_chars: int = 16_000_000):
+    """Broadcast indexes of the test items, each of at most about ``block_chars`` characters."""
+    sizes = benchmark.select(F.coalesce(F.sum(F.length("text")), F.lit(0)).alias("n")).first()["n"]
+    blocks = max(1, -(-int(sizes) // block_chars))
+    part = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks))
+    for b in range(blocks):
+        items = [(r.item_id, r.text) for r in benchmark.where(part == b).select("item_id", "text").collect()]
+        yield spark.sparkContext.broadcast(SeedIndex(items, masks))
+
+
 def find_overlaps(
     docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", window: int = 16, share: float = 0.75,
     masks=MASKS, block_chars: int = 16_000_000,
@@ -136,14 +146,8 @@ def find_overlaps(
     Returns key, item_id, item_tokens, matched_tokens (item tokens in such windows), similarity (share of them
     that are equal), first_token and last_token of the text.
     """
-    spark = docs.sparkSession
-    sizes = benchmark.select(F.coalesce(F.sum(F.length("text")), F.lit(0)).alias("n")).first()["n"]
-    blocks = max(1, -(-int(sizes) // block_chars))
-    part = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks))
     out = None
-    for b in range(blocks):
-        items = [(r.item_id, r.text) for r in benchmark.where(part == b).select("item_id", "text").collect()]
-        sent = spark.sparkContext.broadcast(SeedIndex(items, masks))
+    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars):
 
         def run(batches, sent=sent):
             index = sent.value
@@ -165,6 +169,22 @@ def find_overlaps(
     return out
 
 
+def without_overlaps(docs: DataFrame, benchmark: DataFrame, text: str = "text", window: int = 16, share: float = 0.75, masks=MASKS, block_chars: int = 16_000_000) -> DataFrame:
+    """The rows that overlap no test item, by the same rule; a filter in the same pass, so no join."""
+    names = docs.columns
+    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars):
+
+        def run(batches, sent=sent):
+            index = sent.value
+            for batch in batches:
+                clean = [not text_overlaps(index, t, window, share) for t in batch.column(0).to_pylist()]
+                yield pa.RecordBatch.from_arrays([batch.column(1 + i) for i in range(len(names))], names=names).filter(pa.array(clean, pa.bool_()))
+
+        kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+        docs = docs.select(F.col(text).alias("_text"), *names).mapInArrow(run, kinds)
+    return docs
+
+
 def op5_benchmark_decontamination(spark, sf_dir: str) -> DataFrame:
     return find_overlaps(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark"))
 

@@ -169,6 +169,15 @@ def mixed_documents(docs: DataFrame, key: str = "doc_id", source: str = "source"
     return a.join(b, same[0] & same[1] & same[2] & same[3], "left").select("a.*", F.coalesce("b.taken", F.lit(0)).cast("long").alias("taken"))
 
 
+def mixed_rows(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", **options) -> DataFrame:
+    """The rows that the mix takes, with size, source_size, target and taken added (clashing columns are replaced)."""
+    found = mixed_documents(docs, key, source, text=text, **options).where("taken > 0").withColumnsRenamed({key: "_k", source: "_s", "size": "_n", "copy": "_c"})
+    same = W.Window.partitionBy(key, source, "size").orderBy(F.xxhash64(text), text)
+    rows = docs.drop("size", "source_size", "target", "taken").withColumn("size", word_count(F.col(text))).withColumn("_copy", F.row_number().over(same).cast("long"))
+    on = F.col(key).eqNullSafe(F.col("_k")) & F.col(source).eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_n")) & (F.col("_copy") == F.col("_c"))
+    return rows.join(found, on).drop("_k", "_s", "_n", "_c", "_copy")
+
+
 def op9_source_mixing(spark, sf_dir: str) -> DataFrame:
     return mixed_documents(read_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "source")
 

@@ -212,21 +212,26 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     return sent, Network().fit(x[order], y[order])
 
 
-def score(docs: DataFrame, model, key: str = "doc_id", text: str = "text", keep=()) -> DataFrame:
-    """key, the columns to keep, score. Without labelled rows every score is 0.5."""
+def score(docs: DataFrame, model, text: str = "text", keep=("doc_id",), name: str = "score") -> DataFrame:
+    """The columns to keep and the score. Without labelled rows every score is 0.5."""
     sent, network = model
-    keep = [c for c in keep if c not in (key, text)]
+    keep = list(keep)
 
     def run(batches):
         table = sent.value
         cut = Tokens(len(table))
         for batch in batches:
-            x = pooled_rows(batch.column(1).to_pylist(), cut, table).astype(np.float64)
+            x = pooled_rows(batch.column(0).to_pylist(), cut, table).astype(np.float64)
             s = network.scores(x) if network is not None else np.full(len(x), 0.5)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(batch.column(2 + i) for i in range(len(keep))), pa.array(s)], names=[key, *keep, "score"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(1 + i) for i in range(len(keep))), pa.array(s)], names=[*keep, name])
 
-    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in [key, *keep])
-    return docs.select(F.col(key), F.col(text), *keep).mapInArrow(run, f"{kinds}, score double")
+    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    return docs.select(F.col(text).alias("_text"), *keep).mapInArrow(run, f"{kinds}, `{name}` double")
+
+
+def accepted(docs: DataFrame, model, text: str = "text", least: float = 0.5) -> DataFrame:
+    """The rows that score at least so much."""
+    return score(docs, model, text, docs.columns, "_score").where(F.col("_score") >= least).drop("_score")
 
 
 def fold(key: str = "doc_id"):

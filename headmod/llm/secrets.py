@@ -153,21 +153,23 @@ def scan(docs: DataFrame, table: list[int], key: str = "doc_id", text: str = "te
     return rows.select(key, "base", F.filter("_m", apart).alias("extra"))
 
 
+def _marker(kind: int, test, mark: str):
+    """Function of a piece of text: the piece with its match, if it passes, replaced by the mark."""
+
+    def put(x: Column) -> Column:
+        hit, new = x["hit"], F.lit(mark)
+        if kind == 0:
+            new = F.concat(F.substring(hit, F.lit(1), F.length(hit) - F.length(F.regexp_extract(hit, ASSIGN, 2))), new)
+        return F.concat(x["gap"], F.coalesce(F.when(test(hit), new).otherwise(hit), F.lit("")))
+
+    return put
+
+
 def redact(docs: DataFrame, table: list[int], text: str = "text", mark: str = "<SECRET>", min_mean: int = MIN_MEAN) -> DataFrame:
     """The same rows with every secret replaced by a mark (of an assignment, only its value). Null stays null."""
-    out = F.col(text)
     for kind, pattern, test in _tests(table, min_mean):
-
-        def put(x, kind=kind, pattern=pattern, test=test):
-            hit = x["hit"]
-            if kind == 0:
-                value = F.regexp_extract(hit, ASSIGN, 2)
-                new = F.concat(F.substring(hit, F.lit(1), F.length(hit) - F.length(value)), F.lit(mark))
-            else:
-                new = F.lit(mark)
-            return F.concat(x["gap"], F.coalesce(F.when(test(hit), new).otherwise(hit), F.lit("")))
-
-        docs = docs.withColumn(text, F.when(out.rlike(pattern), F.array_join(F.transform(_pieces(out, pattern), put), "")).otherwise(out))
+        out = F.array_join(F.transform(_pieces(F.col(text), pattern), _marker(kind, test, mark)), "")
+        docs = docs.withColumn(text, F.when(F.col(text).rlike(pattern), out).otherwise(F.col(text)))
     return docs
 
 
