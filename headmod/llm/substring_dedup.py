@@ -3,8 +3,8 @@
 A gear rolling hash over UTF-8 bytes cuts every whole text where the hash of the last 32 bytes is
 small, so an insertion moves only the cuts near it. Chunks are counted by digest with map-side partial
 sums and joined back to the few digests that occur more than once; a run of neighbouring repeated
-chunks of at least ``least_words`` words is a repeated passage. Each chunk's first occurrence (smallest key and
-place) is the one that is kept.
+chunks of at least ``least_words`` words is a repeated passage. Each chunk's first occurrence (smallest key, then place)
+is the one that is kept.
 
 The hash is computed for all bytes at once: sums over 32 bytes are built by doubling. Hot digests are
 pre-aggregated before the shuffle, and the join's hot keys are rows that Spark can split. Nothing is
@@ -77,67 +77,78 @@ def chunk_table(text: str, low: int, mean: int, high: int):
     return digest, points[edge], words[edge]
 
 
+#: Bits of a chunk's place: code point, length, words, and a hash that tells apart texts of one key.
+LENGTH_BITS, WORD_BITS, TEXT_BITS = 9, 8, 15
+
+
 def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text", low: int = MIN_BYTES, mean: int = MEAN_BYTES, high: int = MAX_BYTES) -> DataFrame:
-    """k, uid (hash of key and text), number, digest, start, stop (code points), words of every chunk."""
+    """k, digest and place (packed, so that 33 million chunks of half a gigabyte are shuffled in 24 bytes each)."""
+    if not 0 < low <= mean <= high < 2 ** min(LENGTH_BITS, WORD_BITS + 1):
+        raise ValueError("chunk sizes must rise and stay below 512 bytes")
 
     def run(batches):
         for batch in batches:
-            at, number, digest, start, stop, words = [], [], [], [], [], []
-            for i, t in enumerate(batch.column(2).to_pylist()):
+            at, digest, place = [], [], []
+            for i, (t, h) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)):
                 if not t:
                     continue
                 d, p, w = chunk_table(t, low, mean, high)
                 at.append(np.full(len(d), i))
-                number.append(np.arange(len(d), dtype=np.int32))
                 digest.append(d)
-                start.append(p[:-1].astype(np.int32))
-                stop.append(p[1:].astype(np.int32))
-                words.append(np.diff(w).astype(np.int32))
-            if not at:
-                continue
-            rows = pa.array(np.concatenate(at))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0).take(rows), batch.column(1).take(rows), *(pa.array(np.concatenate(c)) for c in (number, digest, start, stop, words))],
-                names=["k", "uid", "number", "digest", "start", "stop", "words"],
-            )
+                packed = ((p[:-1] << LENGTH_BITS | np.diff(p)) << WORD_BITS | np.diff(w)) << TEXT_BITS | h
+                place.append(packed.astype(np.int64))
+            if at:
+                columns = [batch.column(0).take(pa.array(np.concatenate(at))), pa.array(np.concatenate(digest)), pa.array(np.concatenate(place))]
+                yield pa.RecordBatch.from_arrays(columns, names=["k", "digest", "place"])
 
     kind = docs.schema[key].dataType.simpleString()
-    rows = docs.select(F.col(key).alias("k"), F.xxhash64(F.col(key), F.col(text)).alias("uid"), F.col(text).alias("t"))
-    return rows.mapInArrow(run, f"k {kind}, uid long, number int, digest long, start int, stop int, words int")
+    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t"), text_hash(text).alias("h"))
+    return rows.mapInArrow(run, f"k {kind}, digest long, place long")
+
+
+def text_hash(text: str):
+    return F.pmod(F.xxhash64(text), F.lit(1 << TEXT_BITS))
 
 
 def repeated_passages(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, **sizes) -> DataFrame:
     """One row for each repeated passage of each document, first occurrences included.
 
     key, start, stop (code points), n_words, n_chunks, n_occurrences (most of any chunk), first_key (smallest key
-    that holds one of its chunks first), kept (whether all of its chunks occur here first), uid.
+    that holds one of its chunks), kept (whether all of its chunks occur here first), text_hash.
     """
     found = chunks(docs, key, text, **sizes)
-    place = F.struct("k", "uid", "number")
-    counted = found.groupBy("digest").agg(F.count("*").alias("n"), F.min(place).alias("head")).where("n > 1")
-    rows = found.join(counted, "digest").select("k", "uid", "number", "start", "stop", "words", "n", "head").dropDuplicates(["uid", "number"])
-    order = W.Window.partitionBy("uid").orderBy("number")
-    rows = rows.withColumn("run", F.col("number") - F.row_number().over(order))
-    own = (F.col("head.uid") == F.col("uid")) & (F.col("head.number") == F.col("number"))
-    spans = rows.groupBy("uid", "run").agg(
-        F.first("k").alias(key), F.min("start").alias("start"), F.max("stop").alias("stop"), F.sum("words").cast("long").alias("n_words"), F.count("*").alias("n_chunks"),
-        F.max("n").alias("n_occurrences"), F.min("head.k").alias("first_key"), F.bool_and(own).alias("kept"),
+    counted = found.groupBy("digest").agg(F.count("*").alias("n"), F.min("k").alias("head")).where("n > 1")
+    part = lambda low, bits: F.shiftrightunsigned("place", low).bitwiseAND(F.lit((1 << bits) - 1))
+    rows = found.join(counted, "digest").select(
+        "k", part(0, TEXT_BITS).alias("h"), F.shiftrightunsigned("place", TEXT_BITS + WORD_BITS + LENGTH_BITS).alias("start"),
+        part(TEXT_BITS + WORD_BITS, LENGTH_BITS).alias("length"), part(TEXT_BITS, WORD_BITS).alias("words"), "digest", "n", "head",
+    )
+    text_of = W.Window.partitionBy("k", "h")
+    rows = rows.withColumn("again", F.row_number().over(W.Window.partitionBy("k", "h", "digest").orderBy("start")))
+    before = text_of.orderBy("start")
+    rows = rows.withColumn("last", F.lag("start").over(before)).where("last is null or last <> start")  # rows that repeat key and text
+    rows = rows.withColumn("starts", F.coalesce(F.lag(F.col("start") + F.col("length")).over(before) != F.col("start"), F.lit(True)))
+    rows = rows.withColumn("run", F.sum(F.col("starts").cast("int")).over(before.rowsBetween(W.Window.unboundedPreceding, 0)))
+    own = F.col("head").eqNullSafe(F.col("k")) & (F.col("again") == 1)
+    spans = rows.groupBy("k", "h", "run").agg(
+        F.min("start").cast("int").alias("start"), F.max(F.col("start") + F.col("length")).cast("int").alias("stop"), F.sum("words").cast("long").alias("n_words"),
+        F.count("*").alias("n_chunks"), F.max("n").alias("n_occurrences"), F.min("head").alias("first_key"), F.bool_and(own).alias("kept"),
     )
-    return spans.where(F.col("n_words") >= least_words).select(key, "start", "stop", "n_words", "n_chunks", "n_occurrences", "first_key", "kept", "uid")
+    return spans.where(F.col("n_words") >= least_words).select(F.col("k").alias(key), "start", "stop", "n_words", "n_chunks", "n_occurrences", "first_key", "kept", F.col("h").alias("text_hash"))
 
 
 def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, **sizes) -> DataFrame:
     """The documents with every repeated passage but its first occurrence cut out of the text."""
     spans = saved(repeated_passages(docs, key, text, least_words, **sizes).where("not kept"), "passages")
-    gone = spans.groupBy("uid").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_gone"))  # at most a span per 20 words of one text
-    rows = docs.withColumn("_uid", F.xxhash64(F.col(key), F.col(text))).join(gone.withColumnRenamed("uid", "_uid"), "_uid", "left")
+    gone = spans.groupBy(F.col(key).alias("_k"), F.col("text_hash").alias("_h")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_gone"))  # at most a span per 20 words of one text
+    rows = docs.join(gone, F.col(key).eqNullSafe(F.col("_k")) & (text_hash(text) == F.col("_h")), "left")
     edges = F.transform(F.concat(F.array(F.lit(0)), F.col("_gone.stop")), lambda s, i: F.struct(s.alias("a"), F.coalesce(F.get(F.col("_gone.start"), i), F.length(text)).alias("b")))
     parts = F.transform(edges, lambda e: F.substring(F.col(text), e["a"] + 1, e["b"] - e["a"]))
-    return rows.withColumn(text, F.when(F.col("_gone").isNull(), F.col(text)).otherwise(F.array_join(parts, ""))).drop("_uid", "_gone")
+    return rows.withColumn(text, F.when(F.col("_gone").isNull(), F.col(text)).otherwise(F.array_join(parts, ""))).drop("_k", "_h", "_gone")
 
 
 def op3_substring_dedup(spark, sf_dir: str) -> DataFrame:
-    return repeated_passages(read_table(spark, sf_dir, "documents")).drop("uid")
+    return repeated_passages(read_table(spark, sf_dir, "documents")).drop("text_hash")
 
 
 QUERIES = {"op3_substring_dedup": op3_substring_dedup}
