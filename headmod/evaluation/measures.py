@@ -42,7 +42,7 @@ def sign_test(a: DataFrame, b: DataFrame) -> tuple[int, int, float]:
     The two counts are aggregated; the tail is summed in logs, or by the normal law beyond 10,000.
     """
     right = lambda df, c: df.select("query", "month", (F.col("outcome") == "right").alias(c))
-    row = right(a, "x").join(right(b, "y"), ["query", "month"]).agg(F.count_if("x and not y").alias("p"), F.count_if("y and not x").alias("q")).first()
+    row = right(a, "x").join(right(b, "y"), ["query", "month"]).agg(F.expr("count_if(x and not y)").alias("p"), F.expr("count_if(y and not x)").alias("q")).first()
     return row.p, row.q, binomial_p(row.p, row.q)
 
 
