@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import re
-import tempfile
-import uuid
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from headmod.sources.folders import drop_folder, fresh_folder, shared_dir  # noqa: F401
+
 #: Words of every contract: maximal runs without ASCII white space.
 WORD_SQL = r"[^\x20\x09-\x0D]+"
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -18,38 +19,40 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that the driver and every executor can reach: the session's checkpoint folder.
-
-    Only where the session names none (tests, one machine) a temporary one is set.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="headmod-", dir="/tmp")
-        spark.sparkContext.setCheckpointDir(found)
-    return found.rstrip("/")
+def saved(df: DataFrame, name: str) -> DataFrame:
+    """Write a table to the shared folder and read it again: cuts lineage and survives lost executors."""
+    path = fresh_folder(df.sparkSession, name)
+    df.write.option("compression", "zstd").parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-def fresh_folder(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+def kept(df: DataFrame) -> DataFrame:
+    """A table that is used more than once, kept by the executors in memory or on their disks.
 
+    A lost part is made again from its inputs. It stays until the session clears its cache or ends.
+    """
+    return df.persist(StorageLevel.MEMORY_AND_DISK)
 
-def drop_folder(spark: SparkSession, path: str) -> None:
-    """Delete a folder of ours through Hadoop's file system, whatever the scheme."""
-    jvm = spark._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
+def written(df: DataFrame, name: str, rows_per_file: int = 250_000) -> DataFrame:
+    """Like ``saved``, but made by all tasks first and then written in as few files as its rows need.
 
-def saved(df: DataFrame, name: str) -> DataFrame:
-    """Write a table to the shared folder and read it again: cuts lineage and survives lost executors."""
-    path = fresh_folder(df.sparkSession, name)
-    df.write.option("compression", "zstd").parquet(path)
-    out = df.sparkSession.read.schema(df.schema).parquet(path)
-    out._folder = path
+    For small tables between steps, which would else be thousands of tiny files.
+    """
+    own = kept(df)
+    files = max(1, -(-own.count() // rows_per_file))
+    out = saved(own.coalesce(files), name)
+    own.unpersist()
     return out
 
 
+def sliced(batches, rows: int = 1000):
+    """Arrow batches cut to fewer rows, so that a worker holds the strings of a thousand texts at once."""
+    for batch in batches:
+        for a in range(0, batch.num_rows, rows):
+            yield batch.slice(a, rows)
+
+
 def word_count(text) -> F.Column:
     """Words of a text column; null counts as empty."""
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(WORD_SQL)).cast("long")
@@ -64,14 +67,13 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     Rounds end when no pointer moves; each is written to the shared folder.
     Nothing but the number of moved pointers reaches the driver.
     """
-    spark = edges.sparkSession
-    both = saved(
+    both = written(
         edges.where("a is not null and b is not null and a <> b")
         .selectExpr("inline(array(struct(a as node, b as other), struct(b as node, a as other)))")
         .distinct(),
         "edges",
     )
-    label = saved(both.groupBy("node").agg(F.least(F.min("other"), F.col("node")).alias("component")), "labels")
+    label = written(both.groupBy("node").agg(F.least(F.min("other"), F.col("node")).alias("component")), "labels")
     for _ in range(most_rounds):
         near = (
             both.join(label.select(F.col("node").alias("other"), F.col("component").alias("seen")), "other")
@@ -82,7 +84,7 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
             "node", "component", F.least("component", F.coalesce("seen", "component")).alias("nearer")
         )
         jump = label.select(F.col("node").alias("nearer"), F.col("component").alias("further"))
-        moved = saved(
+        moved = written(
             step.join(jump, "nearer", "left").select(
                 "node",
                 F.least("nearer", F.coalesce("further", "nearer")).alias("component"),
@@ -90,11 +92,7 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
             ),
             "labels",
         )
-        drop_folder(spark, label._folder)
-        folder, changes = moved._folder, moved.where("moved").limit(1).count()
         label = moved.select("node", "component")
-        label._folder = folder
-        if not changes:
-            drop_folder(spark, both._folder)
+        if not moved.where("moved").limit(1).count():
             return label
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import read_table
+from headmod.llm.common import read_table, sliced
 
 #: Fixed masks, 8 tokens out of 11 to 14 each.
 MASKS = ("11101100101011", "110100110111", "11110010111")
@@ -151,7 +151,7 @@ def find_overlaps(
 
         def run(batches, sent=sent):
             index = sent.value
-            for batch in batches:
+            for batch in sliced(batches):
                 at, rows = [], []
                 for i, t in enumerate(batch.column(1).to_pylist()):
                     for k, covered, equal, first, last in text_overlaps(index, t, window, share):
@@ -176,7 +176,7 @@ def without_overlaps(docs: DataFrame, benchmark: DataFrame, text: str = "text",
 
         def run(batches, sent=sent):
             index = sent.value
-            for batch in batches:
+            for batch in sliced(batches):
                 clean = [not text_overlaps(index, t, window, share) for t in batch.column(0).to_pylist()]
                 yield pa.RecordBatch.from_arrays([batch.column(1 + i) for i in range(len(names))], names=names).filter(pa.array(clean, pa.bool_()))
 

@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import window as W
 
-from headmod.llm.common import read_table, saved, word_count
+from headmod.llm.common import kept, read_table, word_count
 
 WEIGHTS = (5, 2, 1)
 
@@ -96,7 +96,7 @@ def mix(
     spark = docs.sparkSession
     rows = docs.select(F.col(key).alias("k"), F.col(source).alias("s"), word_count(F.col(text)).alias("size")).groupBy("k", "s", "size").count()
     rows = rows.select("k", "s", "size", F.explode(F.sequence(F.lit(1).cast("long"), F.col("count"))).alias("copy"))
-    rows = saved(rows, "mix-documents")
+    rows = kept(rows)
     n_blocks = F.ceil(F.col("size") / block_words)
     sources = rows.groupBy("s").agg(F.sum("size").alias("size"), F.sum(n_blocks).alias("blocks")).collect()  # one row for each source
     goal = targets([(r.s, r.size) for r in sources], weights, most_passes, share)
@@ -137,7 +137,7 @@ def mix(
             ((F.col("w0") + F.col("rw") + F.col("words") / 2.0) <= F.col("rest")).alias("extra"),
         )
     )
-    ranked = saved(ranked, "mix-blocks")
+    ranked = kept(ranked)
 
     drawn = {r.s_no: r for r in ranked.groupBy("s_no").agg(F.count("*").alias("n"), F.count_if("extra").alias("m")).collect()}
     quotas = np.array([plan[i][6] * drawn[i].n + drawn[i].m if i in drawn else 0 for i in range(len(plan))], np.int64)

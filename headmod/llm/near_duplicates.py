@@ -6,7 +6,7 @@
    of n classes makes n - 1 rows, not n * n pairs. Components of these edges are candidate blocks:
    every candidate pair lies inside one.
 3. Classes in blocks are read again for their full shingle sets. A block is cut by set size into tiles
-   of bounded length; tiles whose sizes cannot reach the threshold never meet. Inside a pair of tiles
+   of bounded class and shingle counts; tiles whose sizes cannot reach the threshold never meet. Inside a pair of tiles
    all intersections are exact matrix products over shared shingles. A kernel returns one row per class:
    weight of its links and the smallest class of its local component, never the pairs themselves.
 4. Local components that span tiles are joined to the final classes.
@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from headmod.llm.common import WORD, connected_components, read_table, saved
+from headmod.llm.common import WORD, connected_components, kept, read_table, sliced, written
 
 WORDS, THRESHOLD, RECALL, MOST_HASHES = 5, 0.8, 0.999, 216
 #: Rows of key and digest that may be broadcast to select the texts to read again (32 bytes each).
@@ -51,7 +51,7 @@ def choose_bands(threshold: float = THRESHOLD, recall: float = RECALL, most_hash
 class Shingler:
     """64-bit hashes of a text's distinct word shingles; word hashes are kept in a bounded table."""
 
-    def __init__(self, words: int = WORDS, most: int = 400_000):
+    def __init__(self, words: int = WORDS, most: int = 120_000):
         self.words, self.known, self.most = words, {}, most
         self.odd = (np.random.default_rng(5).integers(1, 2**63, words, np.uint64) << np.uint64(1)) | np.uint64(1)
 
@@ -109,7 +109,7 @@ def signatures(docs: DataFrame, key: str, text: str, words: int, bands: int, row
 
     def run(batches):
         cut, sign = Shingler(words), Signer(bands, rows)
-        for batch in batches:
+        for batch in sliced(batches):
             digest, n, hashes = [], [], []
             for t in batch.column(1).to_pylist():
                 s = cut(t)
@@ -131,7 +131,7 @@ def full_sets(docs: DataFrame, wanted: DataFrame, key: str, text: str, words: in
 
     def run(batches):
         cut = Shingler(words)
-        for batch in batches:
+        for batch in sliced(batches):
             sets = [cut(t) for t in batch.column(0).to_pylist()]
             digests = [set_digest(s) for s in sets]
             keep = [i for i, d in enumerate(batch.column(1).to_pylist()) if d == digests[i]]  # a repeated key may hold another text
@@ -214,41 +214,59 @@ def verify_tiles(members: DataFrame, threshold: float) -> DataFrame:
     return members.groupBy("block", "i", "j").applyInArrow(run, "digest binary, links long, root binary")
 
 
+def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
+    """The members with their block's tile: neighbouring set sizes together, at most about twice the bounds.
+
+    Works on counts by (block, size), so a large block is never ordered row by row; one size with too many classes
+    is split by hash.
+    """
+    below = W.Window.partitionBy("block").orderBy("n").rowsBetween(W.Window.unboundedPreceding, -1)
+    sizes = members.groupBy("block", "n").agg(F.count("*").alias("c"))
+    before = lambda x, bound: F.floor(F.coalesce(F.sum(x).over(below), F.lit(0)) / bound)
+    sizes = sizes.select(
+        "block", "n", before(F.col("c"), tile).alias("g"), before(F.col("c") * F.col("n"), tile_shingles).alias("h"),
+        F.ceil(F.greatest(F.col("c") / tile, F.col("c") * F.col("n") / tile_shingles)).alias("parts"),
+    )
+    spots = sizes.select("block", "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.struct("g", "h", F.when(F.col("parts") > 1, F.col("n")).otherwise(0).alias("own")).alias("spot"))
+    spots = spots.withColumn("tile", F.dense_rank().over(W.Window.partitionBy("block").orderBy("spot", "part")))
+    tiles = spots.groupBy("block", "n").agg(F.transform(F.array_sort(F.collect_list(F.struct("part", "tile"))), lambda x: x["tile"]).alias("tiles"))
+    return members.join(tiles, ["block", "n"]).withColumn("tile", F.get("tiles", F.pmod(F.xxhash64("digest"), F.size("tiles")).cast("int"))).drop("tiles")
+
+
 def near_duplicates(
-    docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS, threshold: float = THRESHOLD, recall: float = RECALL, tile: int = 512
+    docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS, threshold: float = THRESHOLD, recall: float = RECALL, tile: int = 512, tile_shingles: int = 1_000_000
 ) -> DataFrame:
     """One row for each document: key, class_id (smallest key of its connected group), copy_of (smallest key with
     the same shingle set), n_copies (documents with that set), n_links (other documents at the threshold or more).
     """
     bands, rows = choose_bands(threshold, recall)
-    signed = saved(signatures(docs, key, text, words, bands, rows), "signatures")
+    signed = kept(signatures(docs, key, text, words, bands, rows))
     classes = (
         signed.where("digest is not null")
         .groupBy("digest")
         .agg(F.min("k").alias("k"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"))
     )
-    classes = saved(classes, "classes")
+    classes = written(classes, "classes", 50_000)
 
     entries = classes.select("digest", F.posexplode("bands").alias("band", "hash"))
     bucket = W.Window.partitionBy("band", "hash")
     edges = entries.withColumn("first", F.min("digest").over(bucket)).where("digest <> first").select(F.col("digest").alias("a"), F.col("first").alias("b")).distinct()
     blocks = connected_components(edges)  # node, component
-    members = saved(blocks.join(classes.drop("bands"), blocks.node == classes.digest).select("digest", "k", "copies", "n", F.col("component").alias("block")), "members")
+    members = blocks.join(classes.drop("bands"), blocks.node == classes.digest).select("digest", "k", "copies", "n", F.col("component").alias("block"))
 
-    by_size = W.Window.partitionBy("block").orderBy("n", "digest")
-    placed = members.withColumn("tile", F.floor((F.row_number().over(by_size) - 1) / tile).cast("int"))
-    placed = saved(placed, "tiles")
+    placed = place_tiles(members, tile, tile_shingles)
+    placed = written(placed, "tiles")
     sets = full_sets(docs, placed, key, text, words, placed.count())
     spans = placed.groupBy("block", "tile").agg(F.min("n").alias("low"), F.max("n").alias("high"))
     a, b = spans.alias("a"), spans.alias("b")
-    meet = a.join(b, (F.col("a.block") == F.col("b.block")) & (F.col("a.tile") <= F.col("b.tile")) & (F.col("b.low") * threshold <= F.col("a.high") + 1e-6))
+    meet = a.join(b, (F.col("a.block") == F.col("b.block")) & (F.col("a.tile") <= F.col("b.tile")) & (F.greatest("a.low", "b.low") * threshold <= F.least("a.high", "b.high") + 1e-6))
     pairs = meet.select(F.col("a.block").alias("block"), F.col("a.tile").alias("i"), F.col("b.tile").alias("j"))
     tasks = pairs.select("*", F.explode(F.array_distinct(F.array("i", "j"))).alias("tile"))
     found = verify_tiles(
         placed.join(sets, "digest").select("block", "tile", "digest", "copies", "shingles").join(tasks, ["block", "tile"]).select("block", "i", "j", "tile", "digest", "copies", "shingles"),
         threshold,
     )
-    found = saved(found, "links")
+    found = written(found, "links")
     groups = connected_components(found.select(F.col("digest").alias("a"), F.col("root").alias("b")))
     links = found.groupBy("digest").agg(F.sum("links").alias("links"))
     final = classes.select("digest", "k", "copies").join(groups.withColumnRenamed("node", "digest"), "digest", "left").join(links, "digest", "left")

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import read_table
+from headmod.llm.common import read_table, sliced
 
 TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+|\n")
 BUCKETS, DIMS, NONZERO, REACH = 1 << 14, 64, 4, 2
@@ -42,7 +42,7 @@ def shape(token: str) -> str:
 class Tokens:
     """Bucket numbers of a text's tokens, remembered in a table of bounded size."""
 
-    def __init__(self, buckets: int, most: int = 300_000):
+    def __init__(self, buckets: int, most: int = 120_000):
         self.buckets, self.most, self.known = buckets, most, {}
 
     def _bucket(self, token: str) -> int:
@@ -86,7 +86,7 @@ def gather_vectors(docs: DataFrame, text: str, buckets: int = BUCKETS, dims: int
                     total[:] += np.bincount(b * dims + place[a, k], sign[a, k] * n, buckets * dims)
 
         parts, held = [], 0
-        for batch in batches:
+        for batch in sliced(batches):
             for t in batch.column(0).to_pylist():
                 ids = cut(t)
                 parts.append(ids)
@@ -197,7 +197,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
 
     def run(batches):
         cut = Tokens(buckets)
-        for batch in batches:
+        for batch in sliced(batches):
             x = pooled_rows(batch.column(1).to_pylist(), cut, sent.value)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(x.astype(np.float32).tolist(), pa.list_(pa.float32())), batch.column(2)], names=["k", "x", "y"])
 
@@ -220,7 +220,7 @@ def score(docs: DataFrame, model, text: str = "text", keep=("doc_id",), name: st
     def run(batches):
         table = sent.value
         cut = Tokens(len(table))
-        for batch in batches:
+        for batch in sliced(batches):
             x = pooled_rows(batch.column(0).to_pylist(), cut, table).astype(np.float64)
             s = network.scores(x) if network is not None else np.full(len(x), 0.5)
             yield pa.RecordBatch.from_arrays([*(batch.column(1 + i) for i in range(len(keep))), pa.array(s)], names=[*keep, name])

@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import WORD, read_table
+from headmod.llm.common import WORD, read_table, sliced
 
 #: Fixed phrases that mark a boilerplate line.
 BOILERPLATE = (
@@ -113,7 +113,7 @@ def apply_rules(docs: DataFrame, keys=("doc_id",), text: str = "text", most_lost
 
     def run(batches):
         bad = line_rules()
-        for batch in batches:
+        for batch in sliced(batches):
             found = [judge(t, bad, most_lost)[: len(fields)] for t in batch.column(len(keys)).to_pylist()]
             columns = list(zip(*found, strict=True)) or [[] for _ in fields]
             arrays = [batch.column(i) for i in range(len(keys))]

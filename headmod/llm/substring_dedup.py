@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from headmod.llm.common import read_table, saved
+from headmod.llm.common import read_table, saved, sliced
 
 MIN_BYTES, MEAN_BYTES, MAX_BYTES, LEAST_WORDS = 8, 28, 256, 20
 GEAR = np.random.default_rng(17).integers(0, 2**32, 256, np.uint32)
@@ -87,7 +87,7 @@ def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text", low: int =
         raise ValueError("chunk sizes must rise and stay below 512 bytes")
 
     def run(batches):
-        for batch in batches:
+        for batch in sliced(batches):
             at, digest, place = [], [], []
             for i, (t, h) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)):
                 if not t:
