@@ -47,15 +47,17 @@ def without_terms(pairs: DataFrame, terms: DataFrame) -> DataFrame:
 
 
 def knowledge(spark: SparkSession, sf_dir: str, k: int = 10, mode: str = "joint", hold_out: bool = True, min_freq: int = MIN_FREQ, log: DataFrame | None = None) -> Base:
+    """What the methods learn from; its tables are kept by the executors, since every method and measure reads them."""
     isa = star_isa(spark, sf_dir)
     typ = typicality(isa)
     selves = self_concepts(isa, concept_entropy(typ))
-    concepts = conceptualize(typ, k, mode, selves)
-    log = sales_log(spark, sf_dir) if log is None else log
+    concepts = conceptualize(typ, k, mode, selves).persist()
+    log = sales_log(spark, sf_dir).persist() if log is None else log
     pairs = training_pairs(log, min_freq)
     if hold_out:
         pairs = without_terms(pairs, unseen_names(spark, sf_dir))
-    return Base(isa, typ, selves, concepts, pairs, score_patterns_factorised(pairs, concepts), log)
+    pairs = pairs.persist()
+    return Base(isa, typ, selves, concepts, pairs, score_patterns_factorised(pairs, concepts).persist(), log)
 
 
 def run_method(method: str, base: Base, pairs: DataFrame, size: int | None = None) -> DataFrame:

@@ -9,6 +9,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
+from headmod.sources.folders import shared_dir
+
 
 def brandes(nodes: list, edges: list[tuple], directed: bool, sources: list | None = None) -> dict:
     """Dependency sums over shortest paths from the given sources (all by default); undirected pairs count once."""
@@ -74,8 +76,10 @@ def betweenness_sampled(edges: DataFrame, pivots: int, directed: bool = False) -
 def betweenness_relational(edges: DataFrame, directed: bool = False, most_depth: int = 8) -> DataFrame:
     """domain, node, g by joins: shortest path counts level by level, then the share of paths through each node.
 
-    V * V rows a network; the twin of the kernel for checks, and for networks that are better spread than local.
+    V * V rows a network; the twin of the kernel for checks, and for networks that are better spread than local. Each
+    level is a checkpoint in the shared folder, so plans do not grow with depth.
     """
+    shared_dir(edges.sparkSession)
     step = edges.select("domain", F.col("src").alias("a"), F.col("dst").alias("b"))
     if not directed:
         step = step.unionByName(edges.select("domain", F.col("dst").alias("a"), F.col("src").alias("b"))).distinct()
@@ -85,10 +89,11 @@ def betweenness_relational(edges: DataFrame, directed: bool = False, most_depth:
     for d in range(1, most_depth + 1):
         reached = front.join(step.withColumnRenamed("a", "t"), ["domain", "t"]).groupBy("domain", "s", F.col("b").alias("t")).agg(F.sum("paths").alias("paths"))
         new = reached.join(known.select("domain", "s", "t"), ["domain", "s", "t"], "left_anti")
-        front = new.select("domain", "s", "t", F.lit(d).alias("d"), "paths").persist()
+        front = new.select("domain", "s", "t", F.lit(d).alias("d"), "paths").checkpoint()
         if not front.limit(1).count():
             break
         known = known.unionByName(front)
+    known = known.checkpoint()
     first = known.select("domain", "s", F.col("t").alias("v"), F.col("d").alias("d1"), F.col("paths").alias("p1")).where("d1 > 0")
     second = known.select("domain", F.col("s").alias("v"), "t", F.col("d").alias("d2"), F.col("paths").alias("p2")).where("d2 > 0")
     whole = known.select("domain", "s", "t", "d", "paths").where("d > 0")

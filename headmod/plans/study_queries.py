@@ -440,7 +440,7 @@ def size_sweep(s, d):
 
 
 def _ablate(s, d, variants):
-    log, out = sales_log(s, d), None
+    log, out = sales_log(s, d).persist(), None
     for name, k, mode in variants:
         rows = measures.rates(study.outcomes(study.knowledge(s, d, k, mode, log=log), ("concept_pair",))).withColumn("variant", F.lit(name))
         out = rows if out is None else out.unionByName(rows)

@@ -26,7 +26,7 @@ def concept_distance(typ: DataFrame) -> DataFrame:
 
 def distance(a, b):
     """Euclidean distance of two array columns, in expressions only."""
-    return F.sqrt(F.aggregate(F.zip_with(a, b, lambda x, y: ((x - y) * (x - y)).cast("double")), F.lit(0.0), lambda s, x: s + x))
+    return F.sqrt(F.aggregate(F.zip_with(a, b, lambda x, y: F.pow(x.cast("double") - y.cast("double"), F.lit(2.0))), F.lit(0.0), lambda s, x: s + x))
 
 
 def assign_medoids(points: DataFrame, medoids: DataFrame, item: str = "item", vec: str = "vec") -> DataFrame:

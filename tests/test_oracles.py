@@ -10,7 +10,7 @@ import pytest
 import __spark_entry__
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-TWINS = {k: v for k, v in __spark_entry__.oracle_sql().items() if not k[:3].rstrip("_")[2:].isdigit()}
+TWINS = {k: v for k, v in __spark_entry__.oracle_sql().items() if not k[:3].rstrip("_")[2:].isdigit() and k != "betweenness_relational"}  # its closed forms are in test_modnet
 
 
 def text(v) -> str:
