@@ -24,6 +24,8 @@ BOILERPLATE = (
 )
 #: Closing characters that may follow the end mark of a sentence, and the marks.
 SENTENCE_END = r"[.!?…:;][\"'»”’)\]]*$"
+#: A sentence's end within a line; a long line that has one is prose, even if its own end was cut off.
+INNER_END, PROSE_WORDS = r"[.!?…][ \t]", 20
 #: Two or more end marks or symbols in a row at a word's end, as in noise lines.
 NOISY_WORD = r"(!!+|\?\?+|[#*$%&|<>]+)$"
 SYMBOLS = "#*$%&|<>"
@@ -66,10 +68,10 @@ def repeated_words(words: list[str]) -> int:
 
 def line_rules(boilerplate=BOILERPLATE):
     """A function that says whether a line (with its words) breaks a rule."""
-    end, noisy = re.compile(SENTENCE_END), re.compile(NOISY_WORD)
+    end, inner, noisy = re.compile(SENTENCE_END), re.compile(INNER_END), re.compile(NOISY_WORD)
 
     def bad(line: str, words: list[str]) -> bool:
-        if not end.search(line.rstrip(" \t\r\n\v\f")):
+        if not end.search(line.rstrip(" \t\r\n\v\f")) and not (len(words) >= PROSE_WORDS and inner.search(line)):
             return True
         if 3 * sum(1 for w in words if noisy.search(w)) > len(words):
             return True
@@ -139,7 +141,7 @@ covered as (select r, count(distinct p) as n from (select r, unnest([i, i + 1, i
 ln as (select r, pos, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') as w from
     (select r, unnest(string_split(t, chr(10))) as line, generate_subscripts(string_split(t, chr(10)), 1) as pos from d)),
 ruled as (select r, line, len(w) as n, row_number() over (partition by r, line order by pos) > 1 as dup,
-    not regexp_matches(rtrim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), '[.!?…:;]["''»”’)\]]*$')
+    (not regexp_matches(rtrim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), '[.!?…:;]["''»”’)\]]*$') and not (len(w) >= 20 and regexp_matches(line, '[.!?…][ \t]')))
     or 3 * len(list_filter(w, lambda x: regexp_matches(x, '(!!+|\?\?+|[#*$%&|<>]+)$'))) > len(w)
     or (len(regexp_extract_all(line, '[|›»·•]')) >= 3 and 4 * len(regexp_extract_all(line, '[|›»·•]')) >= len(w))
     or {_PHRASES} as bad from ln where len(w) > 0),
