@@ -121,8 +121,8 @@ BASE3 = (t.LOG, LEX, t.concepts(), t.PAIRS, t.patterns(), Q3_SQL, COMP_SQL, EVID
 def _three(s, d):
     base = study.knowledge(s, d)
     lex = lexicon(base.isa)
-    comps = parse.components(parse.segment(base.log.where((F.col("template") == "t_bare3") & within("month", TEST)), lex), base.concepts)
-    return base, lex, comps, pair.evidence(comps, base.concepts, base.patterns)
+    comps = parse.components(parse.segment(base.log.where((F.col("template") == "t_bare3") & within("month", TEST)), lex), base.concepts).persist()
+    return base, lex, comps, pair.evidence(comps, base.concepts, base.patterns).persist()
 
 
 @query(t.with_(*BASE3) + "select query, head, modifier, round(f, 6) as f from ev")
@@ -160,7 +160,7 @@ PRIORS = (t.LOG, LEX, t.concepts(), t.PAIRS, t.patterns(), PRIOR_SQL, PQ_SQL, CO
 
 def _priors(base, lex):
     rows = base.log.where(F.col("template").isin("t_bare1", "t_bare2", "t_bare2s") & within("month", TEST))
-    return multi.log_priors(parse.components(parse.segment(rows, lex), base.concepts), rows)
+    return multi.log_priors(parse.components(parse.segment(rows, lex), base.concepts).persist(), rows)
 
 
 @query(t.with_(*PRIORS) + "select a, b, n::bigint as n from prior_pairs")
@@ -500,7 +500,8 @@ def component_histogram_distinct(s, d):
 
 # Ads
 
-ADS_SQL = f"""q as (select distinct query, head, modifier from truth where query in (select query from truth group by query having sum(n) <= 3)),
+ADS_SQL = f"""traffic as (select query, sum(n) as t from truth group by query),
+q as (select distinct query, head, modifier from truth where query in (select query from traffic where t <= (select quantile_cont(t, 0.05) from traffic))),
 ad as (select row_number() over (order by name, seg) as ad_id, name as head, seg as modifier from (select distinct name, seg from facts)),
 side as (select 'q' as kind, query as id, head, modifier from q union all select 'a', ad_id::varchar, head, modifier from ad),
 term as (select kind, id, head as entity, 'head' as role, 0.7::double as weight from side union all select kind, id, modifier, 'modifier', 1 - 0.7::double from side),
@@ -516,7 +517,9 @@ def _ads(s, d):
 
     base = study.knowledge(s, d)
     truth = labels.truth_queries(base.log)
-    tail = truth.groupBy("query").agg(F.sum("n").alias("t")).where("t <= 3").select("query")
+    traffic = truth.groupBy("query").agg(F.sum("n").alias("t"))
+    rare = traffic.agg(F.percentile("t", 0.05).alias("rare"))  # one row
+    tail = traffic.join(rare).where("t <= rare").select("query")
     q = truth.select("query", "head", F.array("modifier").alias("modifiers")).distinct().join(tail, "query", "left_semi")
     a = base.log.where("template = 't_for'").select("head", "modifier").distinct()
     a = a.withColumn("ad_id", F.row_number().over(W.Window.orderBy("head", "modifier")).cast("long"))  # part names x markets, a small keyword list
