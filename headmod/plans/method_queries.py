@@ -261,8 +261,8 @@ def pure_cutoff(s, d):
 PURE = ("red", "blue", "hot", "cold", "old", "new")
 
 
-@query("""select distinct lower(p_name) as query, case when split_part(lower(p_name), ' ', 1) in ('red', 'blue', 'hot', 'cold', 'old', 'new') then split_part(lower(p_name), ' ', 2) else lower(p_name) end as stripped from part""")
-def strip_pure_modifiers(s, d):
+@query("""select distinct lower(p_name) as query, case when split_part(lower(p_name), ' ', 1) in ('red', 'blue', 'hot', 'cold', 'old', 'new') then split_part(lower(p_name), ' ', 2) else lower(p_name) end as stripped from part""", "strip_pure")
+def _stripped(s, d):
     q = table(s, d, "part").select(F.lower("p_name").alias("query")).distinct()
     return q.select("query", F.array_join(strip_pure(tokens(F.col("query")), list(PURE)), " ").alias("stripped"))
 
