@@ -13,7 +13,8 @@
 
 Band and row counts follow from the target recall at the threshold. Since a whole block is verified, recall
 is at least that of banding. A text of one to four words has one shingle, all of its words; a null or
-empty text is in a class of its own and has no links. Repeated rows are copies of each other. Only key and
+empty text is in a class of its own and has no links; a text of which every copy has a null key is counted with
+its copies but not compared with other texts. Repeated rows are copies of each other. Only key and
 text columns are read. Nothing that grows with the documents reaches the driver.
 """
 
