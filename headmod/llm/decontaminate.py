@@ -7,13 +7,21 @@ tokens are tolerated. One Arrow pass over whole texts, no shuffle of the corpus:
 index of a block of items is broadcast, and a block holds at most ``block_chars``
 characters of items. More items mean more blocks, never a larger broadcast.
 
-Null or empty texts and items match nothing. Items shorter than the masks are matched
-as whole runs of their own tokens. Repeated rows are each reported.
+The masks cover the rule: every pattern of a window that the rule accepts holds at least
+one of them, so no overlap is lost. A meeting is first checked in the windows around it,
+all meetings of a text at once.
+
+Null or empty texts and items match nothing. Items shorter than the window are held to
+the same share of their own tokens, by masks made for their length. Repeated rows are
+each reported.
 """
 
 from __future__ import annotations
 
+import itertools
+import math
 import re
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -22,8 +30,9 @@ from pyspark.sql import functions as F
 
 from headmod.llm.common import read_table, sliced
 
-#: Fixed masks, 8 tokens out of 11 to 14 each.
-MASKS = ("11101100101011", "110100110111", "11110010111")
+#: Masks of 6 tokens that meet every pattern of at least 12 equal tokens in 16 (``covering_masks(16, 12)`` gives them).
+MASKS = ("11101011", "11001000111", "110100010011", "1101001011", "11100000001011", "110001111")
+MOST_PATTERNS, MOST_MASKS, MOST_WEIGHT = 20_000, 6, 6
 TOKEN = re.compile(r"\w+")
 SCHEMA = "item_id long, item_tokens long, matched_tokens long, similarity double, first_token long, last_token long"
 
@@ -32,23 +41,75 @@ def tokens(text: str | None) -> list[str]:
     return TOKEN.findall((text or "").lower())
 
 
+def uncovered(n: int, least: int, masks) -> np.ndarray:
+    """The patterns (bits of unequal tokens) of ``n`` tokens with ``least`` equal ones that hold no mask at any offset."""
+    left = np.array([sum(1 << p for p in c) for c in itertools.combinations(range(n), n - least)], np.int64)
+    for mask in masks:
+        bits = sum(1 << i for i, c in enumerate(mask) if c == "1")
+        for o in range(n - len(mask) + 1):
+            left = left[left & (bits << o) != 0]
+    return left
+
+
+@lru_cache(maxsize=256)
+def covering_masks(n: int, least: int) -> tuple[str, ...]:
+    """Few masks of which every window of ``n`` tokens with at least ``least`` equal ones holds one, chosen greedily.
+
+    The weight is the largest up to ``MOST_WEIGHT`` for which ``MOST_MASKS`` suffice. Where the patterns are too many to
+    enumerate, the mask is the run of equal tokens that must be left between so few unequal ones.
+    """
+    least = max(1, least)
+    run = "1" * -(-least // (n - least + 1))
+    if math.comb(n, least) > MOST_PATTERNS:
+        return (run,)
+    for weight in range(min(MOST_WEIGHT, least), len(run), -1):
+        made = [{0, *mid, span - 1} for span in range(weight, n + 1) for mid in itertools.combinations(range(1, span - 1), max(0, weight - 2))]
+        names = ["".join("01"[i in m] for i in range(max(m) + 1)) for m in made]
+        if len(names) > 4000:
+            names = [names[i] for i in np.random.default_rng(1).permutation(len(names))[:4000]]
+        chosen: list[str] = []
+        left = uncovered(n, least, chosen)
+        while len(left) and len(chosen) < MOST_MASKS:
+            best = (len(left), "")
+            for name in names:
+                bits, rest = sum(1 << i for i, c in enumerate(name) if c == "1"), left
+                for o in range(n - len(name) + 1):
+                    rest = rest[rest & (bits << o) != 0]
+                best = min(best, (len(rest), name), key=lambda x: x[0])
+            if not best[1]:
+                break
+            chosen.append(best[1])
+            left = uncovered(n, least, chosen)
+        if not len(left):
+            return tuple(chosen)
+    return (run,)
+
+
+def least_equal(n: int, window: int, share: float) -> int:
+    """Equal tokens that a window of an item of ``n`` tokens needs."""
+    return max(1, math.ceil(share * min(n, window)))
+
+
 class SeedIndex:
     """Hashes of all masked windows of a block of items, with their places."""
 
-    def __init__(self, items: list[tuple], masks=MASKS, seed: int = 11):
+    def __init__(self, items: list[tuple], masks=None, seed: int = 11, window: int = 16, share: float = 0.75):
         self.vocab: dict[str, int] = {}
+        self.window = window
         self.ids = [i for i, _ in items]
         self.items = [np.array([self.vocab.setdefault(t, len(self.vocab) + 1) for t in tokens(x)], np.int64) for _, x in items]
-        self.masks = [np.flatnonzero([c == "1" for c in m]) for m in masks]
-        spans = [len(m) for m in masks]
-        short = sorted({len(x) for x in self.items if 0 < len(x) < max(spans)})
-        self.masks += [np.arange(n) for n in short]
-        self.spans = spans + short
+        lengths = sorted({min(len(x), window) for x in self.items if len(x)})
+        uses: dict[str, set[int]] = {}
+        for n in lengths:
+            for m in masks if masks and n == window else covering_masks(n, least_equal(n, window, share)):
+                uses.setdefault(m, set()).add(n)
+        self.masks = [np.flatnonzero([c == "1" for c in m]) for m in uses]
+        self.spans = [len(m) for m in uses]
         self.weights = np.random.default_rng(seed).integers(1, 2**63, (len(self.masks), max(self.spans, default=1)), np.uint64) | np.uint64(1)
         hashes, item, place = [], [], []
-        for m, span in enumerate(self.spans):
+        for m, own in enumerate(uses.values()):
             for k, x in enumerate(self.items):
-                if len(x) < span or m >= len(spans) and len(x) != span:
+                if min(len(x), window) not in own:
                     continue
                 h = self.hashes(x, m)
                 hashes.append(h)
@@ -59,6 +120,10 @@ class SeedIndex:
         self.hash, self.item, self.place = (a[order] for a in joined)
         self.table = np.zeros(1 << 20, bool)
         self.table[self.slot(self.hash)] = True
+        gap = np.full(window, -1, np.int64)  # no token of a text; keeps the items apart
+        self.joined = np.concatenate([gap, *(part for x in self.items for part in (x, gap))])
+        self.base = window + np.cumsum([0, *(len(x) + window for x in self.items[:-1])]).astype(np.int64)
+        self.least = np.array([least_equal(len(x), window, share) for x in self.items], np.int64)
 
     @staticmethod
     def slot(h: np.ndarray) -> np.ndarray:
@@ -75,17 +140,27 @@ class SeedIndex:
         total *= np.uint64(0x9E3779B97F4A7C15)
         return total
 
-    def diagonals(self, ids: np.ndarray) -> set[tuple[int, int]]:
-        """(item, text position minus item position) of every meeting."""
+    def diagonals(self, ids: np.ndarray, most: int = 20_000) -> set[tuple[int, int]]:
+        """(item, text position minus item position) of every meeting with enough equal tokens in a window around it."""
         found: set[tuple[int, int]] = set()
+        gap = np.full(self.window, -2, np.int64)
+        text = np.concatenate([gap, ids, gap])
         for m in range(len(self.masks)):
             h = self.hashes(ids, m)
             at = np.flatnonzero(self.table[self.slot(h)])
-            if not len(at):
-                continue
             low, high = np.searchsorted(self.hash, h[at], "left"), np.searchsorted(self.hash, h[at], "right")
-            for i, a, b in zip(at[high > low], low[high > low], high[high > low], strict=True):
-                found.update((int(k), int(i) - int(p)) for k, p in zip(self.item[a:b], self.place[a:b], strict=True))
+            at, low, n = at[high > low], low[high > low], (high - low)[high > low]
+            ends = np.cumsum(n)
+            around = np.arange(self.spans[m] - self.window, self.window)
+            for a in range(0, int(ends[-1]) if len(ends) else 0, most):
+                every = np.arange(a, min(a + most, int(ends[-1])))
+                own = np.searchsorted(ends, every, "right")
+                hit = low[own] + every - (ends - n)[own]
+                item, place, i = self.item[hit], self.place[hit], at[own]
+                same = text[(i + self.window)[:, None] + around] == self.joined[(self.base[item] + place)[:, None] + around]
+                total = np.concatenate([np.zeros((len(same), 1), np.int64), np.cumsum(same, axis=1)], axis=1)
+                good = (total[:, self.window :] - total[:, : -self.window]).max(axis=1) >= self.least[item]
+                found.update(zip(item[good].tolist(), (i - place)[good].tolist(), strict=True))
         return found
 
 
@@ -126,28 +201,28 @@ def text_overlaps(index: SeedIndex, text: str | None, window: int, share: float)
     return out
 
 
-def index_blocks(spark, benchmark: DataFrame, masks=MASKS, block_chars: int = 16_000_000):
+def index_blocks(spark, benchmark: DataFrame, masks=None, block_chars: int = 16_000_000, window: int = 16, share: float = 0.75):
     """Broadcast indexes of the test items, each of at most about ``block_chars`` characters."""
     sizes = benchmark.select(F.coalesce(F.sum(F.length("text")), F.lit(0)).alias("n")).first()["n"]
     blocks = max(1, -(-int(sizes) // block_chars))
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks))
     for b in range(blocks):
         items = [(r.item_id, r.text) for r in benchmark.where(part == b).select("item_id", "text").collect()]
-        yield spark.sparkContext.broadcast(SeedIndex(items, masks))
+        yield spark.sparkContext.broadcast(SeedIndex(items, masks, window=window, share=share))
 
 
 def find_overlaps(
     docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", window: int = 16, share: float = 0.75,
-    masks=MASKS, block_chars: int = 16_000_000,
+    masks=None, block_chars: int = 16_000_000,
 ) -> DataFrame:
     """One row for each document and test item that overlap in ``window`` tokens (or a shorter whole item)
-    of which at least ``share`` agree in place.
+    of which at least ``share`` agree in place. ``masks`` replace those of items as long as the window.
 
     Returns key, item_id, item_tokens, matched_tokens (item tokens in such windows), similarity (share of them
     that are equal), first_token and last_token of the text.
     """
     out = None
-    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars):
+    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars, window, share):
 
         def run(batches, sent=sent):
             index = sent.value
@@ -169,10 +244,10 @@ def find_overlaps(
     return out
 
 
-def without_overlaps(docs: DataFrame, benchmark: DataFrame, text: str = "text", window: int = 16, share: float = 0.75, masks=MASKS, block_chars: int = 16_000_000) -> DataFrame:
+def without_overlaps(docs: DataFrame, benchmark: DataFrame, text: str = "text", window: int = 16, share: float = 0.75, masks=None, block_chars: int = 16_000_000) -> DataFrame:
     """The rows that overlap no test item, by the same rule; a filter in the same pass, so no join."""
     names = docs.columns
-    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars):
+    for sent in index_blocks(docs.sparkSession, benchmark, masks, block_chars, window, share):
 
         def run(batches, sent=sent):
             index = sent.value
