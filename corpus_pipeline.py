@@ -35,8 +35,9 @@ def secret_marks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the mix takes, with size, source_size, target and taken (words, repeats counted)."""
-    return mixing.mixed_rows(docs)
+    """Documents cut to the blocks that the mix draws, with size, source_size, target, taken (words, repeats counted) and draws."""
+    out = mixing.mixed_rows(docs)
+    return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in out.columns else out
 
 
 STAGES = [

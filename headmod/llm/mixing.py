@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import window as W
 
-from headmod.llm.common import kept, read_table, word_count
+from headmod.llm.common import WORD_SQL, kept, read_table, word_count
 
 WEIGHTS = (5, 2, 1)
 
@@ -147,39 +147,80 @@ def mix(
         [(i, int(drawn[i].n), ends[:, i].tolist()) for i in drawn], "s_no int, n_source long, ends array<long>"
     )  # sources x shards, both bounded
     turns = F.col("passes") + F.col("extra").cast("long")
-    draws = (
+    parts = max(1, shard_blocks // range_blocks)
+    dealt = (
         ranked.where(turns > 0)
         .withColumn("turn", F.explode(F.sequence(F.lit(0).cast("long"), turns - 1)))
         .join(F.broadcast(cuts), "s_no")
         .withColumn("draw", F.col("turn") * F.col("n_source") + F.col("rank"))
         .withColumn("shard", F.size(F.filter("ends", lambda e: e <= F.col("draw"))))
         .withColumn("_h", F.xxhash64(F.lit(seed + 1), "h", "turn"))
-        .withColumn("place", F.row_number().over(W.Window.partitionBy("shard").orderBy("_h", "s_no", "draw")) - 1)
+        .withColumn("_part", F.least(F.lit(parts - 1), F.floor((F.col("_h") / 2.0**64 + 0.5) * parts)).cast("long"))
+        .drop("ends", "n_source", "passes", "rank", "extra", "h")
     )
+    earlier = W.Window.partitionBy("shard").orderBy("_part").rowsBetween(W.Window.unboundedPreceding, -1)
+    firsts = dealt.groupBy("shard", "_part").agg(F.count("*").alias("_n")).select("shard", "_part", F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_n0"))
+    own = W.Window.partitionBy("shard", "_part").orderBy("_h", "s_no", "draw")
+    draws = dealt.withColumn("_r", F.row_number().over(own) - 1).join(firsts, ["shard", "_part"]).withColumn("place", F.col("_n0") + F.col("_r"))
     draws = draws.select(F.col("k").alias(key), F.col("s").alias(source), "size", "copy", "block", "words", "turn", "shard", "place")
     return known.select(F.col("k").alias(key), F.col("s").alias(source), "size", "copy", "source_size", "target"), draws
 
 
 def mixed_documents(docs: DataFrame, key: str = "doc_id", source: str = "source", **options) -> DataFrame:
-    """One row for each document: key, source, size, copy, source_size, target, taken."""
+    """One row for each document: key, source, size, copy, source_size, target, taken, and where its draws were dealt to:
+    n_draws, n_shards, and dealt (a digest of the block, turn, shard and place of every draw; 0 without draws)."""
     known, draws = mix(docs, key, source, **options)
-    taken = draws.groupBy(key, source, "size", "copy").agg(F.sum("words").alias("taken"))
+    each = F.xxhash64("block", "turn", F.col("shard").cast("long"), F.col("place").cast("long"))
+    taken = draws.groupBy(key, source, "size", "copy").agg(
+        F.sum("words").alias("taken"), F.count("*").alias("n_draws"), F.count_distinct("shard").alias("n_shards"), F.bit_xor(each).alias("dealt")
+    )
     a, b = known.alias("a"), taken.alias("b")
     same = [F.col(f"a.{c}").eqNullSafe(F.col(f"b.{c}")) for c in (key, source, "size", "copy")]
-    return a.join(b, same[0] & same[1] & same[2] & same[3], "left").select("a.*", F.coalesce("b.taken", F.lit(0)).cast("long").alias("taken"))
+    return a.join(b, same[0] & same[1] & same[2] & same[3], "left").select("a.*", *(F.coalesce(f"b.{c}", F.lit(0)).cast("long").alias(c) for c in ("taken", "n_draws", "n_shards", "dealt")))
+
+
+def blocks_of(text, block_words: int = 128):
+    """The blocks of a text as an array; joined they are the text again (if it has words)."""
+    space = r"[\x20\x09-\x0D]"
+    return F.regexp_extract_all(text, F.lit(rf"(?:^{space}++)?(?:{WORD_SQL}+{space}*+){{1,{block_words}}}"), F.lit(0))
+
 
+def mixed_rows(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", block_words: int = 128, **options) -> DataFrame:
+    """The rows that the mix takes, each with the words drawn from it and no others.
 
-def mixed_rows(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", **options) -> DataFrame:
-    """The rows that the mix takes, with size, source_size, target and taken added (clashing columns are replaced)."""
-    found = mixed_documents(docs, key, source, text=text, **options).where("taken > 0").withColumnsRenamed({key: "_k", source: "_s", "size": "_n", "copy": "_c"})
+    The text is the drawn blocks in order of pass and block (a block drawn twice is there twice), with an empty line where
+    two do not follow each other, so it has ``taken`` words. Added are size (words before), source_size, target, taken and
+    draws: turn, block, shard and place of each block, in the same order, for ``dealt_blocks`` (clashing columns are replaced).
+    """
+    known, draws = mix(docs, key, source, text, block_words=block_words, **options)
+    found = draws.groupBy(key, source, "size", "copy").agg(
+        F.sum("words").cast("long").alias("taken"),
+        F.array_sort(F.collect_list(F.struct("turn", "block", F.col("shard").cast("long").alias("shard"), F.col("place").cast("long").alias("place")))).alias("draws"),  # at most a draw per block and pass of one text
+    ).withColumnsRenamed({key: "_k", source: "_s", "size": "_n", "copy": "_c"})
+    totals = known.select(F.col(source).alias("_source"), "source_size", "target").distinct()  # one row a source
     same = W.Window.partitionBy(key, source, "size").orderBy(F.xxhash64(text), text)
-    rows = docs.drop("size", "source_size", "target", "taken").withColumn("size", word_count(F.col(text))).withColumn("_copy", F.row_number().over(same).cast("long"))
+    rows = docs.drop("source_size", "target", "taken", "draws").withColumn("size", word_count(F.col(text))).withColumn("_copy", F.row_number().over(same).cast("long"))
     on = F.col(key).eqNullSafe(F.col("_k")) & F.col(source).eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_n")) & (F.col("_copy") == F.col("_c"))
-    return rows.join(found, on).drop("_k", "_s", "_n", "_c", "_copy")
+    rows = rows.join(found, on).join(F.broadcast(totals), F.col(source).eqNullSafe(F.col("_source"))).withColumn("_blocks", blocks_of(F.col(text), block_words))
+    follows = lambda d, i: (d["turn"] == F.get("draws", i - 1)["turn"]) & (d["block"] == F.get("draws", i - 1)["block"] + 1)
+    pieces = F.transform("draws", lambda d, i: F.concat(F.when((i == 0) | follows(d, i), F.lit("")).otherwise(F.lit("\n\n")), F.get("_blocks", d["block"].cast("int"))))
+    columns = [c for c in docs.columns if c not in ("size", "source_size", "target", "taken", "draws")]
+    return rows.withColumn(text, F.array_join(pieces, "")).select(*columns, "size", "source_size", "target", "taken", "draws")
+
+
+def dealt_blocks(rows: DataFrame, text: str = "text", block_words: int = 128) -> DataFrame:
+    """One row for each draw of ``mixed_rows``: its columns with the text of the block, and turn, block, shard and place."""
+    words = F.regexp_extract_all(F.col(text), F.lit(rf"{WORD_SQL}[\x20\x09-\x0D]*+"), F.lit(0))
+    last = F.ceil(F.col("size") / block_words) - 1
+    n = lambda d: F.when(d["block"] < last, F.lit(block_words)).otherwise(F.col("size") - last * block_words).cast("int")
+    starts = F.transform("draws", lambda d, i: F.aggregate(F.slice("draws", 1, i), F.lit(0), lambda a, e: a + n(e)))
+    out = rows.withColumn("_words", words).withColumn("_starts", starts).select("*", F.posexplode("draws").alias("_i", "_d"))
+    piece = F.array_join(F.slice("_words", F.get("_starts", F.col("_i")) + 1, n(F.col("_d"))), "")
+    return out.withColumn(text, piece).select(*(c for c in rows.columns if c != "draws"), "_d.turn", "_d.block", "_d.shard", "_d.place")
 
 
 def op9_source_mixing(spark, sf_dir: str) -> DataFrame:
-    return mixed_documents(read_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "source")
+    return mixed_documents(read_table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "n_draws", "n_shards", "dealt", "source")
 
 
 QUERIES = {"op9_source_mixing": op9_source_mixing}

@@ -2,9 +2,12 @@
 
 import itertools
 
+import corpus_pipeline
 import numpy as np
+from pyspark.sql import functions as F
 
-from headmod.llm import decontaminate
+from headmod.llm import decontaminate, mixing
+from headmod.llm.common import read_table, word_count
 
 
 def test_masks_cover_the_rule():
@@ -35,3 +38,28 @@ def test_random_windows_of_the_rule_are_found():
         if rng.random() < 0.3:
             text = " ".join("x" if i in unequal else t for i, t in enumerate(item))
             assert decontaminate.text_overlaps(index, f"a {text} b", 16, 0.75)
+
+
+def test_mix_emits_the_drawn_words(spark, sf_dir):
+    docs = read_table(spark, sf_dir, "documents")
+    rows = corpus_pipeline.mix(spark, docs, sf_dir).withColumn("words", word_count(F.col("text"))).persist()
+    assert rows.where("words <> taken or n_chars <> length(text)").count() == 0
+    by = rows.groupBy("source").agg(F.sum("words").alias("words"), F.first("target").alias("target")).collect()
+    assert by and all(abs(r.words - r.target) <= 128 for r in by)
+    whole = rows.alias("r").join(docs.alias("d"), "doc_id").where("r.taken = r.size and r.draws[size(r.draws) - 1].turn = 0")
+    assert whole.count() and whole.where("r.text <> d.text").count() == 0
+    dealt = mixing.dealt_blocks(rows.drop("words")).toPandas()
+    _, draws = mixing.mix(docs)
+    want = draws.toPandas()
+    cols = ["doc_id", "block", "turn", "shard", "place"]
+    assert sorted(map(tuple, dealt[cols].values.tolist())) == sorted(map(tuple, want[cols].values.tolist()))
+    n = want.groupby("doc_id").words.sum()
+    assert dealt.text.map(lambda t: len(t.split())).groupby(dealt.doc_id).sum().to_dict() == n.to_dict()
+
+
+def test_mix_reports_where_draws_go(spark, sf_dir):
+    docs = read_table(spark, sf_dir, "documents")
+    found = mixing.mixed_documents(docs, shard_blocks=100)
+    one, other = (mixing.mixed_documents(docs, shard_blocks=n).agg(F.bit_xor("dealt").alias("x"), F.max("n_shards").alias("n")).first() for n in (100, 200))
+    assert one.x != other.x and one.n > 1
+    assert found.where("(taken = 0) <> (n_draws = 0)").count() == 0
