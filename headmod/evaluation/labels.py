@@ -31,18 +31,17 @@ def truth_queries(log: DataFrame, period=TEST) -> DataFrame:
     return rows.select("query", "month", F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "head", "modifier", "n")
 
 
-def click_votes(clicks: DataFrame, pairs: DataFrame, most_queries: int = 10_000) -> DataFrame:
+def click_votes(clicks: DataFrame, pairs: DataFrame) -> DataFrame:
     """head votes of pairs (a, b): clicks of prepositional searches that share a clicked page with the bare query.
 
     clicks(query, template, head, modifier, url, clicks). The bare query's pages meet prepositional searches by
-    equality of the page; a page with more than ``most_queries`` distinct queries says nothing about one of them and is
-    left out by rule, which ``popular_pages`` counts.
+    equality of the page and the pair, so a page of any number of queries gives at most one row for each (a, b, url).
     """
-    popular = clicks.groupBy("url").agg(F.count_distinct("query").alias("q")).where(F.col("q") <= most_queries).select("url")
-    rows = clicks.join(popular, "url", "left_semi")
-    bare = rows.where(F.col("template").isin("t_bare2", "t_bare2s")).select(F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "url").distinct().join(pairs.select("a", "b").distinct(), ["a", "b"])
-    told = rows.where(F.col("template").isin("t_for", "t_rev", "t_sup")).select(F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "head", "url", "clicks")
-    votes = bare.join(told, ["a", "b", "url"]).groupBy("a", "b").agg(F.sum(F.when(F.col("head") == F.col("a"), F.col("clicks")).otherwise(0)).alias("votes_a"), F.sum(F.when(F.col("head") == F.col("b"), F.col("clicks")).otherwise(0)).alias("votes_b"))
+    bare = clicks.where(F.col("template").isin("t_bare2", "t_bare2s")).select(F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "url").distinct().join(pairs.select("a", "b").distinct(), ["a", "b"])
+    told = clicks.where(F.col("template").isin("t_for", "t_rev", "t_sup")).groupBy(F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "url").agg(
+        F.sum(F.when(F.col("head") == F.least("head", "modifier"), F.col("clicks")).otherwise(0)).alias("for_a"), F.sum(F.when(F.col("head") == F.greatest("head", "modifier"), F.col("clicks")).otherwise(0)).alias("for_b")
+    )
+    votes = bare.join(told, ["a", "b", "url"]).groupBy("a", "b").agg(F.sum("for_a").alias("votes_a"), F.sum("for_b").alias("votes_b"))
     return votes.select("a", "b", "votes_a", "votes_b", F.when(F.col("votes_a") > F.col("votes_b"), F.col("a")).when(F.col("votes_b") > F.col("votes_a"), F.col("b")).alias("head"))
 
 
