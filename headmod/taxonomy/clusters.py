@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
@@ -39,11 +41,44 @@ def assign_medoids(points: DataFrame, medoids: DataFrame, item: str = "item", ve
     return near.select(item, F.col("x.medoid").alias("medoid"), F.col("x.dist").alias("dist"))
 
 
-def k_medoids(points: DataFrame, k: int, rounds: int = 10, item: str = "item", vec: str = "vec", sample: int = 512) -> DataFrame:
+def summed_distances(members: DataFrame, item: str, vec: str, block: int = 512) -> DataFrame:
+    """medoid, item, cost: each member's summed distance to all members of its cluster.
+
+    Candidates and members are packed in blocks of about ``block`` rows and meet block by block, so a cluster of n members
+    makes (n / ``block``) ** 2 rows, not n * n; each meeting adds up its members before the shuffle.
+    """
+    size = members.groupBy("medoid").agg(F.ceil(F.count("*") / block).cast("long").alias("blocks"))
+    packed = (
+        members.join(F.broadcast(size), "medoid")  # k rows
+        .groupBy("medoid", F.pmod(F.xxhash64(item), F.col("blocks")).alias("block"))
+        .agg(F.array_sort(F.collect_list(F.struct(F.col(item).alias("item"), F.col(vec).cast("array<double>").alias("vec")))).alias("c"))
+    )
+    packs = (
+        members.join(F.broadcast(size), "medoid")
+        .groupBy("medoid", "blocks", F.pmod(F.xxhash64(F.lit(1), item), F.col("blocks")).alias("pack"))
+        .agg(F.collect_list(F.col(vec).cast("array<double>")).alias("m"))
+        .withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1)))
+    )
+
+    def run(batches):
+        for batch in batches:
+            for medoid, c, m in zip(*(batch.column(i) for i in range(3)), strict=True):
+                c = c.as_py()
+                own, other = np.array([x["vec"] for x in c], float), np.array(m.as_py(), float)
+                cost = sum(np.sqrt(((own - v) ** 2).sum(axis=1)) for v in other)
+                yield pa.RecordBatch.from_arrays([pa.array([medoid.as_py()] * len(c), batch.column(0).type), pa.array([x["item"] for x in c], batch.column(0).type), pa.array(cost, pa.float64())], names=["medoid", "item", "cost"])
+
+    kind = members.schema[item].dataType.simpleString()
+    parts = packs.join(packed, ["medoid", "block"]).select("medoid", "c", "m").mapInArrow(run, f"medoid {kind}, item {kind}, cost double")
+    return parts.groupBy("medoid", F.col("item").alias(item)).agg(F.sum("cost").alias("cost"))
+
+
+def k_medoids(points: DataFrame, k: int, rounds: int = 10, item: str = "item", vec: str = "vec", sample: int | None = None) -> DataFrame:
     """item, medoid, dist after alternating assignment and medoid choice.
 
-    Start: the k points with the smallest hash. A cluster's medoid is the candidate (at most ``sample`` of them, by
-    hash) with the least summed distance to candidates, so the pairs of one cluster stay bounded at any size.
+    Start: the k points with the smallest hash. A cluster's medoid is the member with the least summed distance to all of
+    its members, whose CPU grows with the square of a cluster. With ``sample``, an approximation, candidates and the
+    members they are held against are at most so many of each cluster, by hash.
     Only the k medoid names come to the driver, to see that nothing moved.
     """
     rank = W.Window.partitionBy("medoid").orderBy(F.xxhash64(item), item)
@@ -51,9 +86,10 @@ def k_medoids(points: DataFrame, k: int, rounds: int = 10, item: str = "item", v
     names = None
     for _ in range(rounds):
         own = assign_medoids(points, medoids, item, vec)
-        some = own.withColumn("r", F.row_number().over(rank)).where(F.col("r") <= sample).join(points, item).select("medoid", item, vec)
-        pairs = some.alias("a").join(some.alias("b"), "medoid").select(F.col("medoid"), F.col(f"a.{item}").alias(item), distance(F.col(f"a.{vec}"), F.col(f"b.{vec}")).alias("d"))
-        cost = pairs.groupBy("medoid", item).agg(F.sum("d").alias("cost"))
+        if sample is not None:
+            own = own.withColumn("r", F.row_number().over(rank)).where(F.col("r") <= sample)
+        some = own.join(points, item).select("medoid", item, vec)
+        cost = summed_distances(some, item, vec)
         best = cost.groupBy("medoid").agg(F.min_by(item, F.struct(F.round("cost", 9), F.col(item))).alias(item))
         found = sorted(r[0] for r in best.select(item).collect())  # k names
         medoids = points.where(F.col(item).isin(found))
