@@ -2,9 +2,10 @@
 
 A gear rolling hash over UTF-8 bytes cuts every whole text where the hash of the last 32 bytes is
 small, so an insertion moves only the cuts near it. Chunks are counted by digest with map-side partial
-sums and joined back to the few digests that occur more than once; a run of neighbouring repeated
-chunks of at least ``least_words`` words is a repeated passage. Each chunk's first occurrence (smallest key, then place)
-is the one that is kept.
+sums and joined back to the few digests that occur more than once. Runs of neighbouring repeated chunks are
+candidates only: of each run, the shortest units of neighbouring chunks with at least ``least_words`` words that begin
+or end at a chunk are counted as wholes, and a repeated passage is what overlapping units that occur more than once
+cover. Each unit's first occurrence (smallest key, then place) is the one that is kept.
 
 The hash is computed for all bytes at once: sums over 32 bytes are built by doubling. Hot digests are
 pre-aggregated before the shuffle, and the join's hot keys are rows that Spark can split. Nothing is
@@ -17,6 +18,7 @@ are not read.
 from __future__ import annotations
 
 import hashlib
+import itertools
 
 import numpy as np
 import pyarrow as pa
@@ -62,7 +64,7 @@ def cuts(data: np.ndarray, low: int = MIN_BYTES, mean: int = MEAN_BYTES, high: i
 
 
 def chunk_table(text: str, low: int, mean: int, high: int):
-    """Digests, and the first code point and word number of each chunk with the ends added."""
+    """Digests, the first code point and word number of each chunk with the ends added, and whether it begins inside a word."""
     raw = text.encode("utf-8", "surrogatepass")
     data = np.frombuffer(raw, np.uint8)
     ends = cuts(data, low, mean, high)
@@ -74,10 +76,11 @@ def chunk_table(text: str, low: int, mean: int, high: int):
     first[1:] &= ~solid[:-1]
     words = np.concatenate([[0], np.cumsum(first)])
     edge = np.array([0, *ends])
-    return digest, points[edge], words[edge]
+    split = np.array([a > 0 and solid[a] and solid[a - 1] for a in starts])
+    return digest, points[edge], words[edge], split
 
 
-#: Bits of a chunk's place: code point, length, words, and a hash that tells apart texts of one key.
+#: Bits of a chunk's place: whether it begins inside a word, code point, length, words, and a hash that tells apart texts of one key.
 LENGTH_BITS, WORD_BITS, TEXT_BITS = 9, 8, 15
 
 
@@ -92,11 +95,11 @@ def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text", low: int =
             for i, (t, h) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)):
                 if not t:
                     continue
-                d, p, w = chunk_table(t, low, mean, high)
+                d, p, w, inner = chunk_table(t, low, mean, high)
                 at.append(np.full(len(d), i))
                 digest.append(d)
                 packed = ((p[:-1] << LENGTH_BITS | np.diff(p)) << WORD_BITS | np.diff(w)) << TEXT_BITS | h
-                place.append(packed.astype(np.int64))
+                place.append(packed.astype(np.int64) | np.where(inner, np.int64(-(2**63)), np.int64(0)))
             if at:
                 columns = [batch.column(0).take(pa.array(np.concatenate(at))), pa.array(np.concatenate(digest)), pa.array(np.concatenate(place))]
                 yield pa.RecordBatch.from_arrays(columns, names=["k", "digest", "place"])
@@ -110,29 +113,82 @@ def text_hash(text: str):
     return F.pmod(F.xxhash64(text), F.lit(1 << TEXT_BITS))
 
 
+def units(words: list[int], inner: list[bool], least_words: int) -> list[tuple[int, int]]:
+    """First and last chunk of the shortest stretches of a run with ``least_words`` words, from every chunk on and up to every chunk.
+
+    A word that the first chunk begins inside of counts, so a stretch's number of words depends on its own bytes only.
+    """
+    total = [0, *itertools.accumulate(words)]
+    n = lambda i, j: total[j + 1] - total[i] + inner[i]
+    out, j = set(), 0
+    for i in range(len(words)):
+        while j < len(words) and n(i, j) < least_words:
+            j += 1
+        if j == len(words):
+            break
+        out.add((i, j))
+    i = 0
+    for j in range(len(words)):
+        while i < j and n(i + 1, j) >= least_words:
+            i += 1
+        if n(i, j) >= least_words:
+            out.add((i, j))
+    return sorted(out)
+
+
+UNIT = "run long, start long, stop long, word long, words long, chunk long, chunks long, unit long"
+
+
+def run_units(rows: DataFrame, least_words: int) -> DataFrame:
+    """The units of every run: where they start and stop, the run's words and chunks before them, their own, and a digest."""
+    struct = F.array_sort(F.collect_list(F.struct("start", "length", "words", "inner", "digest")))  # at most the chunks of one text
+    runs = rows.groupBy("k", "h", "run").agg(struct.alias("c"), F.sum("words").alias("w")).where(F.col("w") >= least_words).select("k", "h", F.col("run").cast("long"), "c")
+
+    def run(batches):
+        for batch in sliced(batches):
+            at, out = [], []
+            for x, (no, c) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
+                words, digests = [e["words"] for e in c], np.array([e["digest"] for e in c], np.int64)
+                total = [0, *itertools.accumulate(words)]
+                for i, j in units(words, [e["inner"] for e in c], least_words):
+                    digest = int.from_bytes(hashlib.blake2b(digests[i : j + 1].tobytes(), digest_size=8).digest(), "little", signed=True)
+                    at.append(x)
+                    out.append((no, c[i]["start"], c[j]["start"] + c[j]["length"], total[i], total[j + 1] - total[i], i, j + 1 - i, digest))
+            columns = list(zip(*out, strict=True)) or [[] for _ in range(8)]
+            keys = [batch.column(x).take(pa.array(at, pa.int64())) for x in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*keys, *(pa.array(list(c), pa.int64()) for c in columns)], names=["k", "h", *(f.split()[0] for f in UNIT.split(", "))])
+
+    return runs.mapInArrow(run, f"k {rows.schema['k'].dataType.simpleString()}, h long, {UNIT}")
+
+
 def repeated_passages(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, **sizes) -> DataFrame:
     """One row for each repeated passage of each document, first occurrences included.
 
-    key, start, stop (code points), n_words, n_chunks, n_occurrences (most of any chunk), first_key (smallest key
-    that holds one of its chunks), kept (whether all of its chunks occur here first), text_hash.
+    key, start, stop (code points), n_words, n_chunks, n_occurrences (most of any unit), first_key (smallest key
+    that holds one of its units), kept (whether all of its units occur here first), text_hash.
     """
     found = chunks(docs, key, text, **sizes)
-    counted = found.groupBy("digest").agg(F.count("*").alias("n"), F.min("k").alias("head")).where("n > 1")
+    counted = found.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select("digest")
     part = lambda low, bits: F.shiftrightunsigned("place", low).bitwiseAND(F.lit((1 << bits) - 1))
     rows = found.join(counted, "digest").select(
-        "k", part(0, TEXT_BITS).alias("h"), F.shiftrightunsigned("place", TEXT_BITS + WORD_BITS + LENGTH_BITS).alias("start"),
-        part(TEXT_BITS + WORD_BITS, LENGTH_BITS).alias("length"), part(TEXT_BITS, WORD_BITS).alias("words"), "digest", "n", "head",
+        "k", part(0, TEXT_BITS).alias("h"), part(TEXT_BITS + WORD_BITS + LENGTH_BITS, 63 - TEXT_BITS - WORD_BITS - LENGTH_BITS).alias("start"),
+        part(TEXT_BITS + WORD_BITS, LENGTH_BITS).alias("length"), part(TEXT_BITS, WORD_BITS).alias("words"), (F.col("place") < 0).alias("inner"), "digest",
     )
-    text_of = W.Window.partitionBy("k", "h")
-    rows = rows.withColumn("again", F.row_number().over(W.Window.partitionBy("k", "h", "digest").orderBy("start")))
-    before = text_of.orderBy("start")
+    before = W.Window.partitionBy("k", "h").orderBy("start")
     rows = rows.withColumn("last", F.lag("start").over(before)).where("last is null or last <> start")  # rows that repeat key and text
     rows = rows.withColumn("starts", F.coalesce(F.lag(F.col("start") + F.col("length")).over(before) != F.col("start"), F.lit(True)))
     rows = rows.withColumn("run", F.sum(F.col("starts").cast("int")).over(before.rowsBetween(W.Window.unboundedPreceding, 0)))
+
+    every = saved(run_units(rows, least_words), "units")
+    again = every.groupBy("unit").agg(F.count("*").alias("n"), F.min("k").alias("head")).where("n > 1")
+    hits = every.join(again, "unit").withColumn("again", F.row_number().over(W.Window.partitionBy("k", "h", "unit").orderBy("start")))
+    order = W.Window.partitionBy("k", "h").orderBy("start", "stop")
+    hits = hits.withColumn("reach", F.max("stop").over(order.rowsBetween(W.Window.unboundedPreceding, -1)))
+    hits = hits.withColumn("passage", F.sum(F.coalesce((F.col("start") >= F.col("reach")).cast("int"), F.lit(1))).over(order.rowsBetween(W.Window.unboundedPreceding, 0)))
     own = F.col("head").eqNullSafe(F.col("k")) & (F.col("again") == 1)
-    spans = rows.groupBy("k", "h", "run").agg(
-        F.min("start").cast("int").alias("start"), F.max(F.col("start") + F.col("length")).cast("int").alias("stop"), F.sum("words").cast("long").alias("n_words"),
-        F.count("*").alias("n_chunks"), F.max("n").alias("n_occurrences"), F.min("head").alias("first_key"), F.bool_and(own).alias("kept"),
+    spans = hits.groupBy("k", "h", "passage").agg(
+        F.min("start").cast("int").alias("start"), F.max("stop").cast("int").alias("stop"), (F.max(F.col("word") + F.col("words")) - F.min("word")).alias("n_words"),
+        (F.max(F.col("chunk") + F.col("chunks")) - F.min("chunk")).alias("n_chunks"), F.max("n").alias("n_occurrences"), F.min("head").alias("first_key"), F.bool_and(own).alias("kept"),
     )
     return spans.where(F.col("n_words") >= least_words).select(F.col("k").alias(key), "start", "stop", "n_words", "n_chunks", "n_occurrences", "first_key", "kept", F.col("h").alias("text_hash"))
 

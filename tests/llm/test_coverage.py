@@ -1,12 +1,13 @@
 """Cases of the round's findings: each failed before its fix."""
 
 import itertools
+import random
 
 import corpus_pipeline
 import numpy as np
 from pyspark.sql import functions as F
 
-from headmod.llm import decontaminate, mixing
+from headmod.llm import decontaminate, mixing, substring_dedup
 from headmod.llm.common import read_table, word_count
 
 
@@ -63,3 +64,21 @@ def test_mix_reports_where_draws_go(spark, sf_dir):
     one, other = (mixing.mixed_documents(docs, shard_blocks=n).agg(F.bit_xor("dealt").alias("x"), F.max("n_shards").alias("n")).first() for n in (100, 200))
     assert one.x != other.x and one.n > 1
     assert found.where("(taken = 0) <> (n_draws = 0)").count() == 0
+
+
+def test_chunks_shared_with_different_documents_are_no_passage(spark):
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(5))
+    text = " ".join(word() for _ in range(400))
+    ends = substring_dedup.cuts(np.frombuffer(text.encode(), np.uint8))
+    noise = lambda: " ".join(word() for _ in range(40))
+    rows = [(0, text)]
+    for i in range(3, len(ends)):  # enough text before a chunk to cut it the same way, and under 20 words in all
+        rows.append((i, f"{noise()} {text[max(ends[i - 1] - 48, 0) : ends[i]][-100:]} {noise()}"))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    shared = {d for i, t in rows[1:] for d in substring_dedup.chunk_table(t, 8, 28, 256)[0].tolist()}
+    own = substring_dedup.chunk_table(text, 8, 28, 256)[0].tolist()
+    assert sum(d in shared for d in own) > len(own) / 2
+    assert not substring_dedup.repeated_passages(docs).collect()
+    copies = docs.unionByName(spark.createDataFrame([(9000, text)], docs.schema))
+    assert {r.doc_id: (r.start, r.stop) for r in substring_dedup.repeated_passages(copies).collect()} == {0: (0, len(text)), 9000: (0, len(text))}
