@@ -53,11 +53,41 @@ def sliced(batches, rows: int = 1000):
             yield batch.slice(a, rows)
 
 
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, changed until the table has no such columns (Spark's names ignore case)."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        out.append(name)
+        taken.add(name.lower())
+    return out
+
+
 def word_count(text) -> F.Column:
     """Words of a text column; null counts as empty."""
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(WORD_SQL)).cast("long")
 
 
+def split_join(rows: DataFrame, counted: DataFrame, keys: list[str], share: int = 10_000, count: str = "n") -> DataFrame:
+    """Inner join of rows with ``counted``, which has one row for each key and the number of rows behind it.
+
+    A key with more than one in ``share`` of the counted rows is hot: there are fewer than ``share`` such keys, so their
+    list is broadcast, their rows are salted by a hash of their other columns, and the counted row is repeated for each salt.
+    ``counted`` is read three times and should be a written table.
+    """
+    total = counted.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
+    least = max(1000, total // share)
+    hot = counted.where(F.col(count) > least).select(*keys, F.ceil(F.col(count) / least).cast("int").alias("_parts"))
+    if not hot.limit(1).count():
+        return rows.join(counted, keys)
+    rest = [c for c in rows.columns if c not in keys]
+    salted = rows.join(F.broadcast(hot), keys, "left").withColumn("_salt", F.when(F.col("_parts").isNull(), 0).otherwise(F.pmod(F.xxhash64(*rest), "_parts").cast("int"))).drop("_parts")
+    parts = F.greatest(F.lit(1), F.ceil(F.col(count) / least)).cast("int")
+    spread = counted.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.when(F.col(count) > least, parts).otherwise(1) - 1)))
+    return salted.join(spread, [*keys, "_salt"]).drop("_salt")
+
+
 def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """Smallest reachable node of every node of an undirected graph.
 

@@ -1,24 +1,28 @@
 """Substring deduplication by content-defined chunks.
 
-A gear rolling hash over UTF-8 bytes cuts every whole text where the hash of the last 32 bytes is
-small, so an insertion moves only the cuts near it. Chunks are counted by digest with map-side partial
-sums and joined back to the few digests that occur more than once. Runs of neighbouring repeated chunks are
-candidates only: of each run, the shortest units of neighbouring chunks with at least ``least_words`` words that begin
-or end at a chunk are counted as wholes, and a repeated passage is what overlapping units that occur more than once
-cover. Each unit's first occurrence (smallest key, then place) is the one that is kept.
-
-The hash is computed for all bytes at once: sums over 32 bytes are built by doubling. Hot digests are
-pre-aggregated before the shuffle, and the join's hot keys are rows that Spark can split. Nothing is
-gathered to the driver.
-
-Null or empty texts have no chunks. Rows that repeat both key and text are one document. Other columns
-are not read.
+A gear rolling hash over UTF-8 bytes cuts every whole text after each byte whose hash (of the last 32 bytes) is the
+least within ``reach`` bytes on both sides, so a cut depends on nearby bytes only and an insertion moves none but the
+cuts near it (periodic bytes, whose hashes tie, are cut once a period or after ``low`` bytes). From every chunk on, the shortest stretch of neighbouring chunks with at least ``least_words`` words is a
+unit; units are deduplicated by digest. Units that occur in more than one place are joined back, and a repeated passage is
+what overlapping recurring units of a text cover. A unit's first occurrence (smallest key, then place) is the one
+that is kept.
+
+Two Arrow passes over the texts: one counts 64 bits of the units' digests with map-side partial sums, one joins the units back.
+Candidates are then counted again by all 128 bits, so equal halves make no passage. Digests that are hot are known
+from the counts and their rows are split by ``split_join``. Nothing is gathered to the driver.
+
+The hash is computed for all bytes at once: sums over 32 bytes and minima over the neighbourhood are built by doubling.
+A passage of 51 words holds a whole unit in nearly every case; up to the words of one chunk at its ends stay outside of it.
+
+Null or empty texts have no chunks, texts of fewer than ``least_words`` words no units; a text of any length is read whole.
+Rows that repeat both key and text are no repetition of each other and give one result, but count in n_occurrences.
+Of texts that tie for a unit's smallest key, the one with the smaller hash of the text holds the first occurrence; null
+keys come first. An empty table gives no rows. Other columns are not read, whatever their names.
 """
 
 from __future__ import annotations
 
 import hashlib
-import itertools
 
 import numpy as np
 import pyarrow as pa
@@ -26,9 +30,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from headmod.llm.common import read_table, saved, sliced
+from headmod.llm.common import read_table, saved, sliced, split_join, unused
 
-MIN_BYTES, MEAN_BYTES, MAX_BYTES, LEAST_WORDS = 8, 28, 256, 20
+MIN_BYTES, REACH_BYTES, MAX_BYTES, LEAST_WORDS = 8, 20, 256, 20
 GEAR = np.random.default_rng(17).integers(0, 2**32, 256, np.uint32)
 
 
@@ -44,163 +48,136 @@ def gear_hashes(data: np.ndarray, gear: np.ndarray = GEAR) -> np.ndarray:
     return h
 
 
-def cuts(data: np.ndarray, low: int = MIN_BYTES, mean: int = MEAN_BYTES, high: int = MAX_BYTES) -> list[int]:
-    """Ends of a text's chunks; every byte is in exactly one chunk."""
-    n = len(data)
-    if not n:
-        return []
-    marks = np.flatnonzero(gear_hashes(data) < np.uint32(2**32 // max(1, mean - low))) + 1
-    out, last = [], 0
-    for p in [*marks.tolist(), n]:
-        if p - last < low and p < n:
-            continue
-        while p - last > high:
-            last += high
-            out.append(last)
-        if p > last:
-            out.append(p)
-            last = p
+def least_of(h: np.ndarray, width: int) -> np.ndarray:
+    """Least of each stretch of ``width`` neighbours."""
+    out, n = h, 1
+    while n < width:
+        step = min(n, width - n)
+        out = np.minimum(out[:-step], out[step:])
+        n += step
     return out
 
 
-def chunk_table(text: str, low: int, mean: int, high: int):
-    """Digests, the first code point and word number of each chunk with the ends added, and whether it begins inside a word."""
+def cuts(data: np.ndarray, reach: int = REACH_BYTES, high: int = MAX_BYTES, low: int = MIN_BYTES) -> np.ndarray:
+    """Ends of a text's chunks; every byte is in exactly one chunk of at most ``high`` bytes."""
+    n = len(data)
+    if not n:
+        return np.zeros(0, np.int64)
+    marks = np.zeros(0, np.int64)
+    if n > 2 * reach:
+        h = gear_hashes(data)
+        side, mid = least_of(h, reach), h[reach : n - reach]
+        marks = np.flatnonzero((mid <= side[: n - 2 * reach]) & (mid <= side[reach + 1 : n - reach + 1])) + reach + 1
+        if len(marks) and np.diff(marks).min(initial=low) < low:  # periodic text, whose hashes tie
+            own, last = [], 0
+            for m in marks.tolist():
+                if m - last >= low:
+                    own.append(m)
+                    last = m
+            marks = np.array(own, np.int64)
+    ends = np.append(marks[marks < n], n)
+    gaps = np.diff(ends, prepend=0)
+    more = (gaps - 1) // high  # further cuts in a stretch without a mark
+    if not more.any():
+        return ends
+    first = np.repeat(ends - gaps, more + 1)
+    step = np.arange(len(first)) - np.repeat(np.cumsum(more + 1) - more - 1, more + 1) + 1
+    return np.minimum(first + step * high, np.repeat(ends, more + 1))
+
+
+def unit_places(text: str, reach: int, high: int, least_words: int):
+    """The text's bytes, and for each unit: first and last byte, first and last code point, number of its first word and of words.
+
+    A word that the first chunk begins inside of counts, so a unit's number of words depends on its own bytes only. The
+    last unit is lengthened to the end of the text.
+    """
     raw = text.encode("utf-8", "surrogatepass")
     data = np.frombuffer(raw, np.uint8)
-    ends = cuts(data, low, mean, high)
-    starts = [0, *ends[:-1]]
-    digest = np.frombuffer(b"".join(hashlib.blake2b(raw[a:b], digest_size=8).digest() for a, b in zip(starts, ends, strict=True)), np.int64)
-    points = np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])
+    edge = np.concatenate([[0], cuts(data, reach, high)])
     solid = ~((data == 32) | ((data >= 9) & (data <= 13)))
-    first = solid.copy()
-    first[1:] &= ~solid[:-1]
-    words = np.concatenate([[0], np.cumsum(first)])
-    edge = np.array([0, *ends])
-    split = np.array([a > 0 and solid[a] and solid[a - 1] for a in starts])
-    return digest, points[edge], words[edge], split
-
-
-#: Bits of a chunk's place: whether it begins inside a word, code point, length, words, and a hash that tells apart texts of one key.
-LENGTH_BITS, WORD_BITS, TEXT_BITS = 9, 8, 15
-
-
-def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text", low: int = MIN_BYTES, mean: int = MEAN_BYTES, high: int = MAX_BYTES) -> DataFrame:
-    """k, digest and place (packed, so that 33 million chunks of half a gigabyte are shuffled in 24 bytes each)."""
-    if not 0 < low <= mean <= high < 2 ** min(LENGTH_BITS, WORD_BITS + 1):
-        raise ValueError("chunk sizes must rise and stay below 512 bytes")
+    begins = solid.copy()
+    begins[1:] &= ~solid[:-1]
+    words = np.concatenate([[0], np.cumsum(begins)])[edge]
+    start = edge[:-1]
+    inner = np.zeros(len(start), np.int64)
+    inner[1:] = solid[start[1:]] & solid[start[1:] - 1]
+    stop = np.searchsorted(words, words[:-1] - inner + least_words, "left")
+    own = np.flatnonzero(stop < len(edge))
+    stop = stop[own]
+    if len(own) and stop[-1] < len(edge) - 1:
+        own, stop = np.append(own, own[-1]), np.append(stop, len(edge) - 1)
+    points = edge if len(raw) == len(text) else np.concatenate([[0], np.cumsum((data & 0xC0) != 0x80)])[edge]
+    return raw, edge[own], edge[stop], points[own], points[stop], words[own] - inner[own], words[stop] - words[own] + inner[own]
+
+
+def units(docs: DataFrame, key: str, text: str, reach: int, high: int, least_words: int, whole: bool) -> DataFrame:
+    """digest of every unit; with ``whole`` also k, h (hash of the text), the digest's second half, place (first and last code
+    point in 32 bits each) and word (its number and the unit's words, likewise), so that a row is small in a shuffle."""
 
     def run(batches):
         for batch in sliced(batches):
-            at, digest, place = [], [], []
-            for i, (t, h) in enumerate(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True)):
+            at, raw_digests, place, word = [], [], [], []
+            for i, t in enumerate(batch.column(0).to_pylist()):
                 if not t:
                     continue
-                d, p, w, inner = chunk_table(t, low, mean, high)
-                at.append(np.full(len(d), i))
-                digest.append(d)
-                packed = ((p[:-1] << LENGTH_BITS | np.diff(p)) << WORD_BITS | np.diff(w)) << TEXT_BITS | h
-                place.append(packed.astype(np.int64) | np.where(inner, np.int64(-(2**63)), np.int64(0)))
-            if at:
-                columns = [batch.column(0).take(pa.array(np.concatenate(at))), pa.array(np.concatenate(digest)), pa.array(np.concatenate(place))]
-                yield pa.RecordBatch.from_arrays(columns, names=["k", "digest", "place"])
-
-    kind = docs.schema[key].dataType.simpleString()
-    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t"), text_hash(text).alias("h"))
-    return rows.mapInArrow(run, f"k {kind}, digest long, place long")
-
-
-def text_hash(text: str):
-    return F.pmod(F.xxhash64(text), F.lit(1 << TEXT_BITS))
-
-
-def units(words: list[int], inner: list[bool], least_words: int) -> list[tuple[int, int]]:
-    """First and last chunk of the shortest stretches of a run with ``least_words`` words, from every chunk on and up to every chunk.
-
-    A word that the first chunk begins inside of counts, so a stretch's number of words depends on its own bytes only.
-    """
-    total = [0, *itertools.accumulate(words)]
-    n = lambda i, j: total[j + 1] - total[i] + inner[i]
-    out, j = set(), 0
-    for i in range(len(words)):
-        while j < len(words) and n(i, j) < least_words:
-            j += 1
-        if j == len(words):
-            break
-        out.add((i, j))
-    i = 0
-    for j in range(len(words)):
-        while i < j and n(i + 1, j) >= least_words:
-            i += 1
-        if n(i, j) >= least_words:
-            out.add((i, j))
-    return sorted(out)
-
-
-UNIT = "run long, start long, stop long, word long, words long, chunk long, chunks long, unit long"
-
-
-def run_units(rows: DataFrame, least_words: int) -> DataFrame:
-    """The units of every run: where they start and stop, the run's words and chunks before them, their own, and a digest."""
-    struct = F.array_sort(F.collect_list(F.struct("start", "length", "words", "inner", "digest")))  # at most the chunks of one text
-    runs = rows.groupBy("k", "h", "run").agg(struct.alias("c"), F.sum("words").alias("w")).where(F.col("w") >= least_words).select("k", "h", F.col("run").cast("long"), "c")
-
-    def run(batches):
-        for batch in sliced(batches):
-            at, out = [], []
-            for x, (no, c) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)):
-                words, digests = [e["words"] for e in c], np.array([e["digest"] for e in c], np.int64)
-                total = [0, *itertools.accumulate(words)]
-                for i, j in units(words, [e["inner"] for e in c], least_words):
-                    digest = int.from_bytes(hashlib.blake2b(digests[i : j + 1].tobytes(), digest_size=8).digest(), "little", signed=True)
-                    at.append(x)
-                    out.append((no, c[i]["start"], c[j]["start"] + c[j]["length"], total[i], total[j + 1] - total[i], i, j + 1 - i, digest))
-            columns = list(zip(*out, strict=True)) or [[] for _ in range(8)]
-            keys = [batch.column(x).take(pa.array(at, pa.int64())) for x in (0, 1)]
-            yield pa.RecordBatch.from_arrays([*keys, *(pa.array(list(c), pa.int64()) for c in columns)], names=["k", "h", *(f.split()[0] for f in UNIT.split(", "))])
-
-    return runs.mapInArrow(run, f"k {rows.schema['k'].dataType.simpleString()}, h long, {UNIT}")
-
-
-def repeated_passages(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, **sizes) -> DataFrame:
+                raw, a, z, p, q, w, n = unit_places(t, reach, high, least_words)
+                raw_digests += [hashlib.blake2b(raw[x:y], digest_size=16).digest() for x, y in zip(a.tolist(), z.tolist(), strict=True)]
+                if whole:
+                    at.append(np.full(len(a), i))
+                    place.append(p << 32 | q)
+                    word.append(w << 32 | n)
+            halves = np.frombuffer(b"".join(raw_digests), np.int64).reshape(-1, 2)
+            if not len(halves):
+                continue
+            if not whole:
+                yield pa.RecordBatch.from_arrays([pa.array(halves[:, 0].copy())], names=["digest"])
+                continue
+            rows = pa.array(np.concatenate(at))
+            parts = [batch.column(1).take(rows), batch.column(2).take(rows), *(pa.array(x) for x in (halves[:, 0].copy(), halves[:, 1].copy(), np.concatenate(place), np.concatenate(word)))]
+            yield pa.RecordBatch.from_arrays(parts, names=["k", "h", "digest", "check", "place", "word"])
+
+    if not whole:
+        return docs.select(F.col(text).alias("t")).mapInArrow(run, "digest long")
+    rows = docs.select(F.col(text).alias("t"), F.col(key).alias("k"), F.xxhash64(text).alias("h"))
+    return rows.mapInArrow(run, f"k {docs.schema[key].dataType.simpleString()}, h long, digest long, check long, place long, word long")
+
+
+def repeated_passages(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, reach: int = REACH_BYTES, high: int = MAX_BYTES) -> DataFrame:
     """One row for each repeated passage of each document, first occurrences included.
 
-    key, start, stop (code points), n_words, n_chunks, n_occurrences (most of any unit), first_key (smallest key
+    key, start, stop (code points), n_words, n_units, n_occurrences (most of any unit), first_key (smallest key
     that holds one of its units), kept (whether all of its units occur here first), text_hash.
     """
-    found = chunks(docs, key, text, **sizes)
-    counted = found.groupBy("digest").agg(F.count("*").alias("n")).where("n > 1").select("digest")
-    part = lambda low, bits: F.shiftrightunsigned("place", low).bitwiseAND(F.lit((1 << bits) - 1))
-    rows = found.join(counted, "digest").select(
-        "k", part(0, TEXT_BITS).alias("h"), part(TEXT_BITS + WORD_BITS + LENGTH_BITS, 63 - TEXT_BITS - WORD_BITS - LENGTH_BITS).alias("start"),
-        part(TEXT_BITS + WORD_BITS, LENGTH_BITS).alias("length"), part(TEXT_BITS, WORD_BITS).alias("words"), (F.col("place") < 0).alias("inner"), "digest",
-    )
-    before = W.Window.partitionBy("k", "h").orderBy("start")
-    rows = rows.withColumn("last", F.lag("start").over(before)).where("last is null or last <> start")  # rows that repeat key and text
-    rows = rows.withColumn("starts", F.coalesce(F.lag(F.col("start") + F.col("length")).over(before) != F.col("start"), F.lit(True)))
-    rows = rows.withColumn("run", F.sum(F.col("starts").cast("int")).over(before.rowsBetween(W.Window.unboundedPreceding, 0)))
-
-    every = saved(run_units(rows, least_words), "units")
-    again = every.groupBy("unit").agg(F.count("*").alias("n"), F.min("k").alias("head")).where("n > 1")
-    hits = every.join(again, "unit").withColumn("again", F.row_number().over(W.Window.partitionBy("k", "h", "unit").orderBy("start")))
+    of = lambda whole: units(docs, key, text, reach, high, least_words, whole)
+    seen = saved(of(False).groupBy("digest").agg(F.count("*").alias("n")).where("n > 1"), "seen")
+    found = saved(split_join(of(True), seen, ["digest"]).drop("n"), "units")
+    spot = F.struct("k", "h", "place")
+    again = found.groupBy("digest", "check").agg(F.min(spot).alias("first"), F.max(spot).alias("last"), F.count("*").alias("n"))
+    again = saved(again.where(~F.col("first").eqNullSafe(F.col("last"))).drop("last"), "again")
+    hits = split_join(found, again, ["digest", "check"]).select(
+        "k", "h", "place", F.shiftright("place", 32).alias("start"), F.col("place").bitwiseAND(F.lit(2**32 - 1)).alias("stop"), F.shiftright("word", 32).alias("word"),
+        F.col("word").bitwiseAND(F.lit(2**32 - 1)).alias("words"), "n", F.col("first.k").alias("head"), F.struct("k", "h", "place").eqNullSafe(F.col("first")).alias("own"),
+    ).dropDuplicates(["k", "h", "place"])
     order = W.Window.partitionBy("k", "h").orderBy("start", "stop")
     hits = hits.withColumn("reach", F.max("stop").over(order.rowsBetween(W.Window.unboundedPreceding, -1)))
     hits = hits.withColumn("passage", F.sum(F.coalesce((F.col("start") >= F.col("reach")).cast("int"), F.lit(1))).over(order.rowsBetween(W.Window.unboundedPreceding, 0)))
-    own = F.col("head").eqNullSafe(F.col("k")) & (F.col("again") == 1)
     spans = hits.groupBy("k", "h", "passage").agg(
         F.min("start").cast("int").alias("start"), F.max("stop").cast("int").alias("stop"), (F.max(F.col("word") + F.col("words")) - F.min("word")).alias("n_words"),
-        (F.max(F.col("chunk") + F.col("chunks")) - F.min("chunk")).alias("n_chunks"), F.max("n").alias("n_occurrences"), F.min("head").alias("first_key"), F.bool_and(own).alias("kept"),
+        F.count("*").alias("n_units"), F.max("n").alias("n_occurrences"), F.min("head").alias("first_key"), F.bool_and("own").alias("kept"),
     )
-    return spans.where(F.col("n_words") >= least_words).select(F.col("k").alias(key), "start", "stop", "n_words", "n_chunks", "n_occurrences", "first_key", "kept", F.col("h").alias("text_hash"))
+    return spans.select(F.col("k").alias(key), "start", "stop", "n_words", "n_units", "n_occurrences", "first_key", "kept", F.col("h").alias("text_hash"))
 
 
 def without_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", least_words: int = LEAST_WORDS, **sizes) -> DataFrame:
-    """The documents with every repeated passage but its first occurrence cut out of the text."""
+    """The documents with every repeated passage but its first occurrence cut out of the text. Columns keep their names and order."""
     spans = saved(repeated_passages(docs, key, text, least_words, **sizes).where("not kept"), "passages")
-    gone = spans.groupBy(F.col(key).alias("_k"), F.col("text_hash").alias("_h")).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("_gone"))  # at most a span per 20 words of one text
-    rows = docs.join(gone, F.col(key).eqNullSafe(F.col("_k")) & (text_hash(text) == F.col("_h")), "left")
-    edges = F.transform(F.concat(F.array(F.lit(0)), F.col("_gone.stop")), lambda s, i: F.struct(s.alias("a"), F.coalesce(F.get(F.col("_gone.start"), i), F.length(text)).alias("b")))
+    own = unused(docs, "k", "h", "gone")
+    gone = spans.groupBy(F.col(key).alias(own[0]), F.col("text_hash").alias(own[1])).agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias(own[2]))  # spans of one text do not overlap
+    cut = F.col(own[2])
+    rows = docs.join(gone, F.col(key).eqNullSafe(F.col(own[0])) & (F.xxhash64(text) == F.col(own[1])), "left")
+    edges = F.transform(F.concat(F.array(F.lit(0)), cut["stop"]), lambda s, i: F.struct(s.alias("a"), F.coalesce(F.get(cut["start"], i), F.length(text)).alias("b")))
     parts = F.transform(edges, lambda e: F.substring(F.col(text), e["a"] + 1, e["b"] - e["a"]))
-    return rows.withColumn(text, F.when(F.col("_gone").isNull(), F.col(text)).otherwise(F.array_join(parts, ""))).drop("_k", "_h", "_gone")
+    return rows.withColumn(text, F.when(cut.isNull(), F.col(text)).otherwise(F.array_join(parts, ""))).select(*docs.columns)
 
 
 def op3_substring_dedup(spark, sf_dir: str) -> DataFrame:

@@ -76,8 +76,13 @@ def test_chunks_shared_with_different_documents_are_no_passage(spark):
     for i in range(3, len(ends)):  # enough text before a chunk to cut it the same way, and under 20 words in all
         rows.append((i, f"{noise()} {text[max(ends[i - 1] - 48, 0) : ends[i]][-100:]} {noise()}"))
     docs = spark.createDataFrame(rows, "doc_id long, text string")
-    shared = {d for i, t in rows[1:] for d in substring_dedup.chunk_table(t, 8, 28, 256)[0].tolist()}
-    own = substring_dedup.chunk_table(text, 8, 28, 256)[0].tolist()
+
+    def pieces(t):
+        ends_ = [0, *substring_dedup.cuts(np.frombuffer(t.encode(), np.uint8)).tolist()]
+        return [t.encode()[a:b] for a, b in zip(ends_, ends_[1:])]  # noqa: B905
+
+    shared = {d for i, t in rows[1:] for d in pieces(t)}
+    own = pieces(text)
     assert sum(d in shared for d in own) > len(own) / 2
     assert not substring_dedup.repeated_passages(docs).collect()
     copies = docs.unionByName(spark.createDataFrame([(9000, text)], docs.schema))

@@ -116,7 +116,7 @@ def test_gear_hash_and_cuts():
         assert got[i] == h
     ends = substring_dedup.cuts(data)
     sizes = np.diff([0, *ends])
-    assert ends[-1] == 3000 and sizes.max() <= substring_dedup.MAX_BYTES and sizes[:-1].min() >= substring_dedup.MIN_BYTES
+    assert ends[-1] == 3000 and sizes.max() <= substring_dedup.MAX_BYTES and sizes[:-1].min() > substring_dedup.REACH_BYTES >= substring_dedup.MIN_BYTES
     moved = np.concatenate([data[:500], np.frombuffer(b"an insertion", np.uint8), data[500:]])
     assert len({e for e in ends if e > 700} - {e - 12 for e in substring_dedup.cuts(moved)}) <= 1  # cuts come back after an insertion
 
@@ -138,6 +138,69 @@ def test_repeated_passages_by_brute_force(spark):
     assert repeated(50) <= found <= repeated(15)  # all long passages, and nothing without a repetition
 
 
+def plain_units(t: str, least_words: int = substring_dedup.LEAST_WORDS):
+    """Straight reading of the rule: bytes, first and last code point, first word and words of every unit of a text."""
+    raw = t.encode()
+    edges = [0, *(int(e) for e in substring_dedup.cuts(np.frombuffer(raw, np.uint8)))]
+    words = lambda a, b: len(re.findall(rb"[^\x20\x09-\x0D]+", raw[a:b]))
+    out = []
+    for i, a in enumerate(edges[:-1]):
+        for b in edges[i + 1 :]:
+            if words(a, b) >= least_words:
+                out.append((a, b))
+                break
+    if out and out[-1][1] < len(raw):
+        out.append((out[-1][0], len(raw)))
+    before = lambda a: words(0, a) - (a > 0 and words(a - 1, a) == words(a, a + 1) == 1)
+    point = lambda a: sum(b & 0xC0 != 0x80 for b in raw[:a])
+    return [(raw[a:b], point(a), point(b), before(a), words(a, b)) for a, b in out]
+
+
+def test_passages_by_brute_force(spark, sf_dir):
+    docs = read_table(spark, sf_dir, "documents")
+    texts = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect()}
+    texts[10_000], texts[10_001] = "é" + texts[0][:900] + " tail", "x " + texts[0][300:1500]
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    every, places = {i: plain_units(t) for i, t in texts.items()}, defaultdict(list)
+    for i in sorted(every):
+        for u in every[i]:
+            places[u[0]].append((i, u[1]))
+    want = []
+    for i, found in every.items():
+        groups: list[list] = []
+        for u in sorted((u for u in found if len(places[u[0]]) > 1), key=lambda u: (u[1], u[2])):
+            if groups and u[1] < max(x[2] for x in groups[-1]):
+                groups[-1].append(u)
+            else:
+                groups.append([u])
+        for g in groups:
+            firsts = [min(places[u[0]]) for u in g]
+            want.append((
+                i, g[0][1], max(u[2] for u in g), max(u[3] + u[4] for u in g) - min(u[3] for u in g), len(g), max(len(places[u[0]]) for u in g),
+                min(f[0] for f in firsts), all(f == (i, u[1]) for f, u in zip(firsts, g, strict=True)),
+            ))
+    got = [tuple(r)[:-1] for r in substring_dedup.repeated_passages(docs).collect()]
+    assert sorted(got) == sorted(want) and len(want) > 20
+    left = {r.doc_id: r.text for r in substring_dedup.without_repeats(docs).collect()}
+    for i, t in texts.items():
+        for start, stop in sorted(((w[1], w[2]) for w in want if w[0] == i and not w[-1]), reverse=True):
+            t = t[:start] + t[stop:]
+        assert left[i] == t
+
+
+def test_planted_passages_are_found():
+    """Passages of 51 words between different texts share a unit."""
+    rng = random.Random(4)
+    word = lambda: "".join(rng.choice("abcdefghijklmnoprstu") for _ in range(rng.randrange(2, 10)))
+    text_ = lambda n: " ".join(word() for _ in range(n))
+    of = lambda t: {u[0] for u in plain_units(t)}
+    hits = 0
+    for _ in range(200):
+        p = text_(51)
+        hits += bool(of(f"{text_(60)} {p} {text_(60)}") & of(f"{text_(60)} {p} {text_(60)}"))
+    assert hits >= 196
+
+
 def test_overlaps_by_brute_force(spark, sf_dir):
     docs, bench = read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "benchmark")
     texts, items = ({r[0]: decontaminate.tokens(r[1]) for r in t.collect()} for t in (docs.select("doc_id", "text"), bench))
