@@ -4,7 +4,8 @@ Documents are cut into blocks of words. Every source's blocks are put in a rando
 hash; its target fixes how many whole passes and how long a prefix of one more pass are drawn. The
 sources' exact block quotas are then split among output shards: at each node of a binary tree the left
 half's draw is multivariate hypergeometric, so shards are random samples of the mix without losing
-or repeating a block. A shard owns a disjoint stretch of each source's order and shuffles it locally.
+or repeating a block. The draws are exact at any size; the driver splits the tree down to groups of shards, tasks split
+the groups. A shard owns a disjoint stretch of each source's order and shuffles it locally.
 
 Block ranks come from two levels: counts by (source, hash range), whose running sums are small, and a
 window within one range of about ``range_blocks`` blocks, so a source with a third of all rows is many
@@ -19,12 +20,13 @@ from __future__ import annotations
 import itertools
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql import window as W
 
-from headmod.llm.common import WORD_SQL, kept, read_table, word_count
+from headmod.llm.common import WORD_SQL, read_table, saved, unused, word_count
 
 WEIGHTS = (5, 2, 1)
 
@@ -47,37 +49,78 @@ def targets(sizes: list[tuple[str | None, int]], weights=WEIGHTS, most_passes: f
     return out
 
 
-def hypergeometric(rng, colors: np.ndarray, n: int) -> np.ndarray:
-    """Multivariate hypergeometric draw; counts beyond numpy's range take the normal approximation, clipped."""
-    if colors.sum() < 1_000_000_000:
-        return rng.multivariate_hypergeometric(colors, n, method="marginals")
-    out, rest, left = np.zeros_like(colors), int(colors.sum()), int(n)
+def hypergeometric(rng, good: int, bad: int, n: int) -> int:
+    """Exact draw of how many of ``n`` blocks, taken without repetition, are among the ``good`` ones.
+
+    Inversion of the probabilities around the mode, each from its neighbour by their ratio; what lies beyond twelve
+    deviations is less than a double can tell. The same at every size.
+    """
+    low, high = max(0, n - bad), min(n, good)
+    if low == high:
+        return low
+    total = good + bad
+    mode = min(high, max(low, (n + 1) * (good + 1) // (total + 2)))
+    reach = int(12 * (n / total * good * (bad / total) * ((total - n) / max(1, total - 1))) ** 0.5) + 40
+    up, down = np.arange(mode, min(high, mode + reach), dtype=np.float64), np.arange(mode, max(low, mode - reach), -1, dtype=np.float64)
+    rises = np.log(good - up) + np.log(n - up) - np.log(up + 1) - np.log(bad - n + up + 1)
+    falls = np.log(down) + np.log(bad - n + down) - np.log(good - down + 1) - np.log(n - down + 1)
+    mass = np.exp(np.concatenate([np.cumsum(falls)[::-1], [0.0], np.cumsum(rises)]))
+    ends = np.cumsum(mass)
+    return mode - len(falls) + min(len(ends) - 1, int(np.searchsorted(ends, rng.random() * ends[-1], "right")))
+
+
+def draw_colors(rng, colors: np.ndarray, n: int) -> np.ndarray:
+    """Multivariate hypergeometric draw of ``n`` blocks, one source after the other."""
+    out, rest = np.zeros_like(colors), int(colors.sum())
     for i, c in enumerate(map(int, colors)):
-        low, high = max(0, left - (rest - c)), min(c, left)
-        mean = left * c / rest if rest else 0.0
-        var = mean * (rest - c) / rest * (rest - left) / max(1, rest - 1) if rest else 0.0
-        out[i] = min(high, max(low, round(rng.normal(mean, var**0.5))))
-        rest, left = rest - c, left - int(out[i])
+        rest -= c
+        out[i] = hypergeometric(rng, c, rest, n)
+        n -= int(out[i])
     return out
 
 
+def split(own: np.ndarray, a: int, b: int, total: int, shards: int, seed: int, width: int = 1) -> list[tuple[int, int, np.ndarray]]:
+    """The tree below the node of shards a to b, which holds the blocks ``own`` of each source: nodes of at most ``width`` shards.
+
+    Every node's draw has a seed of its own, so a subtree is the same wherever it is split.
+    """
+    if b - a <= width:
+        return [(a, b, own)]
+    mid = (a + b) // 2
+    left = draw_colors(np.random.default_rng([seed, a, b]), own, total * mid // shards - total * a // shards)
+    return split(left, a, mid, total, shards, seed, width) + split(own - left, mid, b, total, shards, seed, width)
+
+
 def split_quotas(quotas: np.ndarray, shards: int, seed: int) -> np.ndarray:
     """shards x sources: each shard's blocks of each source; rows sum to near-equal totals, columns to the quotas."""
-    out = np.zeros((shards, len(quotas)), np.int64)
-    ends = [int(quotas.sum()) * k // shards for k in range(shards + 1)]
-
-    def node(own: np.ndarray, a: int, b: int) -> None:
-        if b - a == 1:
-            out[a] = own
-            return
-        mid = (a + b) // 2
-        rng = np.random.default_rng([seed, a, b])
-        left = hypergeometric(rng, own, ends[mid] - ends[a])
-        node(left, a, mid)
-        node(own - left, mid, b)
-
-    node(np.asarray(quotas, np.int64), 0, shards)
-    return out
+    quotas = np.asarray(quotas, np.int64)
+    return np.stack([own for _, _, own in split(quotas, 0, shards, int(quotas.sum()), shards, seed)])
+
+
+def shard_ends(spark, quotas: np.ndarray, shards: int, seed: int, most_cells: int) -> tuple[DataFrame, DataFrame]:
+    """Where each source's draws end: (s_no, tops) by groups of shards, and (s_no, part, first, ends) by the shards of a group.
+
+    The upper tree is split here down to groups, at most ``most_cells`` numbers in all; tasks split the groups on.
+    """
+    total = int(quotas.sum())
+    width = -(-shards // max(1, min(1024, most_cells // max(1, len(quotas)))))
+    nodes = split(quotas, 0, shards, total, shards, seed, width)
+    tops = np.cumsum([own for _, _, own in nodes], axis=0)
+    upper = spark.createDataFrame([(i, tops[:, i].tolist()) for i in range(len(quotas))], "s_no int, tops array<long>")
+    starts = np.concatenate([np.zeros((1, len(quotas)), np.int64), tops[:-1]])
+    groups = spark.createDataFrame(
+        [(g, a, b, own.tolist(), at.tolist()) for g, ((a, b, own), at) in enumerate(zip(nodes, starts, strict=True))], "part int, a long, b long, own array<long>, at array<long>"
+    )
+
+    def run(batches):
+        for batch in batches:
+            for row in batch.to_pylist():
+                ends = np.array(row["at"]) + np.cumsum([x for _, _, x in split(np.array(row["own"], np.int64), row["a"], row["b"], total, shards, seed)], axis=0)
+                n = ends.shape[1]
+                columns = [pa.array(range(n), pa.int32()), pa.array([row["part"]] * n, pa.int32()), pa.array([row["a"]] * n, pa.int64()), pa.array(ends.T.tolist(), pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(columns, names=["s_no", "part", "first", "ends"])
+
+    return upper, saved(groups.mapInArrow(run, "s_no int, part int, first long, ends array<long>"), "shards")
 
 
 def _source_key(c) -> list:
@@ -86,19 +129,24 @@ def _source_key(c) -> list:
 
 def mix(
     docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", weights=WEIGHTS, most_passes: int = 3, share: float = 1.0,
-    block_words: int = 128, range_blocks: int = 4096, shard_blocks: int = 65_536, most_shards: int = 1024, seed: int = 7,
+    block_words: int = 128, range_blocks: int = 4096, shard_blocks: int = 65_536, seed: int = 7, most_sources: int = 100_000, most_cells: int = 2_000_000,
 ) -> tuple[DataFrame, DataFrame]:
     """Documents and draws of a mix.
 
     documents: key, source, size, copy (number of a repeated row), source_size, target, taken.
     draws: key, source, size, copy, block, words, turn (pass), shard, place (position within the shard).
+
+    A shard has about ``shard_blocks`` blocks, so there are as many as the mix needs. Weights are dealt to sources in order,
+    so the driver holds them all: more than ``most_sources`` are an error.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(key).alias("k"), F.col(source).alias("s"), word_count(F.col(text)).alias("size")).groupBy("k", "s", "size").count()
     rows = rows.select("k", "s", "size", F.explode(F.sequence(F.lit(1).cast("long"), F.col("count"))).alias("copy"))
-    rows = kept(rows)
+    rows = saved(rows, "rows")
     n_blocks = F.ceil(F.col("size") / block_words)
-    sources = rows.groupBy("s").agg(F.sum("size").alias("size"), F.sum(n_blocks).alias("blocks")).collect()  # one row for each source
+    sources = rows.groupBy("s").agg(F.sum("size").alias("size"), F.sum(n_blocks).alias("blocks")).limit(most_sources + 1).collect()  # one row for each source
+    if len(sources) > most_sources:
+        raise ValueError(f"more than {most_sources} sources")
     goal = targets([(r.s, r.size) for r in sources], weights, most_passes, share)
     order = sorted(sources, key=lambda r: (r.s is None, r.s or ""))
     kind = T.StructType(
@@ -137,26 +185,28 @@ def mix(
             ((F.col("w0") + F.col("rw") + F.col("words") / 2.0) <= F.col("rest")).alias("extra"),
         )
     )
-    ranked = kept(ranked)
+    ranked = saved(ranked, "ranked")
 
     drawn = {r.s_no: r for r in ranked.groupBy("s_no").agg(F.count("*").alias("n"), F.count_if("extra").alias("m")).collect()}
     quotas = np.array([plan[i][6] * drawn[i].n + drawn[i].m if i in drawn else 0 for i in range(len(plan))], np.int64)
-    shards = int(max(1, min(most_shards, -(-int(quotas.sum()) // shard_blocks)))) if len(quotas) else 1
-    ends = np.cumsum(split_quotas(quotas, shards, seed), axis=0) if len(quotas) else np.zeros((1, 0), np.int64)
-    cuts = spark.createDataFrame(
-        [(i, int(drawn[i].n), ends[:, i].tolist()) for i in drawn], "s_no int, n_source long, ends array<long>"
-    )  # sources x shards, both bounded
+    shards = max(1, -(-int(quotas.sum()) // shard_blocks))
+    upper, lower = shard_ends(spark, quotas, shards, seed, most_cells)
+    counts = spark.createDataFrame([(i, int(drawn[i].n)) for i in drawn], "s_no int, n_source long")
+    upper = upper.join(counts, "s_no")  # at most most_cells numbers
     turns = F.col("passes") + F.col("extra").cast("long")
     parts = max(1, shard_blocks // range_blocks)
     dealt = (
         ranked.where(turns > 0)
         .withColumn("turn", F.explode(F.sequence(F.lit(0).cast("long"), turns - 1)))
-        .join(F.broadcast(cuts), "s_no")
+        .join(F.broadcast(upper), "s_no")
         .withColumn("draw", F.col("turn") * F.col("n_source") + F.col("rank"))
-        .withColumn("shard", F.size(F.filter("ends", lambda e: e <= F.col("draw"))))
+        .withColumn("part", F.size(F.filter("tops", lambda e: e <= F.col("draw"))))
+        .drop("tops")
+        .join(F.broadcast(lower) if len(quotas) * shards <= most_cells else lower, ["s_no", "part"])  # beyond it, a hot source has a thousand parts
+        .withColumn("shard", F.col("first") + F.size(F.filter("ends", lambda e: e <= F.col("draw"))))
         .withColumn("_h", F.xxhash64(F.lit(seed + 1), "h", "turn"))
         .withColumn("_part", F.least(F.lit(parts - 1), F.floor((F.col("_h") / 2.0**64 + 0.5) * parts)).cast("long"))
-        .drop("ends", "n_source", "passes", "rank", "extra", "h")
+        .drop("ends", "part", "first", "n_source", "passes", "rank", "extra", "h")
     )
     earlier = W.Window.partitionBy("shard").orderBy("_part").rowsBetween(W.Window.unboundedPreceding, -1)
     firsts = dealt.groupBy("shard", "_part").agg(F.count("*").alias("_n")).select("shard", "_part", F.coalesce(F.sum("_n").over(earlier), F.lit(0)).alias("_n0"))
@@ -193,19 +243,20 @@ def mixed_rows(docs: DataFrame, key: str = "doc_id", source: str = "source", tex
     draws: turn, block, shard and place of each block, in the same order, for ``dealt_blocks`` (clashing columns are replaced).
     """
     known, draws = mix(docs, key, source, text, block_words=block_words, **options)
+    k, s, n, c, src, cut = unused(docs, "k", "s", "n", "c", "src", "cut")
     found = draws.groupBy(key, source, "size", "copy").agg(
         F.sum("words").cast("long").alias("taken"),
         F.array_sort(F.collect_list(F.struct("turn", "block", F.col("shard").cast("long").alias("shard"), F.col("place").cast("long").alias("place")))).alias("draws"),  # at most a draw per block and pass of one text
-    ).withColumnsRenamed({key: "_k", source: "_s", "size": "_n", "copy": "_c"})
-    totals = known.select(F.col(source).alias("_source"), "source_size", "target").distinct()  # one row a source
-    same = W.Window.partitionBy(key, source, "size").orderBy(F.xxhash64(text), text)
-    rows = docs.drop("source_size", "target", "taken", "draws").withColumn("size", word_count(F.col(text))).withColumn("_copy", F.row_number().over(same).cast("long"))
-    on = F.col(key).eqNullSafe(F.col("_k")) & F.col(source).eqNullSafe(F.col("_s")) & (F.col("size") == F.col("_n")) & (F.col("_copy") == F.col("_c"))
-    rows = rows.join(found, on).join(F.broadcast(totals), F.col(source).eqNullSafe(F.col("_source"))).withColumn("_blocks", blocks_of(F.col(text), block_words))
+    ).select(F.col(key).alias(k), F.col(source).alias(s), F.col("size").alias(n), F.col("copy").alias(c), "taken", "draws")
+    totals = known.select(F.col(source).alias(src), "source_size", "target").distinct()  # one row a source
+    own = [x for x in docs.columns if x.lower() not in ("size", "source_size", "target", "taken", "draws")]
+    rows = docs.select(*own).withColumn("size", word_count(F.col(text)))
+    rows = rows.withColumn(cut, F.row_number().over(W.Window.partitionBy(key, source, "size").orderBy(F.xxhash64(text), text)).cast("long"))
+    rows = rows.join(found, F.col(key).eqNullSafe(F.col(k)) & F.col(source).eqNullSafe(F.col(s)) & (F.col("size") == F.col(n)) & (F.col(cut) == F.col(c)))
+    rows = rows.join(F.broadcast(totals), F.col(source).eqNullSafe(F.col(src))).withColumn(cut, blocks_of(F.col(text), block_words))
     follows = lambda d, i: (d["turn"] == F.get("draws", i - 1)["turn"]) & (d["block"] == F.get("draws", i - 1)["block"] + 1)
-    pieces = F.transform("draws", lambda d, i: F.concat(F.when((i == 0) | follows(d, i), F.lit("")).otherwise(F.lit("\n\n")), F.get("_blocks", d["block"].cast("int"))))
-    columns = [c for c in docs.columns if c not in ("size", "source_size", "target", "taken", "draws")]
-    return rows.withColumn(text, F.array_join(pieces, "")).select(*columns, "size", "source_size", "target", "taken", "draws")
+    pieces = F.transform("draws", lambda d, i: F.concat(F.when((i == 0) | follows(d, i), F.lit("")).otherwise(F.lit("\n\n")), F.get(cut, d["block"].cast("int"))))
+    return rows.withColumn(text, F.array_join(pieces, "")).select(*own, "size", "source_size", "target", "taken", "draws")
 
 
 def dealt_blocks(rows: DataFrame, text: str = "text", block_words: int = 128) -> DataFrame:

@@ -266,10 +266,43 @@ def test_quota_tree():
     quotas = np.array([7, 0, 1000, 250])
     split = mixing.split_quotas(quotas, 13, 1)
     assert (split.sum(axis=0) == quotas).all() and split.sum(axis=1).max() - split.sum(axis=1).min() <= 1 and (split >= 0).all()
+    rng = np.random.default_rng(9)
+    for good, bad, n in ((5, 9, 6), (400, 30, 100), (10**6, 10**7, 3000), (3 * 10**11, 10**12, 10**9)):
+        mine = np.array([mixing.hypergeometric(rng, good, bad, n) for _ in range(2000 if n < 10**6 else 200)])
+        mean, var = n * good / (good + bad), n * good * bad * (good + bad - n) / (good + bad) ** 2 / (good + bad - 1)
+        assert abs(mine.mean() - mean) < 5 * (var / len(mine)) ** 0.5 and 0.6 < mine.var() / var < 1.5 and mine.min() >= max(0, n - bad) and mine.max() <= min(good, n)
+    assert [mixing.hypergeometric(rng, 0, 5, 3), mixing.hypergeometric(rng, 5, 0, 3), mixing.hypergeometric(rng, 5, 2, 7)] == [0, 3, 5]
     large = mixing.split_quotas(np.array([3 * 10**9, 10**9]), 4, 1)
     assert (large.sum(axis=0) == [3 * 10**9, 10**9]).all() and (large >= 0).all()
 
 
+def test_shards_are_split_in_groups(spark):
+    """The tree split by tasks below groups is the tree; every draw is in the shard whose stretch holds it."""
+    quotas, shards = np.array([300, 0, 5000, 77]), 90
+    whole = np.cumsum(mixing.split_quotas(quotas, shards, 3), axis=0)
+    for cells in (10**6, 40):
+        upper, lower = mixing.shard_ends(spark, quotas, shards, 3, cells)
+        tops = {r.s_no: r.tops for r in upper.collect()}
+        found = lower.collect()
+        assert len(tops[0]) == len(found) // 4 and (len(tops[0]) < shards) == (cells == 40)
+        for s in range(4):
+            assert [e for r in sorted((r for r in found if r.s_no == s), key=lambda r: r.first) for e in r.ends] == whole[:, s].tolist()
+
+
+def test_mix_comes_through_the_tree(spark):
+    docs = read_table(spark, "/root/testdata/sf0.01", "documents")
+    by = lambda **o: mixing.mixed_documents(docs, shard_blocks=200, **o).agg(F.bit_xor(F.xxhash64("doc_id", "dealt")).alias("x"), F.sum("taken").alias("t")).first()
+    assert by() == by() == by(most_cells=100) and by().x != by(seed=8).x
+    known, draws = mixing.mix(docs, shard_blocks=200)
+    drawn = draws.toPandas()
+    assert drawn.groupby("doc_id").words.sum().to_dict() == {r.doc_id: r.taken for r in mixing.mixed_documents(docs, shard_blocks=200).where("taken > 0").collect()}
+    size = known.toPandas().set_index("doc_id")["size"]
+    assert (drawn.words == np.minimum(128, drawn.doc_id.map(size) - 128 * drawn.block)).all()
+    rank = drawn.groupby(["source", "turn"]).size().unstack(fill_value=0)  # whole passes hold every block of their source
+    n = known.toPandas().assign(blocks=lambda d: -(-d["size"] // 128)).groupby("source").blocks.sum()
+    assert all(rank.loc[s, t] == n[s] for s in rank.index for t in rank.columns if t + 1 in rank.columns and rank.loc[s, t + 1] > 0)
+
+
 def test_bundles_are_seekable(spark, sf_dir, tmp_path):
     pages = read_table(spark, sf_dir, "pages")
     folder = fresh_folder(spark, "warc")
