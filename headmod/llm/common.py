@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import re
+from urllib.parse import urlsplit
 
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
@@ -46,6 +47,16 @@ def written(df: DataFrame, name: str, rows_per_file: int = 250_000) -> DataFrame
     return out
 
 
+def filesystem(location: str):
+    """Arrow file system and path of a location; plain paths are local."""
+    from pyarrow import fs
+
+    parts = urlsplit(location)
+    if parts.scheme in ("", "file"):
+        return fs.LocalFileSystem(), parts.path
+    return fs.FileSystem.from_uri(location)
+
+
 def sliced(batches, rows: int = 1000):
     """Arrow batches cut to fewer rows, so that a worker holds the strings of a thousand texts at once."""
     for batch in batches:
@@ -69,33 +80,38 @@ def word_count(text) -> F.Column:
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(WORD_SQL)).cast("long")
 
 
-def split_join(rows: DataFrame, counted: DataFrame, keys: list[str], share: int = 10_000, count: str = "n") -> DataFrame:
-    """Inner join of rows with ``counted``, which has one row for each key and the number of rows behind it.
+def hot_keys(counted: DataFrame, keys: list[str], share: int = 10_000, count: str = "n") -> DataFrame | None:
+    """The keys with more than one in ``share`` of all counted rows, and into how many parts to cut each; None if there are none.
 
-    A key with more than one in ``share`` of the counted rows is hot: there are fewer than ``share`` such keys, so their
-    list is broadcast, their rows are salted by a hash of their other columns, and the counted row is repeated for each salt.
-    ``counted`` is read three times and should be a written table.
+    There are fewer than ``share`` of them whatever the data, so their list may be broadcast.
     """
     total = counted.agg(F.coalesce(F.sum(count), F.lit(0))).first()[0]
     least = max(1000, total // share)
     hot = counted.where(F.col(count) > least).select(*keys, F.ceil(F.col(count) / least).cast("int").alias("_parts"))
-    if not hot.limit(1).count():
+    return written(hot, "hot") if hot.limit(1).count() else None
+
+
+def split_join(rows: DataFrame, counted: DataFrame, keys: list[str], hot: DataFrame | None) -> DataFrame:
+    """Inner join of rows with ``counted`` (one row for each key), whose hot keys (``hot_keys``) are cut into parts.
+
+    Rows of a hot key are salted by a hash of their other columns, and its counted row is repeated for each salt.
+    """
+    if hot is None:
         return rows.join(counted, keys)
-    rest = [c for c in rows.columns if c not in keys]
-    salted = rows.join(F.broadcast(hot), keys, "left").withColumn("_salt", F.when(F.col("_parts").isNull(), 0).otherwise(F.pmod(F.xxhash64(*rest), "_parts").cast("int"))).drop("_parts")
-    parts = F.greatest(F.lit(1), F.ceil(F.col(count) / least)).cast("int")
-    spread = counted.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.when(F.col(count) > least, parts).otherwise(1) - 1)))
+    hot, rest = F.broadcast(hot), [c for c in rows.columns if c not in keys]
+    salted = rows.join(hot, keys, "left").withColumn("_salt", F.coalesce(F.pmod(F.xxhash64(*rest), "_parts"), F.lit(0)).cast("int")).drop("_parts")
+    spread = counted.join(hot, keys, "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), F.coalesce("_parts", F.lit(1)) - 1))).drop("_parts")
     return salted.join(spread, [*keys, "_salt"]).drop("_salt")
 
 
-def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame) -> DataFrame:
     """Smallest reachable node of every node of an undirected graph.
 
-    ``edges(a, b)`` of any orderable type gives ``(node, component)``. Each round
-    every node points to its smallest neighbour's pointer (two hash joins and
-    aggregates with map-side partial minima), then pointers are shortened once.
-    Rounds end when no pointer moves; each is written to the shared folder.
-    Nothing but the number of moved pointers reaches the driver.
+    ``edges(a, b)`` of any orderable type gives ``(node, component)``. Each round every node points to its smallest
+    neighbour's pointer (an aggregation with map-side partial minima), then pointers are shortened once, so rounds grow
+    with the logarithm of the longest path. Both joins cut hot nodes into parts: hubs by their degree, known from the
+    start, and pointers by how many nodes share them. Rounds end when no pointer moves; each is written to the shared
+    folder. Nothing but the number of moved pointers reaches the driver.
     """
     both = written(
         edges.where("a is not null and b is not null and a <> b")
@@ -103,26 +119,19 @@ def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         .distinct(),
         "edges",
     )
-    label = written(both.groupBy("node").agg(F.least(F.min("other"), F.col("node")).alias("component")), "labels")
-    for _ in range(most_rounds):
-        near = (
-            both.join(label.select(F.col("node").alias("other"), F.col("component").alias("seen")), "other")
-            .groupBy("node")
-            .agg(F.min("seen").alias("seen"))
-        )
-        step = label.join(near, "node", "left").select(
-            "node", "component", F.least("component", F.coalesce("seen", "component")).alias("nearer")
-        )
-        jump = label.select(F.col("node").alias("nearer"), F.col("component").alias("further"))
+    label = written(both.groupBy("node").agg(F.least(F.min("other"), F.col("node")).alias("component"), F.count("*").alias("n")), "labels")
+    hubs = hot_keys(label.withColumnRenamed("node", "other"), ["other"])
+    while True:
+        near = split_join(both, label.select(F.col("node").alias("other"), F.col("component").alias("seen")), ["other"], hubs).groupBy("node").agg(F.min("seen").alias("seen"))
+        step = written(label.join(near, "node", "left").select("node", "component", "n", F.least("component", F.coalesce("seen", "component")).alias("nearer")), "steps")
+        shared = step.groupBy("nearer").agg(F.count("*").alias("m"))
+        jump = written(shared.join(label.select(F.col("node").alias("nearer"), F.col("component").alias("further")), "nearer"), "jumps")
         moved = written(
-            step.join(jump, "nearer", "left").select(
-                "node",
-                F.least("nearer", F.coalesce("further", "nearer")).alias("component"),
-                (F.least("nearer", F.coalesce("further", "nearer")) != F.col("component")).alias("moved"),
+            split_join(step, jump.drop("m"), ["nearer"], hot_keys(jump, ["nearer"], count="m")).select(
+                "node", F.least("nearer", "further").alias("component"), "n", (F.least("nearer", "further") != F.col("component")).alias("moved")
             ),
             "labels",
         )
-        label = moved.select("node", "component")
+        label = moved.drop("moved")
         if not moved.where("moved").limit(1).count():
-            return label
-    raise RuntimeError(f"components did not settle in {most_rounds} rounds")
+            return label.drop("n")

@@ -7,21 +7,27 @@
    every candidate pair lies inside one.
 3. Classes in blocks are read again for their full shingle sets. A block is cut by set size into tiles
    of bounded class and shingle counts; tiles whose sizes cannot reach the threshold never meet. Inside a pair of tiles
-   all intersections are exact matrix products over shared shingles. A kernel returns one row per class:
-   weight of its links and the smallest class of its local component, never the pairs themselves.
+   all intersections are exact matrix products over shared shingles. Sets are shuffled once: a block of several tiles writes
+   each to a file of the shared folder, and tasks over squares of tiles read them there. A kernel returns a row per class
+   (and square): weight of its links and a class of its local component, never the pairs themselves. So CPU, and reads of the
+   shared folder, grow with the square of a block's distinct texts, which exact link counts need; shuffled sets do not.
 4. Local components that span tiles are joined to the final classes.
 
 Band and row counts follow from the target recall at the threshold. Since a whole block is verified, recall
-is at least that of banding. A text of one to four words has one shingle, all of its words; a null or
-empty text is in a class of its own and has no links; a text of which every copy has a null key is counted with
-its copies but not compared with other texts. Repeated rows are copies of each other. Only key and
-text columns are read. Nothing that grows with the documents reaches the driver.
+is at least that of banding. Buckets, hubs, components and copies that hold many rows are cut into parts (``split_join``).
+
+A text of one to four words has one shingle, all of its words; a null or empty text is in a class of its own and has
+no links. Repeated rows are copies of each other. Null keys come last in a class; a class of null keys only has a null
+class_id, and its rows are linked and counted like others. Of rows that tie for a class's smallest key, the one with the
+smaller text hash is first. An empty table gives no rows. Texts of any length are read whole; only key and text columns
+are read, whatever other columns are called. Nothing that grows with the documents reaches the driver.
 """
 
 from __future__ import annotations
 
 import hashlib
 import math
+import uuid
 
 import numpy as np
 import pyarrow as pa
@@ -29,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from headmod.llm.common import WORD, connected_components, kept, read_table, sliced, written
+from headmod.llm.common import WORD, connected_components, filesystem, fresh_folder, hot_keys, read_table, saved, sliced, split_join, unused, written
 
 WORDS, THRESHOLD, RECALL, MOST_HASHES = 5, 0.8, 0.999, 216
 #: Rows of key and digest that may be broadcast to select the texts to read again (32 bytes each).
@@ -106,42 +112,41 @@ class Signer:
 
 
 def signatures(docs: DataFrame, key: str, text: str, words: int, bands: int, rows: int) -> DataFrame:
-    """key, digest (null without words), n (set size), bands (array of hashes) of every row."""
+    """k, t (hash of the text), digest (null without words), n (set size), bands (array of hashes) of every row."""
 
     def run(batches):
         cut, sign = Shingler(words), Signer(bands, rows)
         for batch in sliced(batches):
             digest, n, hashes = [], [], []
-            for t in batch.column(1).to_pylist():
+            for t in batch.column(2).to_pylist():
                 s = cut(t)
                 n.append(len(s))
                 digest.append(set_digest(s) if len(s) else None)
                 hashes.append(sign(s).view(np.int64) if len(s) else np.zeros(0, np.int64))
             ends = np.cumsum([0, *map(len, hashes)], dtype=np.int32)
             flat = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(hashes) if hashes else np.zeros(0, np.int64)))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), flat], names=["k", "digest", "n", "bands"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), flat], names=["k", "t", "digest", "n", "bands"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(F.col(key), F.col(text)).mapInArrow(run, f"k {kind}, digest binary, n int, bands array<long>")
+    return docs.select(F.col(key), F.xxhash64(text), F.col(text)).mapInArrow(run, f"k {kind}, t long, digest binary, n int, bands array<long>")
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, key: str, text: str, words: int, n_wanted: int) -> DataFrame:
-    """digest and full shingle set (bytes) of the wanted classes, read again from one member's text each."""
+    """block, tile, digest, copies and full shingle set (bytes) of the wanted classes, read again from one member's text each."""
     side = F.broadcast(wanted) if n_wanted <= BROADCAST_ROWS else wanted
-    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(side.select("k", F.col("digest").alias("d")), "k")
+    rows = docs.select(F.col(key).alias("k"), F.xxhash64(text).alias("t"), F.col(text).alias("x")).alias("a")
+    rows = rows.join(side.select("rep", "block", "tile", "digest", "copies").alias("b"), F.col("a.k").eqNullSafe(F.col("b.rep.k")) & (F.col("a.t") == F.col("b.rep.t")))
 
     def run(batches):
         cut = Shingler(words)
         for batch in sliced(batches):
-            sets = [cut(t) for t in batch.column(0).to_pylist()]
-            digests = [set_digest(s) for s in sets]
-            keep = [i for i, d in enumerate(batch.column(1).to_pylist()) if d == digests[i]]  # a repeated key may hold another text
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([digests[i] for i in keep], pa.binary()), pa.array([sets[i].tobytes() for i in keep], pa.binary())], names=["digest", "shingles"]
-            )
+            sets = [cut(t) for t in batch.column(4).to_pylist()]
+            keep = [d == set_digest(s) for d, s in zip(batch.column(2).to_pylist(), sets, strict=True)]  # hashes of two texts of a key may be equal
+            shingles = pa.array([s.tobytes() for s in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], shingles], names=["block", "tile", "digest", "copies", "shingles"]).filter(pa.array(keep, pa.bool_()))
 
-    found = rows.select("t", "d").mapInArrow(run, "digest binary, shingles binary")
-    return found.groupBy("digest").agg(F.first("shingles").alias("shingles"))
+    found = rows.select("block", "tile", "digest", "copies", "x").mapInArrow(run, "block binary, tile int, digest binary, copies long, shingles binary")
+    return found.groupBy("block", "tile", "digest").agg(F.first("copies").alias("copies"), F.first("shingles").alias("shingles"))  # repeated rows
 
 
 def linked(left: list[np.ndarray], right: list[np.ndarray], threshold: float, step: int = 2048) -> np.ndarray:
@@ -170,49 +175,117 @@ def linked(left: list[np.ndarray], right: list[np.ndarray], threshold: float, st
     return common >= threshold * union - 1e-6 * union
 
 
-def roots(n: int, pairs: np.ndarray) -> np.ndarray:
-    """Smallest member of each local component; pairs is a boolean n x n matrix."""
+def roots(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Smallest member of each component of n nodes under edges a to b."""
     root = np.arange(n)
     while True:
-        near = np.where(pairs, root[None, :], n).min(axis=1)
-        new = np.minimum(root, near)
+        new = root.copy()
+        np.minimum.at(new, a, root[b])
+        np.minimum.at(new, b, root[a])
         new = np.minimum(new, new[new])
         if (new == root).all():
             return root
         root = new
 
 
-def verify_tiles(members: DataFrame, threshold: float) -> DataFrame:
-    """Per class and pair of tiles: digest, weight of linked classes, smallest linked root."""
+class Tile:
+    """Classes whose pairs are compared at once: digests, copies and shingle sets, in order of digest."""
 
-    def run(key, table):
-        block, i, j = (k.as_py() for k in key)
+    def __init__(self, table: pa.Table):
         table = table.sort_by([("digest", "ascending")])
-        tile = np.array(table.column("tile").to_pylist())
-        sets = [np.frombuffer(b, np.uint64) for b in table.column("shingles").to_pylist()]
-        digest, weight = table.column("digest").to_pylist(), np.array(table.column("copies").to_pylist(), np.int64)
-        n = len(sets)
-        at = [np.flatnonzero(tile == i), np.flatnonzero(tile == j)]
-        pairs = np.zeros((n, n), bool)
+        self.digest, self.copies = table.column("digest").to_pylist(), np.array(table.column("copies").to_pylist(), np.int64)
+        self.sets = [np.frombuffer(b, np.uint64) for b in table.column("shingles").to_pylist()]
+        self.low, self.high = min(map(len, self.sets)), max(map(len, self.sets))
+
+
+FOUND = "digest binary, links long, root binary"
+
+
+class Links:
+    """Links of the classes of some tiles, without the pairs: the copies that each is linked to, and local components."""
+
+    def __init__(self, tiles: list[Tile], threshold: float):
+        self.tiles, self.threshold = tiles, threshold
+        self.first = np.cumsum([0, *(len(t.sets) for t in tiles)])
+        self.links, self.a, self.b = np.zeros(self.first[-1], np.int64), [], []
+
+    def compare(self, i: int, j: int) -> None:
+        x, y = self.tiles[i], self.tiles[j]
+        if max(x.low, y.low) * self.threshold > min(x.high, y.high) + 1e-6:
+            return  # no two sizes of them reach the threshold
+        pairs = linked(x.sets, x.sets if i == j else y.sets, self.threshold)
         if i == j:
-            side = [sets[k] for k in at[0]]
-            pairs[:] = linked(side, side, threshold)
             np.fill_diagonal(pairs, False)
-        else:
-            found = linked([sets[k] for k in at[0]], [sets[k] for k in at[1]], threshold)
-            pairs[np.ix_(at[0], at[1])] = found
-            pairs[np.ix_(at[1], at[0])] = found.T
-        links, root = pairs @ weight, roots(n, pairs)
-        has = np.flatnonzero(links)
-        return pa.table(
-            {
-                "digest": pa.array([digest[k] for k in has], pa.binary()),
-                "links": pa.array(links[has], pa.int64()),
-                "root": pa.array([digest[root[k]] for k in has], pa.binary()),
-            }
-        )
-
-    return members.groupBy("block", "i", "j").applyInArrow(run, "digest binary, links long, root binary")
+        n, m = pairs.shape
+        self.links[self.first[i] : self.first[i] + n] += pairs @ y.copies
+        if i != j:
+            self.links[self.first[j] : self.first[j] + m] += pairs.T @ x.copies
+        a, b = np.nonzero(pairs)
+        if len(a):  # at most an edge for each class of the two tiles is kept
+            nodes, at = np.unique(np.concatenate([a + self.first[i], b + self.first[j]]), return_inverse=True)
+            self.a.append(nodes)
+            self.b.append(nodes[roots(len(nodes), at[: len(a)], at[len(a) :])])
+
+    def rows(self) -> pa.Table:
+        digest = [d for t in self.tiles for d in t.digest]
+        root = roots(len(digest), *(np.concatenate(x) if x else np.zeros(0, np.int64) for x in (self.a, self.b)))
+        has = np.flatnonzero(self.links)
+        return pa.table({"digest": pa.array([digest[k] for k in has], pa.binary()), "links": pa.array(self.links[has], pa.int64()), "root": pa.array([digest[root[k]] for k in has], pa.binary())})
+
+
+def verify_blocks(sets: DataFrame, threshold: float) -> DataFrame:
+    """Per class of blocks of a single tile: digest, copies of linked classes, smallest class of its local component."""
+
+    def run(table):
+        links = Links([Tile(table)], threshold)
+        links.compare(0, 0)
+        return links.rows()
+
+    return sets.groupBy("block").applyInArrow(run, FOUND)
+
+
+def verify_tiles(sets: DataFrame, folder: str, threshold: float, side: int) -> DataFrame:
+    """The same for blocks of several tiles, whose sets are moved once.
+
+    Every tile is written to a file of its own in the shared folder, whose name counts only when its row is
+    committed. A task compares two squares of ``side`` tiles and reads them from there; it returns a row per class
+    and square, never the pairs.
+    """
+
+    def store(key, table):
+        system, base = filesystem(folder)
+        system.create_dir(base, recursive=True)
+        name = uuid.uuid4().hex
+        own = table.select(["digest", "copies", "shingles"])
+        with system.open_output_stream(f"{base}/{name}") as out, pa.ipc.new_stream(out, own.schema) as writer:
+            writer.write_table(own)
+        return pa.table({"block": pa.array([key[0].as_py()], pa.binary()), "tile": pa.array([key[1].as_py()], pa.int32()), "file": [name]})
+
+    stored = saved(sets.groupBy("block", "tile").applyInArrow(store, "block binary, tile int, file string"), "tile-files")
+    squares = stored.groupBy("block", F.floor((F.col("tile") - 1) / side).alias("square")).agg(F.sort_array(F.collect_list("file")).alias("files"))  # at most a side
+    a, b = squares.alias("a"), squares.alias("b")
+    tasks = a.join(b, (F.col("a.block") == F.col("b.block")) & (F.col("a.square") <= F.col("b.square"))).select(
+        F.col("a.files").alias("own"), F.when(F.col("a.square") < F.col("b.square"), F.col("b.files")).alias("other")
+    )
+    tasks = saved(tasks, "tile-tasks")
+
+    def run(batches):
+        system, base = filesystem(folder)
+
+        def load(name):
+            with system.open_input_stream(f"{base}/{name}") as file:
+                return Tile(pa.ipc.open_stream(file).read_all())
+
+        for batch in batches:
+            for row in batch.to_pylist():
+                own, other = [load(f) for f in row["own"]], [load(f) for f in row["other"] or []]
+                links = Links(own + other, threshold)
+                for i in range(len(own)):
+                    for j in range(len(own), len(own) + len(other)) if other else range(i, len(own)):
+                        links.compare(i, j)
+                yield from links.rows().to_batches()
+
+    return tasks.repartition(max(1, min(tasks.count(), 20_000)), F.xxhash64("own", "other")).mapInArrow(run, FOUND)
 
 
 def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
@@ -235,62 +308,76 @@ def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
 
 
 def near_duplicates(
-    docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS, threshold: float = THRESHOLD, recall: float = RECALL, tile: int = 512, tile_shingles: int = 1_000_000
+    docs: DataFrame, key: str = "doc_id", text: str = "text", words: int = WORDS, threshold: float = THRESHOLD, recall: float = RECALL, tile: int = 512, tile_shingles: int = 1_000_000, side: int = 8
 ) -> DataFrame:
     """One row for each document: key, class_id (smallest key of its connected group), copy_of (smallest key with
-    the same shingle set), n_copies (documents with that set), n_links (other documents at the threshold or more).
+    the same shingle set), n_copies (documents with that set), n_links (other documents at the threshold or more);
+    text_hash and class_hash tell rows of one key apart: the class's first row has both its key and its text's hash.
     """
     bands, rows = choose_bands(threshold, recall)
-    signed = kept(signatures(docs, key, text, words, bands, rows))
+    signed = saved(signatures(docs, key, text, words, bands, rows), "signatures")
     classes = (
         signed.where("digest is not null")
         .groupBy("digest")
-        .agg(F.min("k").alias("k"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+        .agg(F.min(F.struct(F.col("k").isNull().alias("none"), "k", "t")).alias("rep"), F.count("*").alias("copies"), F.first("n").alias("n"), F.first("bands").alias("bands"))
     )
     classes = written(classes, "classes", 50_000)
 
     entries = classes.select("digest", F.posexplode("bands").alias("band", "hash"))
-    bucket = W.Window.partitionBy("band", "hash")
-    edges = entries.withColumn("first", F.min("digest").over(bucket)).where("digest <> first").select(F.col("digest").alias("a"), F.col("first").alias("b")).distinct()
-    blocks = connected_components(edges)  # node, component
-    members = blocks.join(classes.drop("bands"), blocks.node == classes.digest).select("digest", "k", "copies", "n", F.col("component").alias("block"))
-
-    placed = place_tiles(members, tile, tile_shingles)
-    placed = written(placed, "tiles")
-    sets = full_sets(docs, placed, key, text, words, placed.count())
-    spans = placed.groupBy("block", "tile").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    a, b = spans.alias("a"), spans.alias("b")
-    meet = a.join(b, (F.col("a.block") == F.col("b.block")) & (F.col("a.tile") <= F.col("b.tile")) & (F.greatest("a.low", "b.low") * threshold <= F.least("a.high", "b.high") + 1e-6))
-    pairs = meet.select(F.col("a.block").alias("block"), F.col("a.tile").alias("i"), F.col("b.tile").alias("j"))
-    tasks = pairs.select("*", F.explode(F.array_distinct(F.array("i", "j"))).alias("tile"))
-    found = verify_tiles(
-        placed.join(sets, "digest").select("block", "tile", "digest", "copies", "shingles").join(tasks, ["block", "tile"]).select("block", "i", "j", "tile", "digest", "copies", "shingles"),
-        threshold,
-    )
-    found = written(found, "links")
+    buckets = saved(entries.groupBy("band", "hash").agg(F.min("digest").alias("first"), F.count("*").alias("n")).where("n > 1"), "buckets")
+    edges = split_join(entries, buckets.drop("n"), ["band", "hash"], hot_keys(buckets, ["band", "hash"])).where("digest <> first")
+    blocks = connected_components(edges.select(F.col("digest").alias("a"), F.col("first").alias("b")))
+    members = blocks.join(classes.drop("bands"), blocks.node == classes.digest).select("digest", "rep", "copies", "n", F.col("component").alias("block"))
+
+    placed = written(place_tiles(members, tile, tile_shingles), "tiles")
+    tiles = placed.groupBy("block").agg((F.max("tile") > 1).alias("many"))  # a row for each block
+    placed = written(placed.join(tiles, "block"), "placed")
+    found = None
+    for many in (False, True):
+        wanted = placed.where("many" if many else "not many")
+        n = wanted.count()
+        if n:
+            sets = full_sets(docs, wanted, key, text, words, n)
+            part = written(verify_tiles(sets, fresh_folder(docs.sparkSession, "tile-sets"), threshold, side) if many else verify_blocks(sets, threshold), "links")
+            found = part if found is None else found.unionByName(part)
+    if found is None:
+        found = docs.sparkSession.createDataFrame([], FOUND)
     groups = connected_components(found.select(F.col("digest").alias("a"), F.col("root").alias("b")))
     links = found.groupBy("digest").agg(F.sum("links").alias("links"))
-    final = classes.select("digest", "k", "copies").join(groups.withColumnRenamed("node", "digest"), "digest", "left").join(links, "digest", "left")
-    least = final.where("component is not null").groupBy("component").agg(F.min("k").alias("least"))
-    final = final.join(least, "component", "left").select(
-        "digest", F.coalesce("least", "k").alias("class_id"), F.col("k").alias("copy_of"), F.col("copies").alias("n_copies"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links")
+    groups = groups.join(classes.select("digest", "rep"), groups.node == classes.digest).select("digest", "component", "rep")
+    least = written(groups.groupBy("component").agg(F.min("rep").alias("least"), F.count("*").alias("n")), "least")
+    grouped = split_join(groups.drop("rep"), least.drop("n"), ["component"], hot_keys(least, ["component"])).drop("component")
+    final = classes.select("digest", "rep", "copies").join(grouped, "digest", "left").join(links, "digest", "left")
+    first = F.coalesce("least", "rep")
+    final = final.select(
+        "digest", first["k"].alias("class_id"), F.col("rep.k").alias("copy_of"), F.col("copies").alias("n_copies"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), first["t"].alias("class_hash")
     )
-    out = signed.select("k", "digest").join(final, "digest", "left")
-    return out.select(
-        F.col("k").alias(key), F.coalesce("class_id", "k").alias("class_id"), F.coalesce("copy_of", "k").alias("copy_of"), F.coalesce("n_copies", F.lit(1)).alias("n_copies"), F.coalesce("n_links", F.lit(0)).alias("n_links")
+    final = written(final, "final", 500_000)
+    hot = hot_keys(final.select("digest", F.col("n_copies").alias("n")), ["digest"])
+    out = split_join(signed.where("digest is not null").select("k", "digest", F.col("t").alias("text_hash")), final, ["digest"], hot).drop("digest")
+    alone = signed.where("digest is null").select(
+        "k", F.col("t").alias("text_hash"), F.col("k").alias("class_id"), F.col("k").alias("copy_of"), F.lit(1).cast("long").alias("n_copies"), F.lit(0).cast("long").alias("n_links"), F.col("t").alias("class_hash")
     )
+    return out.unionByName(alone).select(F.col("k").alias(key), "class_id", "copy_of", "n_copies", "n_links", "text_hash", "class_hash")
 
 
 def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """The documents without all but one of each group: the one with the smallest key, and one of its repeated rows."""
-    found = near_duplicates(docs, key, text, **options)
-    gone = found.where(~F.col(key).eqNullSafe(F.col("class_id"))).select(F.col(key).alias("_gone")).distinct()
-    left = docs.join(gone, F.col(key) == F.col("_gone"), "left_anti")
-    return left.dropDuplicates([key, text])
+    """The documents without all but one of each group: the first by key (null last) and hash of the text, and one of its
+    repeated rows. Other texts of a key that goes stay."""
+    found = saved(near_duplicates(docs, key, text, **options), "near-duplicates")
+    k, t = unused(docs, "k", "t")
+    same = F.col(key).eqNullSafe(F.col(k)) & (F.xxhash64(text) == F.col(t))
+    first = F.col(key).eqNullSafe(F.col("class_id")) & (F.col("text_hash") == F.col("class_hash"))
+    names = lambda df: df.select(F.col(key).alias(k), F.col("text_hash").alias(t))
+    left = docs.join(names(found.where(~first)).distinct(), same, "left_anti")
+    twice = saved(names(found.groupBy(key, "text_hash").agg(F.count("*").alias("n")).where("n > 1")), "repeated")
+    if not twice.limit(1).count():
+        return left
+    return left.join(twice, same, "left_anti").unionByName(left.join(twice, same, "left_semi").dropDuplicates([key, text]))
 
 
 def op2_ngram_jaccard_join(spark, sf_dir: str) -> DataFrame:
-    return near_duplicates(read_table(spark, sf_dir, "documents"))
+    return near_duplicates(read_table(spark, sf_dir, "documents")).drop("text_hash", "class_hash")
 
 
 ORACLE = rf"""

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
-from headmod.llm.common import read_table, saved, sliced, split_join, unused
+from headmod.llm.common import hot_keys, read_table, saved, sliced, split_join, unused
 
 MIN_BYTES, REACH_BYTES, MAX_BYTES, LEAST_WORDS = 8, 20, 256, 20
 GEAR = np.random.default_rng(17).integers(0, 2**32, 256, np.uint32)
@@ -150,11 +150,11 @@ def repeated_passages(docs: DataFrame, key: str = "doc_id", text: str = "text",
     """
     of = lambda whole: units(docs, key, text, reach, high, least_words, whole)
     seen = saved(of(False).groupBy("digest").agg(F.count("*").alias("n")).where("n > 1"), "seen")
-    found = saved(split_join(of(True), seen, ["digest"]).drop("n"), "units")
+    found = saved(split_join(of(True), seen.drop("n"), ["digest"], hot_keys(seen, ["digest"])), "units")
     spot = F.struct("k", "h", "place")
     again = found.groupBy("digest", "check").agg(F.min(spot).alias("first"), F.max(spot).alias("last"), F.count("*").alias("n"))
     again = saved(again.where(~F.col("first").eqNullSafe(F.col("last"))).drop("last"), "again")
-    hits = split_join(found, again, ["digest", "check"]).select(
+    hits = split_join(found, again, ["digest", "check"], hot_keys(again, ["digest", "check"])).select(
         "k", "h", "place", F.shiftright("place", 32).alias("start"), F.col("place").bitwiseAND(F.lit(2**32 - 1)).alias("stop"), F.shiftright("word", 32).alias("word"),
         F.col("word").bitwiseAND(F.lit(2**32 - 1)).alias("words"), "n", F.col("first.k").alias("head"), F.struct("k", "h", "place").eqNullSafe(F.col("first")).alias("own"),
     ).dropDuplicates(["k", "h", "place"])

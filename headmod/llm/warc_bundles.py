@@ -21,14 +21,14 @@ import hashlib
 import io
 import struct
 import uuid
-from urllib.parse import quote, urlsplit
+from urllib.parse import quote
 
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import fresh_folder, read_table
+from headmod.llm.common import filesystem, fresh_folder, read_table
 
 #: Fixed numbers of the seekable format.
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
@@ -38,16 +38,6 @@ FRAME_BYTES, BUNDLE_BYTES = 1 << 20, 64 << 20
 ENTRY = "key string, record_id string, bundle string, frame int, frame_offset long, frame_bytes long, plain_bytes long, start int, length int"
 
 
-def filesystem(location: str):
-    """Arrow file system and path of a location; plain paths are local."""
-    from pyarrow import fs
-
-    parts = urlsplit(location)
-    if parts.scheme in ("", "file"):
-        return fs.LocalFileSystem(), parts.path
-    return fs.FileSystem.from_uri(location)
-
-
 def payload_digest(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 

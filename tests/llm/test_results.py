@@ -15,7 +15,7 @@ import zstandard
 from pyspark.sql import functions as F
 
 from headmod.llm import decontaminate, mixing, near_duplicates, quality_classifier, registry, secrets, substring_dedup, warc_bundles
-from headmod.llm.common import connected_components, fresh_folder, read_table
+from headmod.llm.common import connected_components, fresh_folder, hot_keys, read_table, split_join
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -97,11 +97,46 @@ def test_near_duplicate_links_by_brute_force(spark):
     sets = [{tuple(t.split()[k : k + 5]) for k in range(116)} for t in texts]
     links = [sum(i != j and len(a & b) >= 0.8 * len(a | b) for j, b in enumerate(sets)) for i, a in enumerate(sets)]
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    for options in ({}, {"tile": 16}, {"tile_shingles": 1500}):
+    for options in ({}, {"tile": 16}, {"tile_shingles": 1500}, {"tile": 16, "side": 2}):
         got = {r.doc_id: r.n_links for r in near_duplicates.near_duplicates(df, **options).collect()}
         assert [got[i] for i in range(len(texts))] == links
 
 
+def test_planted_near_copies_are_found(spark):
+    """Of near copies with few to many changed words, those at the threshold share a class, the others do not count."""
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(6))
+    texts, over, below = [], [], []
+    for i in range(400):
+        base = [word() for _ in range(rng.randrange(60, 400))]
+        copy = [w if rng.random() > (i % 8) * 0.006 else word() for w in base]
+        a, b = ({tuple(w[k : k + 5]) for k in range(len(w) - 4)} for w in (base, copy))
+        (over if len(a & b) >= 0.8 * len(a | b) else below).append(i)
+        texts += [" ".join(base), " ".join(copy)]
+    got = {r.doc_id: r.class_id for r in near_duplicates.near_duplicates(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert len(over) > 200 and len(below) > 30
+    assert sum(got[2 * i + 1] == 2 * i for i in over) >= 0.995 * len(over) and not any(got[2 * i + 1] == 2 * i for i in below)
+
+
+def test_hot_keys_are_cut(spark):
+    rows = spark.range(40_000).select(F.when(F.col("id") % 2 == 0, 7).otherwise(F.col("id")).alias("k"), F.col("id").alias("v"))
+    counted = rows.groupBy("k").agg(F.count("*").alias("n")).withColumn("w", F.col("k") + 1)
+    hot = hot_keys(counted, ["k"], share=20)
+    assert [r.k for r in hot.collect()] == [7]
+    assert split_join(rows, counted, ["k"], hot).agg(F.count("*").alias("n"), F.count_if(F.col("w") == F.col("k") + 1).alias("m")).first() == (40_000, 40_000)
+    assert split_join(rows, counted.limit(0), ["k"], hot).count() == 0 and hot_keys(counted.where("n = 1"), ["k"]) is None
+
+
+def test_keep_one_tells_rows_of_a_key_apart(spark):
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    rows = [(1, a), (7, a), (7, b), (7, b), (None, c), (None, c), (None, c + " tail"), (9, None), (9, None), (None, None)]
+    df = spark.createDataFrame([(k, t, 0, 1, 2) for k, t in rows], "doc_id long, text string, k int, t int, _gone int")
+    kept = near_duplicates.keep_one(df)
+    got = sorted((str(r.doc_id), str(r.text)) for r in kept.collect())
+    assert kept.columns == df.columns and got[:2] == [("1", a), ("7", b)] and len(got) == 5
+    assert {g for g in got if g[1] == "None"} == {("9", "None"), ("None", "None")} and sum(g[1].startswith("c") for g in got) == 1
+
+
 def test_bands():
     for recall in (0.9, 0.99, 0.999):
         bands, per = near_duplicates.choose_bands(0.8, recall)
