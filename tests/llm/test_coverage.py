@@ -41,6 +41,27 @@ def test_random_windows_of_the_rule_are_found():
             assert decontaminate.text_overlaps(index, f"a {text} b", 16, 0.75)
 
 
+def test_shuffled_join_gives_the_rows_of_the_broadcast(spark):
+    docs, bench = (read_table(spark, "/root/testdata/sf0.01", t) for t in ("documents", "benchmark"))
+    docs = docs.unionByName(docs.where("doc_id < 40")).unionByName(spark.createDataFrame([(None, None, "en", "a", 0), (5, "", "en", "a", 0)], docs.schema))
+    rng = random.Random(2)
+    items = [[w.lower() for w in r.text.split()] for r in bench.collect()]
+    made = []
+    for i in range(300):
+        w = list(rng.choice(items))
+        for k in range(len(w)):
+            if rng.random() < 0.2:
+                w[k] = f"other{rng.randrange(999)}"
+        made.append((100_000 + i, " ".join(w + ["tail"] * rng.randrange(5) + w[: rng.randrange(20)]), "en", "a", 0))
+    docs = docs.unionByName(spark.createDataFrame(made, docs.schema)).repartition(5)
+    more = bench.unionByName(spark.createDataFrame([(900, "a tail tail"), (901, "tail tail tail tail"), (901, None), (902, "the")], bench.schema))
+    text_ = lambda df: sorted(str((r.doc_id, r.item_id, r.item_tokens, r.matched_tokens, round(r.similarity, 9), r.first_token, r.last_token)) for r in df.collect())
+    a, b = (text_(decontaminate.find_overlaps(docs, more, broadcast_chars=n)) for n in (10**7, 1))
+    assert a == b and len(a) > 300
+    left = [sorted(str(r) for r in decontaminate.without_overlaps(docs, more, broadcast_chars=n).select("doc_id").collect()) for n in (10**7, 1)]
+    assert left[0] == left[1] and left[0]
+
+
 def test_mix_emits_the_drawn_words(spark, sf_dir):
     docs = read_table(spark, sf_dir, "documents")
     rows = corpus_pipeline.mix(spark, docs, sf_dir).withColumn("words", word_count(F.col("text"))).persist()

@@ -88,7 +88,7 @@ def test_decontamination(spark, docs, none):
 def test_decontamination_in_blocks(spark, docs):
     bench = spark.createDataFrame([(i, f"one two{' x' * i}") for i in range(6)], "item_id long, text string")
     whole = decontaminate.find_overlaps(docs, bench).collect()
-    assert sorted(map(str, whole)) == sorted(map(str, decontaminate.find_overlaps(docs, bench, block_chars=10).collect()))
+    assert sorted(map(str, whole)) == sorted(map(str, decontaminate.find_overlaps(docs, bench, broadcast_chars=10).collect()))
 
 
 def test_quality_rules(docs, none):
