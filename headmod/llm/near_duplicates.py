@@ -295,7 +295,7 @@ def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
     is split by hash.
     """
     below = W.Window.partitionBy("block").orderBy("n").rowsBetween(W.Window.unboundedPreceding, -1)
-    sizes = members.groupBy("block", "n").agg(F.count("*").alias("c"))
+    sizes = counts = members.groupBy("block", "n").agg(F.count("*").alias("c"))
     before = lambda x, bound: F.floor(F.coalesce(F.sum(x).over(below), F.lit(0)) / bound)
     sizes = sizes.select(
         "block", "n", before(F.col("c"), tile).alias("g"), before(F.col("c") * F.col("n"), tile_shingles).alias("h"),
@@ -304,7 +304,9 @@ def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
     spots = sizes.select("block", "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.struct("g", "h", F.when(F.col("parts") > 1, F.col("n")).otherwise(0).alias("own")).alias("spot"))
     spots = spots.withColumn("tile", F.dense_rank().over(W.Window.partitionBy("block").orderBy("spot", "part")))
     tiles = spots.groupBy("block", "n").agg(F.transform(F.array_sort(F.collect_list(F.struct("part", "tile"))), lambda x: x["tile"]).alias("tiles"))
-    return members.join(tiles, ["block", "n"]).withColumn("tile", F.get("tiles", F.pmod(F.xxhash64("digest"), F.size("tiles")).cast("int"))).drop("tiles")
+    tiles = saved(tiles.join(counts, ["block", "n"]), "tile-numbers")
+    placed = split_join(members, tiles.drop("c"), ["block", "n"], hot_keys(tiles, ["block", "n"], count="c"))
+    return placed.withColumn("tile", F.get("tiles", F.pmod(F.xxhash64("digest"), F.size("tiles")).cast("int"))).drop("tiles")
 
 
 def near_duplicates(
