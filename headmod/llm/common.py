@@ -91,17 +91,17 @@ def hot_keys(counted: DataFrame, keys: list[str], share: int = 10_000, count: st
     return written(hot, "hot") if hot.limit(1).count() else None
 
 
-def split_join(rows: DataFrame, counted: DataFrame, keys: list[str], hot: DataFrame | None) -> DataFrame:
-    """Inner join of rows with ``counted`` (one row for each key), whose hot keys (``hot_keys``) are cut into parts.
+def split_join(rows: DataFrame, counted: DataFrame, keys: list[str], hot: DataFrame | None, how: str = "inner") -> DataFrame:
+    """Inner or left join of rows with the few rows for each key of ``counted``, whose hot keys (``hot_keys``) are cut into parts.
 
-    Rows of a hot key are salted by a hash of their other columns, and its counted row is repeated for each salt.
+    Rows of a hot key are salted by a hash of their other columns, and its counted rows are repeated for each salt.
     """
     if hot is None:
-        return rows.join(counted, keys)
+        return rows.join(counted, keys, how)
     hot, rest = F.broadcast(hot), [c for c in rows.columns if c not in keys]
     salted = rows.join(hot, keys, "left").withColumn("_salt", F.coalesce(F.pmod(F.xxhash64(*rest), "_parts"), F.lit(0)).cast("int")).drop("_parts")
     spread = counted.join(hot, keys, "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), F.coalesce("_parts", F.lit(1)) - 1))).drop("_parts")
-    return salted.join(spread, [*keys, "_salt"]).drop("_salt")
+    return salted.join(spread, [*keys, "_salt"], how).drop("_salt")
 
 
 def connected_components(edges: DataFrame) -> DataFrame:
