@@ -9,7 +9,9 @@ Bundles carry a name of their own for each attempt and count only when the task'
 by Spark's writer, so a lost executor leaves unused files and never a wrong offset. Bundles are written
 through Arrow's file systems to the shared folder (file, hdfs, s3 and gs locations).
 
-Null payloads and locations are empty; a record without a key is named by its digest. Payloads of ``least_bytes``
+Null payloads and locations are empty; a record without a key has no key field. Every row is a record with an
+identifier of its own, made from its key, location, digest and number among equal rows. An empty table gives an
+empty manifest; a payload of any length is one record, and a frame may hold just that. Other columns are not read. Payloads of ``least_bytes``
 or more that are equal are stored once: the record with the largest key is the response and the others revisit it;
 rows that tie for the largest key are all responses. Records of smaller payloads are all responses.
 """
@@ -28,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import filesystem, fresh_folder, read_table
+from headmod.llm.common import filesystem, fresh_folder, hot_keys, read_table, saved, split_join
 
 #: Fixed numbers of the seekable format.
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
@@ -42,19 +44,20 @@ def payload_digest(payload: bytes) -> str:
     return base64.b32encode(hashlib.sha1(payload).digest()).decode()
 
 
-def record_id(key: str | None, digest: str) -> str:
-    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, 'record:' + (key if key is not None else 'digest:' + digest))}>"
+def record_id(key: str | None, url: str | None, digest: str, copy: int) -> str:
+    """Identifier of a record: the same in every run, and rows that repeat each other have one each by their number."""
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, repr(('record', key, url, digest, copy)))}>"
 
 
-def record(key: str | None, url: str | None, payload: bytes | None, digest: str, size: int, refers_to: str | None, date: str) -> tuple[str, bytes]:
-    """A record's identifier and bytes; without a payload it is a revisit of the record it refers to."""
-    own = record_id(key, digest)
+def record(key: str | None, url: str | None, copy: int, payload: bytes | None, digest: str, size: int, refers_to: str | None, first_url: str | None, date: str) -> tuple[str, bytes]:
+    """A record's identifier and bytes; without a payload it is a revisit of the first record with the key it refers to."""
+    own = record_id(key, url, digest, copy)
     block = HTTP_HEAD + (payload or b"")
     head = [("WARC-Type", "revisit" if refers_to is not None else "response"), ("WARC-Record-ID", own), ("WARC-Date", date)]
     if url:
         head.append(("WARC-Target-URI", quote(url, safe="!#$%&'()*+,/:;=?@[]~")))
     if refers_to is not None:
-        head += [("WARC-Profile", REVISIT_PROFILE), ("WARC-Refers-To", record_id(refers_to, digest)), ("X-Refers-To-Key", refers_to)]
+        head += [("WARC-Profile", REVISIT_PROFILE), ("WARC-Refers-To", record_id(refers_to, first_url, digest, 0)), ("X-Refers-To-Key", refers_to)]
     if key is not None:
         head.append(("X-Record-Key", key))
     head += [("WARC-Payload-Digest", f"sha1:{digest}"), ("X-Payload-Bytes", str(size)), ("Content-Type", "application/http;msgtype=response"), ("Content-Length", str(len(block)))]
@@ -118,13 +121,25 @@ def seek_table(handle, size: int) -> list[tuple[int, int, int]]:
     return out
 
 
-def mark_revisits(pages: DataFrame, key: str = "page_id", payload: str = "html", least_bytes: int = 0) -> DataFrame:
-    """The pages with _digest (hex), _bytes and _refers (key of the response, null for responses)."""
+def mark_revisits(pages: DataFrame, key: str = "page_id", url: str = "url", payload: str = "html", least_bytes: int = 0) -> DataFrame:
+    """k, url, copy (number of a row that repeats another), payload, digest (hex), bytes, refers (key of the response, null for
+    responses) and first_url (the response's). Equal payloads of many rows are cut into parts before they meet."""
     data = F.encode(F.coalesce(F.col(payload), F.lit("")), "utf-8")
-    rows = pages.withColumn("_digest", F.sha1(data)).withColumn("_bytes", F.octet_length(data).cast("long"))
-    most = rows.where(F.col("_bytes") >= least_bytes).groupBy("_digest").agg(F.max(key).alias("_most"), F.count("*").alias("_n")).where("_n > 1").drop("_n")
-    joined = rows.join(most, "_digest", "left")
-    return joined.withColumn("_refers", F.when(~F.col(key).eqNullSafe(F.col("_most")) & (F.col("_bytes") >= least_bytes), F.col("_most"))).drop("_most")
+    rows = pages.select(F.col(key).alias("k"), F.col(url).alias("url"), F.col(payload).alias("payload"), F.sha1(data).alias("digest"), F.octet_length(data).cast("long").alias("bytes"))
+    slim = rows.select("k", "url", "digest", "bytes")
+    most = slim.where(F.col("bytes") >= least_bytes).groupBy("digest").agg(F.max(F.struct("k", "url")).alias("top"), F.count("*").alias("n")).where("n > 1")
+    most = saved(most.select("digest", F.col("top.k").alias("most"), F.col("top.url").alias("first_url"), "n"), "responses")
+    again = saved(slim.groupBy("k", "url", "digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("k").alias("rk"), F.col("url").alias("ru"), F.col("digest").alias("rd")), "repeats")
+    if again.limit(1).count():
+        same = F.col("k").eqNullSafe(F.col("rk")) & F.col("url").eqNullSafe(F.col("ru")) & (F.col("digest") == F.col("rd"))
+        one = rows.join(again, same, "left_semi").groupBy("k", "url", "digest", "bytes").agg(F.first("payload").alias("payload"), F.count("*").alias("n"))
+        copies = one.withColumn("copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1))).drop("n")
+        rows = rows.join(again, same, "left_anti").withColumn("copy", F.lit(0).cast("long")).unionByName(copies)
+    else:
+        rows = rows.withColumn("copy", F.lit(0).cast("long"))
+    joined = split_join(rows, most.drop("n"), ["digest"], hot_keys(most, ["digest"]), "left")
+    refers = ~F.col("k").eqNullSafe(F.col("most")) & (F.col("bytes") >= least_bytes)
+    return joined.withColumn("refers", F.when(refers, F.col("most"))).drop("most")
 
 
 def write_bundles(
@@ -132,9 +147,9 @@ def write_bundles(
     frame_bytes: int = FRAME_BYTES, bundle_bytes: int = BUNDLE_BYTES, date: str = "2024-01-01T00:00:00Z",
 ) -> DataFrame:
     """Write one record for each row; returns the manifest, stored beside the bundles."""
-    marked = mark_revisits(pages, key, payload, least_bytes)
-    body = F.when(F.col("_refers").isNull(), F.coalesce(F.col(payload), F.lit("")))  # revisits need no payload
-    rows = marked.select(F.col(key).cast("string").alias("k"), F.col(url).alias("u"), body.alias("p"), "_digest", "_bytes", F.col("_refers").cast("string").alias("r"))
+    marked = mark_revisits(pages, key, url, payload, least_bytes)
+    body = F.when(F.col("refers").isNull(), F.coalesce("payload", F.lit("")))  # revisits need no payload
+    rows = marked.select(F.col("k").cast("string"), "url", "copy", body, "digest", "bytes", F.col("refers").cast("string"), "first_url")
 
     def run(batches):
         system, base = filesystem(folder)
@@ -150,9 +165,9 @@ def write_bundles(
             return pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip(c, kinds, strict=True)], names=[f.split()[0] for f in ENTRY.split(", ")])
 
         for batch in batches:
-            for k, u, p, d, n, r in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
+            for k, u, c, p, d, n, r, f in zip(*(batch.column(i).to_pylist() for i in range(8)), strict=True):
                 digest = base64.b32encode(bytes.fromhex(d)).decode()
-                bundle.add(k, *record(k, u, p.encode("utf-8", "surrogatepass") if p is not None else None, digest, n, r, date))
+                bundle.add(k, *record(k, u, c, p.encode("utf-8", "surrogatepass") if p is not None else None, digest, n, r, f, date))
                 if bundle.out.tell() >= bundle_bytes:
                     yield flush()
                     bundle = Bundle(frame_bytes)
@@ -167,6 +182,7 @@ def write_bundles(
 def read_bundles(manifest: DataFrame, folder: str) -> DataFrame:
     """Every record of the manifest, parsed: key, url, record_type, record_id, payload_bytes, payload_digest, refers_to, payload."""
     frames = manifest.groupBy("bundle", "frame_offset", "frame_bytes", "plain_bytes").agg(F.collect_list(F.struct("start", "length")).alias("places"))  # a frame is bounded
+    frames = frames.repartition(max(1, min(20_000, manifest.select("bundle", "frame").distinct().count())), "bundle", "frame_offset")
 
     def run(batches):
         system, base = filesystem(folder)
