@@ -5,8 +5,11 @@ samples (text, is_random). A token's log-likelihood ratio is summed over its tra
 of whole thousandths, bounded by the square of the ASCII range, which is all that reaches the driver
 or the executors. Scanning is local to a row: no shuffle, whatever the text's length.
 
-A null text is read as empty and has no spans. Repeated rows are each reported. Only the named key and
-text columns are read, so other columns may carry any name or value. Spans are code points, end exclusive.
+Tokens are runs of at least 20 of the characters of base64 and identifiers; shorter ones have too few transitions to tell.
+
+A null text is read as empty and has no spans; an empty table gives none. Repeated rows are each reported. Only the named
+key and text columns are read, so other columns may carry any name or value. Spans are code points, end exclusive;
+spans that tie for a start are ordered by kind.
 """
 
 from __future__ import annotations
@@ -24,7 +27,6 @@ ASSIGN = (
 ACCESS = r"AKIA[A-Z0-9]{14,}"  # the same matches as one or more, of 18 characters or more
 HEX = r"[0-9a-f]{16,}"  # the same matches as one or more, of 16 characters or more
 TOKEN = r"[A-Za-z0-9+/_-]{20,}"
-MIXED = r"[0-9]|[a-z][A-Z]"
 KINDS = ("assign", "access", "hex", "markov")
 
 #: Fixed parts of ordinary identifiers; samples are all pairs of them in four spellings.
@@ -34,12 +36,18 @@ PARTS = (
     "column", "key", "node", "graph", "model", "train", "test", "data", "page", "image", "article", "section", "version",
     "release",
 )
+#: Fixed words and endings of four languages; samples are all pairs of them, as in long compound words.
+PROSE = (
+    "about", "and", "house", "people", "school", "ship", "some", "there", "then", "water", "work", "beenst", "chaft", "ein", "haus", "heit",
+    "keit", "lichen", "schau", "stein", "ungen", "wasser", "zeit", "aient", "ement", "maison", "porte", "tion", "toujours", "ville", "aciones",
+    "casa", "ciudad", "donde", "mente", "siempre", "trabajo",
+)
 RANDOM_SAMPLES = 1500
 MIN_MEAN = 400  # thousandths of a nat for each transition
 
 
-def labelled_samples(spark: SparkSession, parts=PARTS, n_random: int = RANDOM_SAMPLES) -> DataFrame:
-    """Rule-made samples: digests as hexadecimal and base64 (random), joined words with small numbers (ordinary)."""
+def labelled_samples(spark: SparkSession, parts=PARTS, n_random: int = RANDOM_SAMPLES, prose=PROSE) -> DataFrame:
+    """Rule-made samples: digests as hexadecimal and base64 (random), joined words with small numbers and compounds (ordinary)."""
     digest = F.sha2(F.concat(F.lit("sample"), F.col("id").cast("string")), 256)
     words = F.array(*map(F.lit, parts))
     random = spark.range(n_random).select(
@@ -56,7 +64,9 @@ def labelled_samples(spark: SparkSession, parts=PARTS, n_random: int = RANDOM_SA
         ).alias("text"),
         F.lit(False).alias("is_random"),
     )
-    return random.unionByName(ordinary)
+    stems = F.array(*map(F.lit, prose))
+    compound = spark.range(1).select(F.explode(stems).alias("a")).select("a", F.explode(stems).alias("b")).select(F.concat("a", "b").alias("text"), F.lit(False).alias("is_random"))
+    return random.unionByName(ordinary).unionByName(compound)
 
 
 def train(samples: DataFrame) -> list[int]:
@@ -101,7 +111,7 @@ def token_score(token: Column, table: list[int]) -> Column:
 
 
 def is_random(token: Column, table: list[int], min_mean: int = MIN_MEAN) -> Column:
-    return token.rlike(MIXED) & (token_score(token, table) >= (F.length(token) - 1) * min_mean)
+    return token_score(token, table) >= (F.length(token) - 1) * min_mean
 
 
 def _tests(table: list[int], min_mean: int):
@@ -184,7 +194,7 @@ def op1_secret_scan(spark, sf_dir: str) -> DataFrame:
 
 
 def _oracle() -> str:
-    parts = ", ".join(f"'{p}'" for p in PARTS)
+    parts, prose = (", ".join(f"'{p}'" for p in words) for words in (PARTS, PROSE))
     assign = ASSIGN.replace("'", "''")
 
     def place(kind: int, pattern: str) -> str:
@@ -198,7 +208,8 @@ pairs as (select p.x as a, q.x as b from w p, w q),
 samples as (select unnest([substr(h, 1, 40), replace(to_base64(unhex(h)), '=', '')]) as text, true as is_random
     from (select sha256('sample' || i) as h from range({RANDOM_SAMPLES}) t(i))
     union all select unnest([a || '_' || b, a || upper(substr(b, 1, 1)) || substr(b, 2), upper(a || '_' || b),
-        a || '-' || b || '/' || (length(a) + 10 * length(b))]), false from pairs),
+        a || '-' || b || '/' || (length(a) + 10 * length(b))]), false from pairs
+    union all select p.x || q.x, false from (select unnest([{prose}]) as x) p, (select unnest([{prose}]) as x) q),
 steps as (select is_random, ascii(text[i]) as x, ascii(text[i + 1]) as y from (select *, unnest(range(1, length(text))) as i from samples)),
 cells as (select x, y, count(*) filter (is_random) as r, count(*) filter (not is_random) as o from steps group by x, y),
 sums as (select x, sum(r) as r, sum(o) as o from cells group by x),
@@ -208,7 +219,7 @@ model as (select p.c * 128 + q.c as cell, floor(1000 * ln(((coalesce(k.r, 0) + 1
 d as (select row_number() over () as r, doc_id, coalesce(text, '') as t from documents),
 places as ({place(0, assign)} union all {place(1, ACCESS)} union all {place(2, HEX)} union all {place(3, TOKEN)}),
 base as (select r, kind, s.a as a, s.a + length(s.m) as b from places where kind < 3 and (kind > 0 or length(regexp_extract(s.m, '{assign}', 2)) >= 12)),
-tok as (select r, kind, s.a as a, s.a + length(s.m) as b, s.m as m, row_number() over () as k from places where kind = 3 and regexp_matches(s.m, '{MIXED}')),
+tok as (select r, kind, s.a as a, s.a + length(s.m) as b, s.m as m, row_number() over () as k from places where kind = 3),
 tok_steps as (select k, ascii(m[i]) * 128 + ascii(m[i + 1]) as cell from (select k, m, unnest(range(1, length(m))) as i from tok)),
 scored as (select k, sum(v) as v from tok_steps join model using (cell) group by k),
 extra as (select r, kind, a, b from tok join scored using (k) where v >= (length(m) - 1) * {MIN_MEAN}
