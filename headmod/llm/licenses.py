@@ -5,8 +5,12 @@ space as single blanks, equivalent spellings made equal. Its SHA-256 is joined t
 licences. The corpus is not shuffled while the known digests are few (``broadcast_rows``, checked); more of
 them make an ordinary hash join on the digest.
 
+The known table holds texts and digests; more licences are more rows of it. Matching is of entire texts, as the method
+is: a licence line inside a document is not a match.
+
 Null texts are read as empty; texts that are empty in canonical form have no digest and no licence.
-Known licences of equal form count as the one with the smallest identifier. Repeated rows are each reported. Only
+Known licences of equal form count as the one with the smallest identifier. Repeated rows are each reported, texts of any
+length are read whole, and an empty table gives no rows. Only
 key and text columns are read.
 """
 
@@ -87,6 +91,24 @@ KNOWN = (
     ("CC-BY-NC-4.0", "Licensed under CC BY-NC 4.0."),
 )
 
+#: Fixed digests of the canonical forms of full licence texts as their stewards publish them.
+KNOWN_DIGESTS = (
+    ("Apache-2.0", "4bc3c949c895ead14c0dc8c6e33fd6ed118359acaad7c084c4d563cd526a878d"),
+    ("Artistic-1.0-Perl", "64e91f5cc481723b420f8e1ecf131ec7eba02da96cf0a78bb4b764fb30984f7a"),
+    ("BSD-3-Clause", "21ce5e311a0ef74591e636cf6d0a236029bcaa0ee86324ac68d5748657aa8651"),
+    ("CC0-1.0", "96bdc7f63190fb4bd1ae584b890300ed7517d858b34c945642a3b9b2f1612a5f"),
+    ("GFDL-1.2", "66919c3537107c2c9f5219f6ba4c41fe9c0d7c14d885087e3db69494463a778e"),
+    ("GFDL-1.3", "525fd4384869c81c4cbd264822942ae15202284aed28fb120ba01fc119dda9ff"),
+    ("GPL-1.0", "9afd2a0837407af373a8d2fd5fa246e7ab95ded1f8b20bde740e7c7c1525cd70"),
+    ("GPL-2.0", "39fd2d64822d059bba18173590e22f9d95d836209aef6efd30b983b346aa4354"),
+    ("GPL-3.0", "6fbe9ba081ea7329eeee78176dded7a73d43ee2eb9574a683988634e96aa3c31"),
+    ("LGPL-2.0", "8e8ffd5752111302160e6ee7d7d229c3ff9fc6431363cfc44be8cfd0f64c24c6"),
+    ("LGPL-2.1", "5ce6fa0934cb8db1e96d36322f81fd98d11cc658ec86c71b9519d9c723a13041"),
+    ("LGPL-3.0", "aae2b222477171fb64e298e7965e768a9a6f85320646b266c94399ac029d42be"),
+    ("MPL-1.1", "f77c59051c0127d677dcce7ba0d4733294974749a7b4155250912498d92767d6"),
+    ("MPL-2.0", "95f6a0d094cf3da6a140310541c7b576789031b600469b70877b34f97918e4c9"),
+)
+
 
 def canonical(text: Column) -> Column:
     """Canonical form of a text column; null counts as empty."""
@@ -102,10 +124,13 @@ def canonical_digest(text: Column) -> Column:
     return F.when(form != "", F.sha2(form, 256))
 
 
-def known_licenses(spark: SparkSession, known=KNOWN) -> DataFrame:
-    """digest, license_id of known texts."""
-    rows = spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(a).alias("license_id"), F.lit(t).alias("text")) for a, t in known))).alias("l"))
-    return rows.select(canonical_digest(F.col("l.text")).alias("digest"), "l.license_id").where("digest is not null").groupBy("digest").agg(F.min("license_id").alias("license_id"))
+def known_licenses(spark: SparkSession, known=KNOWN, digests=KNOWN_DIGESTS) -> DataFrame:
+    """digest, license_id of known texts, and of known digests."""
+    pairs = lambda rows, c: spark.range(1).select(F.explode(F.array(*(F.struct(F.lit(a).alias("license_id"), F.lit(t).alias(c)) for a, t in rows))).alias("l"))
+    rows = pairs(known, "text").select(canonical_digest(F.col("l.text")).alias("digest"), "l.license_id")
+    if digests:
+        rows = rows.unionByName(pairs(digests, "digest").select("l.digest", "l.license_id"))
+    return rows.where("digest is not null").groupBy("digest").agg(F.min("license_id").alias("license_id"))
 
 
 def match_licenses(docs: DataFrame, known: DataFrame, key: str = "doc_id", text: str = "text", broadcast_rows: int = 100_000) -> DataFrame:
@@ -127,9 +152,10 @@ def _oracle() -> str:
             out = f"replace({out}, '{a}', '{b}')"
         return out
 
+    digests = ", ".join(f"('{a}', '{d}')" for a, d in KNOWN_DIGESTS)
     quoted = ", ".join("('{}', '{}')".format(a, t.replace("'", "''")) for a, t in KNOWN)
     return f"""
-with known as (select sha256(f) as digest, min(license_id) as license_id from (select license_id, {form("t")} as f from (values {quoted}) v(license_id, t)) where f <> '' group by 1),
+with known as (select sha256(f) as digest, min(license_id) as license_id from (select license_id, {form("t")} as f from (values {quoted}) v(license_id, t)) where f <> '' group by 1 union all select d, i from (values {digests}) v(i, d)),
 d as (select doc_id, {form("text")} as f from documents)
 select doc_id, case when f <> '' then sha256(f) end as digest, license_id from d left join known on known.digest = (case when f <> '' then sha256(f) end)
 """
