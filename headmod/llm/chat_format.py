@@ -8,8 +8,9 @@ meets nowhere.
 
 Null roles and texts are empty; null turns come first, and ties are ordered by role and text. A conversation without
 a partner gives no pair. Identical conversations give two empty completions. Marks that occur inside
-a text are broken up by a space, so that they cannot end a turn. Rows with a null conversation are dropped by
-the join of pairs, as no pair can name them.
+a text are broken up by a space, so that they cannot end a turn. Rows with a null conversation are dropped, as no pair
+can name them. Repeated rows are turns of their own. An empty table gives no pairs. A conversation is held whole, as its
+output row is, so texts may be of any length; only the four named columns are read, whatever others are called.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ TRAINED = ("assistant",)
 def conversations_of(turns: DataFrame, key: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
     """One row for each conversation: key, turns array<struct<role, text>>."""
     own = F.struct(F.col(turn).alias("turn"), F.coalesce(role, F.lit("")).alias("role"), F.coalesce(text, F.lit("")).alias("text"))
-    gathered = turns.groupBy(key).agg(F.array_sort(F.collect_list(own)).alias("turns"))  # one conversation, as the output holds it whole
+    gathered = turns.where(F.col(key).isNotNull()).groupBy(key).agg(F.array_sort(F.collect_list(own)).alias("turns"))  # one conversation, as the output holds it whole
     return gathered.select(key, F.transform("turns", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))).alias("turns"))
 
 
