@@ -9,7 +9,8 @@ bounded sample of labelled rows (``most_rows``); a temperature is then chosen on
 
 Null and empty texts pool to zeros and are scored like any other. Null labels are not learnt from; of
 several labels for one key, each counts. Repeated rows are each scored. Only key and text (and for learning the
-label) are read; language, source and key are never inputs of a score.
+label) are read; language, source and key are never inputs of a score. Texts of any length are pooled whole, ties have no
+meaning here, other columns may have any name, and an empty table gives no scores (and a model that scores 0.5).
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import read_table, sliced
+from headmod.llm.common import read_table, sliced, unused
 
 TOKEN = re.compile(r"[^\W\d_]+|\d+|[^\w\s]+|_+|\n")
 BUCKETS, DIMS, NONZERO, REACH = 1 << 14, 64, 4, 2
@@ -226,12 +227,13 @@ def score(docs: DataFrame, model, text: str = "text", keep=("doc_id",), name: st
             yield pa.RecordBatch.from_arrays([*(batch.column(1 + i) for i in range(len(keep))), pa.array(s)], names=[*keep, name])
 
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return docs.select(F.col(text).alias("_text"), *keep).mapInArrow(run, f"{kinds}, `{name}` double")
+    return docs.select(F.col(text).alias(unused(docs, "text")[0]), *keep).mapInArrow(run, f"{kinds}, `{name}` double")
 
 
 def accepted(docs: DataFrame, model, text: str = "text", least: float = 0.5) -> DataFrame:
     """The rows that score at least so much."""
-    return score(docs, model, text, docs.columns, "_score").where(F.col("_score") >= least).drop("_score")
+    name = unused(docs, "score")[0]
+    return score(docs, model, text, docs.columns, name).where(F.col(name) >= least).drop(name)
 
 
 def fold(key: str = "doc_id"):
