@@ -1,6 +1,8 @@
 """Every operator over nulls, empty and long texts, repeated rows, empty tables and clashing columns."""
 
 import hashlib
+import os
+from pathlib import Path
 
 import pytest
 
@@ -72,7 +74,7 @@ def test_chat_format(spark):
     assert got[1].chosen == "<|assistant|>\n< |end|> no<|end|>\n" and got[1].rejected == "<|assistant|>\nb<|end|>\n"
     span = got[1].chosen_mask[0]
     assert got[1].chosen[span.start : span.stop] == "< |end|> no<|end|>"
-    assert got[2].n_prompt_turns == 2 and got[2].rejected == ""
+    assert got[2].n_prompt_turns == 2 and got[2].rejected == "" and set(got) == {1, 2}  # no pair without a conversation
     assert chat_format.format_preferences(chat_format.swapped_answers(spark.createDataFrame([], kind))).count() == 0
 
 
@@ -107,6 +109,10 @@ def test_quality_classifier(spark, docs, none):
     assert quality_classifier.score(none, model).count() == 0
     assert {r.score for r in quality_classifier.score(docs, quality_classifier.fit(docs, labels.limit(0))).collect()} == {0.5}
     assert quality_classifier.accepted(docs, model).columns == docs.columns
+    clash = docs.withColumnsRenamed({"k": "_score", "digest": "_text", "node": "_gone"})
+    assert quality_classifier.accepted(clash, model).columns == clash.columns
+    assert substring_dedup.without_repeats(clash).columns == clash.columns and near_duplicates.keep_one(clash).columns == clash.columns
+    assert mixing.mixed_rows(clash.withColumn("_k", clash.doc_id)).columns[: len(clash.columns) + 1] == [*clash.columns, "_k"]
     assert quality_classifier.fit(none, labels)[1] is None
 
 
@@ -120,6 +126,23 @@ def test_licenses(spark, docs, none):
     assert {r.doc_id: r.license_id for r in found} == {1: "MIT", 2: None}
 
 
+def test_full_licence_texts(spark):
+    """Full texts as a system keeps them, in changed case, spacing and marks, are found; other long texts are not."""
+    folder = "/usr/share/common-licenses"
+    names = {"Apache-2.0": "Apache-2.0", "GPL-2": "GPL-2.0", "GPL-3": "GPL-3.0", "LGPL-2.1": "LGPL-2.1", "MPL-2.0": "MPL-2.0", "CC0-1.0": "CC0-1.0"}
+    if not os.path.isdir(folder):
+        pytest.skip("no licence texts on this machine")
+    rows = []
+    for i, n in enumerate(names):
+        text = Path(folder, n).read_text(encoding="utf-8", errors="replace")
+        rows += [(3 * i, text), (3 * i + 1, "\n".join(f"  * {line.strip().upper()}" for line in text.split("\n"))), (3 * i + 2, text + " and more")]
+    df = spark.createDataFrame([*rows, (100, LONG * 3)], "doc_id long, text string")
+    got = {r.doc_id: r.license_id for r in licenses.match_licenses(df, licenses.known_licenses(spark)).collect()}
+    for i, n in enumerate(names.values()):
+        assert (got[3 * i], got[3 * i + 1], got[3 * i + 2]) == (n, n, None)
+    assert got[100] is None
+
+
 def test_mixing(docs, none):
     got = mixing.mixed_documents(docs).collect()
     assert len(got) == len(ROWS) and mixing.mixed_documents(none).count() == 0
@@ -137,6 +160,7 @@ def test_warc(spark):
         [("1", "revisit", "2", 1), ("2", "response", None, 1), ("2", "response", None, 1), ("3", "revisit", "4", 0), ("4", "response", None, 0), ("", "response", None, 6)]
     )
     assert {r.payload for r in got if r.key is None} == {b"y\r\n\r\nz"}
+    assert len({r.record_id for r in got}) == len(rows)  # also of rows that repeat
     empty = fresh_folder(spark, "warc")
     assert warc_bundles.read_bundles(warc_bundles.write_bundles(spark.createDataFrame([], kind), empty), empty).count() == 0
 

@@ -338,6 +338,20 @@ def test_mix_comes_through_the_tree(spark):
     assert all(rank.loc[s, t] == n[s] for s in rank.index for t in rank.columns if t + 1 in rank.columns and rank.loc[s, t + 1] > 0)
 
 
+def test_revisits_name_the_record_of_their_response(spark):
+    rows = [(i % 50, f"u{i}", f"p{i % 7}" if i % 3 else None) for i in range(400)]
+    folder = fresh_folder(spark, "warc")
+    manifest = warc_bundles.write_bundles(spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4), folder, frame_bytes=5000)
+    found = [warc_bundles.read_record(folder, e.asDict())[0] for e in manifest.collect()]
+    by = {h["WARC-Record-ID"]: h for h in found}
+    assert len(by) == len(rows) and {r.record_id for r in manifest.collect()} == set(by)
+    for h in found:
+        if h["WARC-Type"] == "revisit":
+            to = by[h["WARC-Refers-To"]]
+            assert to["WARC-Type"] == "response" and to["WARC-Payload-Digest"] == h["WARC-Payload-Digest"] and to["X-Record-Key"] == h["X-Refers-To-Key"]
+    assert warc_bundles.read_bundles(manifest, folder).rdd.getNumPartitions() > 1
+
+
 def test_bundles_are_seekable(spark, sf_dir, tmp_path):
     pages = read_table(spark, sf_dir, "pages")
     folder = fresh_folder(spark, "warc")
