@@ -7,14 +7,15 @@ from pyspark.ml.feature import StandardScaler, VectorAssembler
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-FEATURES = ("n_corpus", "n_query_exact", "n_query_in", "n_title_exact", "n_title_in", "ratio")
+COUNTS = ("n_corpus", "n_query_exact", "n_query_in", "n_title_exact", "n_title_in")
+FEATURES = (*COUNTS, *(f"ratio{c[1:]}" for c in COUNTS))
 
 
 def term_features(terms: DataFrame, corpus: DataFrame, log: DataFrame, titles: DataFrame) -> DataFrame:
     """Counts of terms (of one or two words) in texts, as queries and in queries, as titles and in titles.
 
-    Every text is cut to its uni- and bigrams once and met by equality with the terms; ``ratio`` is a bigram's count
-    over the product of its words' counts (0 for single words).
+    Every text is cut to its uni- and bigrams once and met by equality with the terms; a ratio is a bigram's
+    count over the product of its words' counts in the same corpus (0 for single words, and where a word does not occur).
     """
     wanted = terms.select("term").distinct()
     words = lambda c: F.filter(F.split(F.lower(c), r"[^a-z#0-9]+"), lambda w: w != "")
@@ -40,11 +41,16 @@ def term_features(terms: DataFrame, corpus: DataFrame, log: DataFrame, titles: D
     for p in parts:
         out = out.join(p, "term", "left")
     two = F.size(F.split("term", " ")) == 2
-    in_log = parts[2]
     for i, name in ((1, "left"), (2, "right")):
-        out = out.withColumn(name, F.element_at(F.split("term", " "), F.when(two, F.lit(i)).otherwise(1))).join(in_log.select(F.col("term").alias(name), F.col("n_query_in").alias(f"n_{name}")), name, "left")
-    ratio = F.when(two, F.coalesce(F.try_divide(F.col("n_query_in").cast("double"), F.col("n_left").cast("double") * F.col("n_right")), F.lit(0.0))).otherwise(0.0)
-    return out.select("term", *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in FEATURES[:-1]), ratio.alias("ratio"))
+        out = out.withColumn(name, F.element_at(F.split("term", " "), F.when(two, F.lit(i)).otherwise(1)))
+        for c, part in zip(COUNTS, parts, strict=True):
+            out = out.join(part.select(F.col("term").alias(name), F.col(c).alias(f"{c}_{name}")), name, "left")
+
+    def ratio(c):
+        whole = F.try_divide(F.col(c).cast("double"), F.col(f"{c}_left").cast("double") * F.col(f"{c}_right"))
+        return F.when(two, F.coalesce(whole, F.lit(0.0))).otherwise(0.0).alias(f"ratio{c[1:]}")
+
+    return out.select("term", *(F.coalesce(c, F.lit(0)).cast("long").alias(c) for c in COUNTS), *map(ratio, COUNTS))
 
 
 def term_weight_detect(pairs: DataFrame, features: DataFrame, weights: dict[str, float]) -> DataFrame:

@@ -79,14 +79,18 @@ def chains(nodes: list, links: list[tuple], head: str) -> list[list]:
 
 
 def decide_graphs(graph: DataFrame, comps: DataFrame) -> DataFrame:
-    """query, rule, heads of every query; one packed row per query goes to the kernel, in Arrow batches."""
+    """query, rule, heads and chains (modifiers in the order in which they modify, up to a head) of every query; one packed row
+    per query goes to the kernel, in Arrow batches."""
     nodes = comps.groupBy("query").agg(F.array_sort(F.collect_set("component")).alias("nodes"))
     edges = graph.groupBy("query").agg(F.array_sort(F.collect_list(F.struct("modifier", "head", "weight"))).alias("edges"))  # n * (n - 1) of a short query
     packed = nodes.join(edges, "query", "left")
 
     def run(batches):
         for pdf in batches:
-            out = [decide(list(n), [] if e is None else [(x["modifier"], x["head"], x["weight"]) for x in e])[:2] for n, e in zip(pdf["nodes"], pdf["edges"], strict=True)]
-            yield pd.DataFrame({"query": pdf["query"], "rule": [r for r, _ in out], "heads": [h for _, h in out]})
+            links = [[] if e is None else [(x["modifier"], x["head"], x["weight"]) for x in e] for e in pdf["edges"]]
+            out = [decide(list(n), e) for n, e in zip(pdf["nodes"], links, strict=True)]
+            left = [[e for e in own if (e[0], e[1]) not in set(gone)] for own, (_, _, gone) in zip(links, out, strict=True)]
+            orders = [[" > ".join(p) for h in heads for p in chains(n, own, h)] for n, own, (_, heads, _) in zip(pdf["nodes"], left, out, strict=True)]
+            yield pd.DataFrame({"query": pdf["query"], "rule": [x[0] for x in out], "heads": [x[1] for x in out], "chains": orders})
 
-    return packed.mapInPandas(run, "query string, rule string, heads array<string>")
+    return packed.mapInPandas(run, "query string, rule string, heads array<string>, chains array<string>")

@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Patterns that may be broadcast; the knowledge base of the method has a few hundred thousand.
-PATTERN_BROADCAST = 1_000_000
 TIE = 1e-12
 
 
@@ -21,6 +19,14 @@ def pair_evidence(pairs: DataFrame, concepts: DataFrame, patterns: DataFrame, a:
     return both.groupBy(a, b).agg(F.sum(w * F.coalesce("s1", F.lit(0.0))).alias("f_ab"), F.sum(w * F.coalesce("s2", F.lit(0.0))).alias("f_ba"))
 
 
+def with_relations(found: DataFrame, relations: DataFrame, weight: float = 1.0) -> DataFrame:
+    """Evidence plus that of another relation (head, modifier, strength), such as attributes: a hook for further knowledge."""
+    one = relations.select(F.col("head").alias("a"), F.col("modifier").alias("b"), F.col("strength").alias("s_ab"))
+    two = relations.select(F.col("modifier").alias("a"), F.col("head").alias("b"), F.col("strength").alias("s_ba"))
+    rows = found.join(one, ["a", "b"], "left").join(two, ["a", "b"], "left")
+    return rows.select("a", "b", *((F.col(f) + weight * F.coalesce(s, F.lit(0.0))).alias(f) for f, s in (("f_ab", "s_ab"), ("f_ba", "s_ba"))))
+
+
 def verdict(f_ab, f_ba, a: str = "a", b: str = "b"):
     """The head, or null where evidence ties or is missing."""
     return F.when(f_ab > f_ba + TIE, F.col(a)).when(f_ba > f_ab + TIE, F.col(b))

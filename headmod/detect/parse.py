@@ -22,17 +22,19 @@ def _greedy(spans: Column) -> Column:
     return F.aggregate(spans, zero, step, lambda acc: acc["out"])
 
 
-def segment(queries: DataFrame, lexicon: DataFrame, most_words: int = 4, rare_below: int = 0, n_terms: int | None = None) -> DataFrame:
+def segment(queries: DataFrame, lexicon: DataFrame, most_words: int | None = None, rare_below: int = 0) -> DataFrame:
     """query, terms: array of struct<start, stop, term>, the longest known spans in order of place.
 
     A span inside a longer known span loses; partial overlaps go to the left. Terms rarer than ``rare_below`` do not
-    hide the terms within them. Queries without a known term have an empty array. Spans meet the lexicon by equality:
-    broadcast while it is small, else by shuffle on the term.
+    hide the terms within them. Queries without a known term have an empty array. Spans are as long as the lexicon's longest
+    term, and meet it by equality: broadcast while it is small (counted), else by shuffle on the term.
     """
     texts = queries.select("query").distinct()
+    size = lexicon.agg(F.count_distinct("term").alias("n"), F.max(F.size(F.split("term", " "))).alias("most")).first()
+    most_words = most_words or size["most"] or 1
     spans = texts.select("query", F.explode(ngrams(tokens(F.col("query")), most_words)).alias("s")).select("query", "s.*")
     known = lexicon.groupBy("term").agg(F.sum("freq").alias("freq"))
-    found = spans.join(F.broadcast(known) if n_terms is not None and n_terms <= LEXICON_BROADCAST else known, "term")
+    found = spans.join(F.broadcast(known) if size["n"] <= LEXICON_BROADCAST else known, "term")
     row = F.struct("start", "stop", "term", "freq")
     gathered = found.groupBy("query").agg(F.array_sort(F.collect_list(row)).alias("all"))  # at most words * most_words spans
     inside = lambda s: F.exists("all", lambda o: (o["start"] <= s["start"]) & (o["stop"] >= s["stop"]) & (o["stop"] - o["start"] > s["stop"] - s["start"]) & (o["freq"] >= rare_below))

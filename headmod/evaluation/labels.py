@@ -5,15 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from headmod.functions.text import match_preposition
 from headmod.patterns.conflicts import drop_conflicts
-from headmod.patterns.instances import count_pairs
+from headmod.patterns.instances import count_pairs, drop_noise, frequent
 from headmod.sources.query_log import TEST, within
 
 
-def auto_labels(log: DataFrame, period=TEST, templates=("t_for", "t_sup", "t_rev"), min_freq: int = 1) -> DataFrame:
-    """head, modifier, n from later prepositional searches, without pairs that occur in both orders."""
-    rows = log.where(F.col("template").isin(*templates) & within("month", period))
-    return drop_conflicts(count_pairs(rows).where(F.col("n") >= min_freq))
+def auto_labels(log: DataFrame, period=TEST, preposition: str = "for", min_freq: int = 1) -> DataFrame:
+    """head, modifier, n from the texts of later searches with one preposition, without pairs that occur in both orders."""
+    rows = match_preposition(drop_noise(frequent(log.where(within("month", period)), min_freq)), (preposition,))
+    return drop_conflicts(count_pairs(rows))
 
 
 def test_queries(log: DataFrame, labels: DataFrame, n: int = 2, period=TEST) -> DataFrame:
@@ -25,8 +26,13 @@ def test_queries(log: DataFrame, labels: DataFrame, n: int = 2, period=TEST) ->
     return rows.select("*", *pair).join(known, ["a", "b"]).select("query", "month", "a", "b", F.col("label_head").alias("head"), F.when(F.col("label_head") == F.col("a"), F.col("b")).otherwise(F.col("a")).alias("modifier"), "extra", "n")
 
 
+def labelled_queries(log: DataFrame, period=TEST) -> DataFrame:
+    """query, month, a, b, head, modifier, n: searches of two components whose roles the mined labels tell. All rates use these."""
+    return test_queries(log, auto_labels(log, period), 2, period).groupBy("query", "month", "a", "b", "head", "modifier").agg(F.sum("n").alias("n"))
+
+
 def truth_queries(log: DataFrame, period=TEST) -> DataFrame:
-    """The same form with the template's own truth instead of mined labels."""
+    """The same form with the template's own truth instead of mined labels: what the labels are checked against."""
     rows = log.where(F.col("template").isin("t_bare2", "t_bare2s") & within("month", period)).groupBy("query", "month", "head", "modifier").agg(F.sum("n").alias("n"))
     return rows.select("query", "month", F.least("head", "modifier").alias("a"), F.greatest("head", "modifier").alias("b"), "head", "modifier", "n")
 
@@ -45,10 +51,6 @@ def click_votes(clicks: DataFrame, pairs: DataFrame) -> DataFrame:
     return votes.select("a", "b", "votes_a", "votes_b", F.when(F.col("votes_a") > F.col("votes_b"), F.col("a")).when(F.col("votes_b") > F.col("votes_a"), F.col("b")).alias("head"))
 
 
-def popular_pages(clicks: DataFrame, most_queries: int) -> DataFrame:
-    return clicks.groupBy("url").agg(F.count_distinct("query").alias("q")).agg(F.count_if(F.col("q") > most_queries).alias("n_popular"), F.count("*").alias("n_pages"))
-
-
 def vote(labels: DataFrame, item: str = "item", choice: str = "choice") -> DataFrame:
     """item, choice, votes, judges: the commonest choice of each item; ties go to the smaller."""
     counted = labels.groupBy(item, choice).agg(F.count("*").alias("votes"))

@@ -2,18 +2,18 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from headmod.baselines import roles
 from headmod.detect.pair import detect_pair
-from headmod.evaluation.labels import truth_queries
+from headmod.evaluation.labels import labelled_queries
 from headmod.evaluation.measures import judged, rates
 from headmod.patterns.instances import training_pairs
 from headmod.patterns.lift import score_patterns_factorised, top_patterns
-from headmod.sources.isa import star_isa
+from headmod.sources.isa import lexicon, star_isa
 from headmod.sources.query_log import sales_log, table
 from headmod.taxonomy.conceptualize import conceptualize
 from headmod.taxonomy.typicality import concept_entropy, self_concepts, typicality
@@ -24,7 +24,7 @@ MIN_FREQ = 2
 
 @dataclass
 class Base:
-    """What the methods learn from: taxonomy, concepts, training pairs, patterns."""
+    """What the methods learn from: taxonomy, concepts, training pairs, patterns, and tables that measures share."""
 
     isa: DataFrame
     typ: DataFrame
@@ -33,6 +33,52 @@ class Base:
     pairs: DataFrame
     patterns: DataFrame
     log: DataFrame
+    extra: dict = field(default_factory=dict)
+
+    def keep(self, name: str, make) -> DataFrame | tuple:
+        """A table (or tuple of tables) that several measures read, made once and kept until the base is forgotten."""
+        if name not in self.extra:
+            made = make()
+            self.extra[name] = tuple(d.persist() for d in made) if isinstance(made, tuple) else made.persist()
+        return self.extra[name]
+
+    def release(self) -> None:
+        for d in (self.concepts, self.pairs, self.patterns, *(x for v in self.extra.values() for x in (v if isinstance(v, tuple) else (v,)))):
+            d.unpersist()
+        self.extra.clear()
+
+
+#: Bases and logs that stay kept, the last few used: session, folder and options to table.
+_BASES: dict = {}
+_LOGS: dict = {}
+MOST_BASES, MOST_LOGS = 3, 1
+
+
+def _remember(kept: dict, key: tuple, most: int, make, release):
+    if key in kept:
+        kept[key] = kept.pop(key)
+        return kept[key]
+    for old in [k for k in kept if k[0] != key[0]]:  # another session's tables ended with it
+        del kept[old]
+    while len(kept) >= most:
+        release(kept.pop(next(iter(kept))))
+    kept[key] = make()
+    return kept[key]
+
+
+def forget() -> None:
+    """Release every kept table."""
+    for b in _BASES.values():
+        b.release()
+    for log in _LOGS.values():
+        log.unpersist()
+    _BASES.clear()
+    _LOGS.clear()
+
+
+def shared_log(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The templated log, kept for the base tables that are made of it."""
+    return _remember(_LOGS, (spark.sparkContext.applicationId, sf_dir), MOST_LOGS, lambda: sales_log(spark, sf_dir).persist(), lambda d: d.unpersist())
 
 
 def unseen_names(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -46,18 +92,28 @@ def without_terms(pairs: DataFrame, terms: DataFrame) -> DataFrame:
     return pairs.join(gone("head"), "head", "left_anti").join(gone("modifier"), "modifier", "left_anti")
 
 
-def knowledge(spark: SparkSession, sf_dir: str, k: int = 10, mode: str = "joint", hold_out: bool = True, min_freq: int = MIN_FREQ, log: DataFrame | None = None) -> Base:
-    """What the methods learn from; its tables are kept by the executors, since every method and measure reads them."""
-    isa = star_isa(spark, sf_dir)
-    typ = typicality(isa)
-    selves = self_concepts(isa, concept_entropy(typ))
-    concepts = conceptualize(typ, k, mode, selves).persist()
-    log = sales_log(spark, sf_dir).persist() if log is None else log
-    pairs = training_pairs(log, min_freq)
-    if hold_out:
-        pairs = without_terms(pairs, unseen_names(spark, sf_dir))
-    pairs = pairs.persist()
-    return Base(isa, typ, selves, concepts, pairs, score_patterns_factorised(pairs, concepts).persist(), log)
+def knowledge(spark: SparkSession, sf_dir: str, k: int = 10, mode: str = "joint", hold_out: bool = True, min_freq: int = MIN_FREQ, pure: tuple[str, ...] = ()) -> Base:
+    """What the methods learn from: pairs mined from the texts of the training months (noise, unknown terms and rare inner
+    directions removed; pure modifiers too, where they are given), lifted to patterns.
+
+    Its tables are kept by the executors, since every method and measure reads them; the last ``MOST_BASES`` stay, older ones
+    are released.
+    """
+
+    def make() -> Base:
+        isa = star_isa(spark, sf_dir)
+        typ = typicality(isa)
+        selves = self_concepts(isa, concept_entropy(typ))
+        concepts = conceptualize(typ, k, mode, selves).persist()
+        log = shared_log(spark, sf_dir)
+        pairs = training_pairs(log, lexicon(isa), min_freq, list(pure))
+        if hold_out:
+            pairs = without_terms(pairs, unseen_names(spark, sf_dir))
+        pairs = pairs.persist()
+        return Base(isa, typ, selves, concepts, pairs, score_patterns_factorised(pairs, concepts).persist(), log)
+
+    key = (spark.sparkContext.applicationId, sf_dir, k, mode, hold_out, min_freq, pure)
+    return _remember(_BASES, key, MOST_BASES, make, lambda b: b.release())
 
 
 def run_method(method: str, base: Base, pairs: DataFrame, size: int | None = None) -> DataFrame:
@@ -74,7 +130,7 @@ def run_method(method: str, base: Base, pairs: DataFrame, size: int | None = Non
 
 def outcomes(base: Base, methods=METHODS, size: int | None = None, truth: DataFrame | None = None) -> DataFrame:
     """Test rows of every method with their outcome."""
-    truth = truth_queries(base.log) if truth is None else truth
+    truth = base.keep("truth", lambda: labelled_queries(base.log)) if truth is None else truth
     pairs, out = truth.select("a", "b").distinct(), None
     for m in methods:
         rows = judged(run_method(m, base, pairs, size), truth).withColumn("method", F.lit(m))
@@ -102,7 +158,7 @@ def cross_validate(base: Base, folds: int = 5, methods=("entity_role", "concept_
     """
     code = lambda c: F.length(c) * 7 + F.ascii(F.substring(c, 1, 1)) + F.ascii(F.substring(c, -1, 1)) * 3
     fold = lambda a, b: F.pmod(code(a) * 5 + code(b), F.lit(folds))
-    truth = truth_queries(base.log).withColumn("fold", fold("a", "b"))
+    truth = labelled_queries(base.log).withColumn("fold", fold("a", "b"))
     every = base.pairs.withColumn("fold", fold(F.least("head", "modifier"), F.greatest("head", "modifier")))
     out = None
     for i in range(folds):

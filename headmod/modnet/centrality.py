@@ -73,11 +73,11 @@ def betweenness_sampled(edges: DataFrame, pivots: int, directed: bool = False) -
     return parts.groupBy("domain", "node").agg(F.sum("g").alias("g"))
 
 
-def betweenness_relational(edges: DataFrame, directed: bool = False, most_depth: int = 8) -> DataFrame:
+def betweenness_relational(edges: DataFrame, directed: bool = False) -> DataFrame:
     """domain, node, g by joins: shortest path counts level by level, then the share of paths through each node.
 
     V * V rows a network; the twin of the kernel for checks, and for networks that are better spread than local. Each
-    level is a checkpoint in the shared folder, so plans do not grow with depth. Paths longer than ``most_depth`` raise.
+    level is a checkpoint in the shared folder, so plans do not grow with depth; levels end when no new pair is reached.
     """
     shared_dir(edges.sparkSession)
     step = edges.select("domain", F.col("src").alias("a"), F.col("dst").alias("b"))
@@ -85,16 +85,15 @@ def betweenness_relational(edges: DataFrame, directed: bool = False, most_depth:
         step = step.unionByName(edges.select("domain", F.col("dst").alias("a"), F.col("src").alias("b"))).distinct()
     nodes = step.select("domain", F.explode(F.array("a", "b")).alias("s")).distinct()
     known = nodes.select("domain", "s", F.col("s").alias("t"), F.lit(0).alias("d"), F.lit(1.0).alias("paths"))
-    front = known
-    for d in range(1, most_depth + 2):
+    front, d = known, 0
+    while True:
+        d += 1
         reached = front.join(step.withColumnRenamed("a", "t"), ["domain", "t"]).groupBy("domain", "s", F.col("b").alias("t")).agg(F.sum("paths").alias("paths"))
         new = reached.join(known.select("domain", "s", "t"), ["domain", "s", "t"], "left_anti")
         front = new.select("domain", "s", "t", F.lit(d).alias("d"), "paths").checkpoint()
         if not front.limit(1).count():
             break
         known = known.unionByName(front)
-    else:
-        raise RuntimeError(f"shortest paths are longer than most_depth = {most_depth}")
     known = known.checkpoint()
     first = known.select("domain", "s", F.col("t").alias("v"), F.col("d").alias("d1"), F.col("paths").alias("p1")).where("d1 > 0")
     second = known.select("domain", F.col("s").alias("v"), "t", F.col("d").alias("d2"), F.col("paths").alias("p2")).where("d2 > 0")

@@ -48,3 +48,15 @@ def precision_curve(scores: DataFrame, labels: DataFrame) -> DataFrame:
 def choose_cutoff(curve: DataFrame, min_precision: float = 0.9) -> DataFrame:
     """The largest cutoff whose precision is high enough, as one row: n, score, precision."""
     return curve.where(F.col("precision") >= min_precision - 1e-12).orderBy(F.desc("n")).limit(1).select("n", "score", "precision")
+
+
+def pure_list(scores: DataFrame, labels: DataFrame, min_precision: float = 0.9, most: int = 100_000) -> list[str]:
+    """The terms up to the cutoff, by name: the dictionary that mining and detection use. It is sent with each plan, so its
+    size is checked."""
+    cut = choose_cutoff(precision_curve(scores, labels), min_precision).first()
+    if cut is None:
+        return []
+    terms = scores.where(F.col("score") <= cut["score"] + 1e-9).select("term").orderBy("term").limit(most + 1).collect()
+    if len(terms) > most:
+        raise ValueError(f"more than {most} pure modifiers")
+    return [r.term for r in terms]

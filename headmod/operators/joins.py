@@ -4,6 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import window as W
+
+from headmod.sources.folders import shared_dir
 
 
 def range_join(points: DataFrame, ranges: DataFrame, value: str, low: str, high: str, width: float) -> DataFrame:
@@ -56,3 +59,13 @@ def salted_join(large: DataFrame, small: DataFrame, key: str, salts: int = 16) -
     a = large.withColumn("_salt", F.pmod(F.monotonically_increasing_id(), F.lit(salts)).cast("int"))
     b = small.withColumn("_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     return a.join(b, [key, "_salt"]).drop("_salt")
+
+
+def numbered(df: DataFrame, by: list[str], name: str, start: int = 1) -> DataFrame:
+    """Rows numbered in an order without one global window: a range sort, counts of its partitions, and offsets of those."""
+    part, row = "_part", "_row"
+    shared_dir(df.sparkSession)
+    ranged = df.sort(*by).withColumn(part, F.spark_partition_id()).withColumn(row, F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))).checkpoint()
+    counts = ranged.groupBy(part).agg(F.count("*").alias("_n"))  # a row for each partition
+    before = counts.select(part, (F.sum("_n").over(W.Window.orderBy(part).rowsBetween(W.Window.unboundedPreceding, 0)) - F.col("_n")).alias("_before"))
+    return ranged.join(F.broadcast(before), part).select(*df.columns, (F.col("_before") + F.col(row) + start).alias(name))

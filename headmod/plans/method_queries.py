@@ -4,16 +4,15 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from headmod.apps import ads
-from headmod.detect import graph, multi, online, pair, parse
 from headmod.evaluation import study
+from headmod.evaluation.labels import labelled_queries
 from headmod.functions.text import match_preposition, strip_pure, tokens
 from headmod.modnet import centrality, hierarchy, score
 from headmod.patterns import compress, conflicts, instances, lift
 from headmod.plans import twins as t
 from headmod.plans.rounding import rounded
-from headmod.sources.isa import lexicon, star_isa, text_isa
-from headmod.sources.query_log import LONG_TRAIN, PREPOSITIONAL, TEST, TRAIN, sales_log, table, text_log, within
+from headmod.sources.isa import lexicon, merged, star_isa, text_isa
+from headmod.sources.query_log import PREPOSITIONAL, chat_log, sales_log, table, text_log
 from headmod.taxonomy import clusters, conceptualize, typicality as ty
 
 QUERIES, ORACLES = {}, {}
@@ -109,21 +108,58 @@ def kmedoids_purity(s, d):
     return clusters.purity(clusters.k_medoids(points.select("item", "vec"), 10), points.select("item", "label"))
 
 
-@query()
+def _medoids_sql(k: int = 8, rounds: int = 3) -> str:
+    """k-medoids of concepts by cosine distance, its fixed rounds one after the other."""
+    parts = ["""cvec as (select entity, concept, p_e_c, sqrt(sum(p_e_c * p_e_c) over (partition by concept)) as norm from typ),
+cdist as (select a.concept as a, b.concept as b, 1 - sum(a.p_e_c * b.p_e_c) / (any_value(a.norm) * any_value(b.norm)) as dist from cvec a join cvec b on a.entity = b.entity and a.concept <> b.concept group by 1, 2),
+citems as (select concept as item, sum(n) as weight from typ group by 1)""", f"m0 as (select item as medoid from citems order by weight desc, item limit {k})"]
+    for i in range(rounds):
+        parts.append(f"""near{i} as (select d.a as item, m.medoid, d.dist from cdist d join m{i} m on d.b = m.medoid union all select medoid, medoid, 0.0 from m{i}),
+out{i} as (select it.item, coalesce(x.medoid, (select min(medoid) from m{i})) as medoid from citems it left join (select * from (select *, row_number() over (partition by item order by round(dist, 9), medoid) as r from near{i}) where r = 1) x using (item)),
+saved{i} as (select d.a as item, sum(1 - d.dist) as s from cdist d join out{i} x on x.item = d.a join out{i} y on y.item = d.b where x.medoid = y.medoid group by 1),
+m{i + 1} as (select item as medoid from (select o.item, row_number() over (partition by o.medoid order by round(coalesce(s, 0), 9) desc, o.item) as r from out{i} o left join saved{i} using (item)) where r = 1)""")
+    parts.append(f"clusters as (select item as concept, medoid as cluster from out{rounds - 1})")
+    return ",\n".join(parts)
+
+
+CLUSTERS_SQL = _medoids_sql()
+
+
+def _concept_clusters(s, d):
+    return clusters.concept_clusters(ty.typicality(star_isa(s, d)), 8)
+
+
+@query(t.with_(t.SELVES, CLUSTERS_SQL) + "select concept, cluster as medoid from clusters")
+def kmedoids_clusters(s, d):
+    return _concept_clusters(s, d)
+
+
+@query(t.with_(t.SELVES, t.concepts(1), CLUSTERS_SQL) + "select c.entity, c.concept, coalesce(k.cluster, c.concept) as domain from concepts c left join clusters k using (concept)")
 def kmedoids_concepts(s, d):
     return clusters.domain_of(_concepts(s, d, 1).select("entity", "concept"), clusters.load_clusters(_concept_clusters(s, d)))
 
 
-def _concept_clusters(s, d):
+def _supplied_clusters(s, d):
     """Concepts of one kind as a supplied cluster table: a brand, a type of good, a noun."""
     c = star_isa(s, d).select("concept").distinct()
     kind = F.when(F.col("concept").startswith("brand#"), "brand").when(F.col("concept").endswith(" good"), "good").when(F.col("concept").isin("ring", "bolt", "anvil", "widget", "gear", "gizmo", "plate", "rod"), "part")
     return c.select("concept", F.coalesce(kind, "concept").alias("medoid"))
 
 
-CLUSTERS_SQL = """clusters as (select distinct concept, case when starts_with(concept, 'brand#') then 'brand' when ends_with(concept, ' good') then 'good'
+SUPPLIED_SQL = """clusters as (select distinct concept, case when starts_with(concept, 'brand#') then 'brand' when ends_with(concept, ' good') then 'good'
     when concept in ('ring', 'bolt', 'anvil', 'widget', 'gear', 'gizmo', 'plate', 'rod') then 'part' else concept end as cluster from isa)"""
-ORACLES["kmedoids_concepts"] = t.with_(t.SELVES, t.concepts(1), CLUSTERS_SQL) + "select c.entity, c.concept, coalesce(k.cluster, c.concept) as domain from concepts c left join clusters k using (concept)"
+
+
+@query(t.with_(t.SELVES, t.concepts(1), SUPPLIED_SQL) + "select c.entity, c.concept, coalesce(k.cluster, c.concept) as domain from concepts c left join clusters k using (concept)")
+def domains_supplied(s, d):
+    return clusters.domain_of(_concepts(s, d, 1).select("entity", "concept"), clusters.load_clusters(_supplied_clusters(s, d)))
+
+
+@query(t.with_(t.ISA) + """, doc as (select lang, source, unnest(regexp_extract_all(lower(text), '[a-z]+')) as entity from documents), text_isa as (select entity, concept, count(*) as n from (select entity, unnest([lang, source]) as concept from doc) where concept is not null group by all)
+select entity, concept, round(sum(n), 6) + 0.0 as n from (select entity, concept, n::double as n from isa union all select entity, concept, n * 0.5 from text_isa) group by all""")
+def isa_merged(s, d):
+    """Edges of two evidence sources, the texts at half weight."""
+    return merged((star_isa(s, d), 1.0), (text_isa(s, d), 0.5))
 
 
 # Modifier networks
@@ -258,22 +294,46 @@ def pure_cutoff(s, d):
     return score.choose_cutoff(score.precision_curve(_pure(s, d), pure_labels(s)))
 
 
-PURE = ("red", "blue", "hot", "cold", "old", "new")
+PURE_SQL = f"""{SCORES_SQL},
+{LABELS_SQL},
+curve as (select term, score, row_number() over (order by round(score, 9), term) as n, avg((label > 0)::int) over (order by round(score, 9), term rows between unbounded preceding and current row) as precision from scores join labels_ using (term)),
+pure as (select term from scores where score <= (select score from curve where precision >= 0.9 - 1e-12 order by n desc limit 1) + 1e-9),
+pure_list as (select coalesce(list(term), []) as ps from pure)"""
+
+
+def strip_sql(c: str) -> str:
+    """A text without pure modifiers (``ps`` of pure_list must be joined); one of nothing else is left."""
+    left = f"list_filter(string_split({c}, ' '), lambda w: not list_contains(ps, w))"
+    return f"(case when len({left}) > 0 then array_to_string({left}, ' ') else {c} end)"
+
+
+_PURE: dict = {}
 
 
-@query("""select distinct lower(p_name) as query, case when split_part(lower(p_name), ' ', 1) in ('red', 'blue', 'hot', 'cold', 'old', 'new') then split_part(lower(p_name), ' ', 2) else lower(p_name) end as stripped from part""", "strip_pure")
+def mined_list(s, d) -> tuple[str, ...]:
+    """The pure modifiers below the cutoff of the labelled ranking, as mining and detection use them."""
+    key = (s.sparkContext.applicationId, d)
+    if key not in _PURE:
+        _PURE[key] = tuple(score.pure_list(_pure(s, d), pure_labels(s)))
+    return _PURE[key]
+
+
+@query(t.with_(PURE_SQL) + "select term from pure")
+def pure_mined(s, d):
+    return s.createDataFrame([(x,) for x in mined_list(s, d)], "term string")
+
+
+@query(t.with_(PURE_SQL) + f"select distinct lower(p_name) as query, {strip_sql('lower(p_name)')} as stripped from part, pure_list", "strip_pure")
 def _stripped(s, d):
     q = table(s, d, "part").select(F.lower("p_name").alias("query")).distinct()
-    return q.select("query", F.array_join(strip_pure(tokens(F.col("query")), list(PURE)), " ").alias("stripped"))
+    return q.select("query", F.array_join(strip_pure(tokens(F.col("query")), list(mined_list(s, d))), " ").alias("stripped"))
 
 
 # Instance pairs
 
-PREPS = "('for', 'of', 'with', 'in', 'on', 'at')"
 SPLIT_SQL = f"""freq as (select query, sum(n) as n from log group by query having sum(n) >= 4),
-split as (select query, array_to_string(w[1:i-1], ' ') as head, w[i] as prep, array_to_string(w[i+1:], ' ') as modifier, n from
-    (select query, n, string_split(query, ' ') as w, unnest(range(2, len(string_split(query, ' ')))) as i from freq) where w[i] in {PREPS})"""
-NOISE_SQL = "regexp_matches(query, ' for sale$| for free$|^search for |^looking for ')"
+split as ({t.split_sql('freq')})"""
+NOISE_SQL = t.NOISE
 LEX_SQL = "lex as (select term, sum(n) as freq, bool_or(c) as is_concept from (select entity as term, n, false as c from isa union all select concept, n, true from isa) group by term)"
 TYP_LEX = f"{t.ISA},\n{LEX_SQL}"
 MINED_SQL = f"mined as (select head, modifier, prep, sum(n) as n from split where not {NOISE_SQL} and head in (select term from lex) and modifier in (select term from lex) group by all)"
@@ -312,11 +372,34 @@ def noise_filtered(s, d):
     return instances.drop_noise(sales_log(s, d).where("prep <> ''")).groupBy("query").agg(F.sum("n").alias("n"))
 
 
+PURE_PAIRS_SQL = f"""train_q as (select query, sum(n) as n from log where {t.between(t.TRAIN)} or (template = 't_sup' and {t.between(t.LONG_TRAIN)}) group by query having sum(n) >= 2),
+train_lex as (select entity as term from isa union select concept from isa),
+train_cut as (select {strip_sql('head')} as head, {strip_sql('modifier')} as modifier, prep, sum(n) as n from ({t.split_sql('train_q')}), pure_list where not {NOISE_SQL} group by all),
+train_all as (select * from train_cut where head in (select term from train_lex) and modifier in (select term from train_lex)),
+train_prep as (select head, modifier, prep, n from (select *, max(n) over (partition by prep, least(head, modifier), greatest(head, modifier)) as most from train_all) where n * 10.0 > most),
+pairs as (select head, modifier, sum(n) as n from train_prep group by all)"""
+
+
+def pure_base(s, d):
+    return study.knowledge(s, d, hold_out=False, pure=mined_list(s, d))
+
+
+@query(t.with_(t.LOG, t.CONCEPTS, PURE_SQL, PURE_PAIRS_SQL) + "select head, modifier, n::bigint as n from pairs")
+def instance_pairs_pure(s, d):
+    """Training pairs without the mined pure modifiers."""
+    return pure_base(s, d).pairs
+
+
+@query(t.with_(t.LOG, t.CONCEPTS, PURE_SQL, PURE_PAIRS_SQL, t.patterns()) + "select head_concept, mod_concept, round(score, 6) as score, support::bigint as support from patterns")
+def pattern_scores_pure(s, d):
+    return pure_base(s, d).patterns
+
+
 CONF_SQL = f"cp as (select head, modifier, prep, sum(n) as n from log where template in ({', '.join(repr(x) for x in PREPOSITIONAL)}) group by all)"
 
 
 def _conf_pairs(s, d):
-    return instances.count_pairs(sales_log(s, d).where(F.col("template").isin(*PREPOSITIONAL)), by_prep=True)
+    return instances.count_pairs(sales_log(s, d, PREPOSITIONAL), by_prep=True)
 
 
 def _ratio_sql(where: str, label: str) -> str:
@@ -345,6 +428,23 @@ def conflict_any_instance(s, d):
     return conflicts.conflict_ratio(_conf_pairs(s, d)).select(F.lit("all").alias("scope"), "*")
 
 
+_UNORDERED = "select least(head, modifier) as a, greatest(head, modifier) as b, sum(n) as n, count(distinct head) as ways from cp where head <> modifier group by 1, 2"
+
+
+@query(t.with_(t.LOG, CONF_SQL) + f"""select 'unordered' as scope, count(*) filter (ways = 2) as conflicts, count(*) as pairs, round(count(*) filter (ways = 2) / count(*), 6) as ratio from ({_UNORDERED})
+union all select 'traffic', sum(case when ways = 2 then n else 0 end)::bigint, sum(n)::bigint, round(sum(case when ways = 2 then n else 0 end) / sum(n), 6) from ({_UNORDERED})""")
+def conflict_units(s, d):
+    """The same ratio over unordered pairs, and by traffic."""
+    pairs = _conf_pairs(s, d)
+    rows = conflicts.conflict_ratio(pairs, unit="unordered").select(F.lit("unordered").alias("scope"), "*")
+    return rows.unionByName(conflicts.conflict_ratio(pairs, weighted=True).select(F.lit("traffic").alias("scope"), "*"))
+
+
+@query("select lower(text) as query, count(*) as n from conversations where role = 'user' group by 1")
+def chat_queries(s, d):
+    return chat_log(s, d)
+
+
 @query(t.with_(t.LOG, CONF_SQL) + """select head, modifier, n::bigint as n, n_reverse::bigint as n_reverse from (select head, modifier, sum(n) as n from cp group by all) a
     join (select modifier as head, head as modifier, sum(n) as n_reverse from cp group by all) b using (head, modifier) order by n - n_reverse desc, head, modifier limit 10""")
 def conflict_examples(s, d):
@@ -435,13 +535,14 @@ def pattern_top(s, d):
     return lift.top_patterns(_base(s, d).patterns, 10)
 
 
-PREP_SQL = f"""pp as (select head, modifier, prep, sum(n) as n from log where (template in ({', '.join(repr(x) for x in PREPOSITIONAL)}) and {t.between(TRAIN)}) or (template = 't_sup' and {t.between(LONG_TRAIN)}) group by all),
+PREP_SQL = f"""{t.PAIRS_ALL},
+pp as (select * from train_prep),
 by_prep as (select p.prep, h.concept as head_concept, m.concept as mod_concept, sum(h.affinity * m.affinity * ln(p.n)) as score, count(*) as support from pp p join concepts h on h.entity = p.head join concepts m on m.entity = p.modifier group by 1, 2, 3)"""
 
 
 def _by_prep(s, d):
-    log = sales_log(s, d)
-    return compress.patterns_by_prep(instances.count_pairs(instances.training_rows(log), by_prep=True), _concepts(s, d))
+    base = _base(s, d)
+    return compress.patterns_by_prep(instances.training_mined(base.log, lexicon(base.isa)), base.concepts)
 
 
 @query(t.with_(t.LOG, t.CONCEPTS, PREP_SQL) + "select prep, head_concept, mod_concept, round(score, 6) as score, support, rank from (select *, row_number() over (partition by prep order by round(score, 9) desc, head_concept, mod_concept) as rank from by_prep) where rank <= 5")
@@ -467,8 +568,5 @@ def granularity_report(s, d):
 ev as (select a, b, head, prep, sum(w * score) as e from ways join by_prep on head_concept = hc and mod_concept = mc group by all)
 select a, b, prep, head, round(e, 6) as evidence from (select *, row_number() over (partition by a, b order by round(e, 12) desc, prep desc, head desc) as r from ev where e > 0) where r = 1""")
 def predict_preposition(s, d):
-    from headmod.evaluation.labels import truth_queries
-
-    log = sales_log(s, d)
-    by_prep = compress.patterns_by_prep(instances.count_pairs(instances.training_rows(log), by_prep=True), _concepts(s, d))
-    return compress.predict_preposition(truth_queries(log).select("a", "b").distinct(), _concepts(s, d), by_prep)
+    base = _base(s, d)
+    return compress.predict_preposition(labelled_queries(base.log).select("a", "b").distinct(), base.concepts, _by_prep(s, d))

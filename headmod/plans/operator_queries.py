@@ -95,7 +95,7 @@ def join_asof(s, d):
 
 
 @query("""with p as (select distinct a.l_partkey as a, b.l_partkey as b from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_linenumber < b.l_linenumber where a.l_partkey <> b.l_partkey)
-select a, b from p where exists (select 1 from p q where q.a = p.b and q.b = p.a)""")
+select p.a, p.b from p join (select b as a, a as b from p) q on q.a = p.a and q.b = p.b""")
 def join_self_swap(s, d):
     t = table(s, d, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber")
     a, b = t.alias("a"), t.alias("b")

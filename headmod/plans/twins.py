@@ -2,9 +2,7 @@
 
 from __future__ import annotations
 
-from headmod.sources.query_log import LONG_TRAIN, PREPOSITIONAL, TEST, TRAIN
-
-_QUOTED = ", ".join(f"'{t}'" for t in PREPOSITIONAL)
+from headmod.sources.query_log import LONG_TRAIN, TEST, TRAIN
 
 
 def between(period) -> str:
@@ -57,7 +55,20 @@ def concepts(k: int = 10, mode: str = "joint", name: str = "concepts") -> str:
 
 
 CONCEPTS = f"{SELVES},\n{concepts()}"
-PAIRS_ALL = f"""all_pairs as (select head, modifier, sum(n) as n from log where (template in ({_QUOTED}) and {between(TRAIN)}) or (template = 't_sup' and {between(LONG_TRAIN)}) group by all having sum(n) >= 2)"""
+NOISE = "regexp_matches(query, ' for sale$| for free$|^search for |^looking for ')"
+
+
+def split_sql(source: str, preps: str = "'for', 'of', 'with', 'in', 'on', 'at'") -> str:
+    """Rows of query and n cut at every preposition with words on both sides."""
+    return f"""select query, array_to_string(w[1:i-1], ' ') as head, w[i] as prep, array_to_string(w[i+1:], ' ') as modifier, n from
+    (select query, n, string_split(query, ' ') as w, unnest(range(2, len(string_split(query, ' ')))) as i from {source}) where w[i] in ({preps})"""
+
+
+PAIRS_ALL = f"""train_q as (select query, sum(n) as n from log where {between(TRAIN)} or (template = 't_sup' and {between(LONG_TRAIN)}) group by query having sum(n) >= 2),
+train_lex as (select entity as term from isa union select concept from isa),
+train_all as (select head, modifier, prep, sum(n) as n from ({split_sql('train_q')}) where not {NOISE} and head in (select term from train_lex) and modifier in (select term from train_lex) group by all),
+train_prep as (select head, modifier, prep, n from (select *, max(n) over (partition by prep, least(head, modifier), greatest(head, modifier)) as most from train_all) where n * 10.0 > most),
+all_pairs as (select head, modifier, sum(n) as n from train_prep group by all)"""
 PAIRS = f"""{PAIRS_ALL},
 unseen as (select lower(p_name) as term from part group by 1 having min(p_partkey) % 5 = 0),
 pairs as (select * from all_pairs where head not in (select term from unseen) and modifier not in (select term from unseen))"""
@@ -69,7 +80,12 @@ def patterns(concept_table: str = "concepts", pair_table: str = "pairs", name: s
 
 
 BASE = f"{LOG},\n{CONCEPTS},\n{PAIRS},\n{patterns()}"
-TRUTH = f"""truth as (select query, month, least(head, modifier) as a, greatest(head, modifier) as b, head, modifier, sum(n) as n from log where template in ('t_bare2', 't_bare2s') and {between(TEST)} group by all),
+AUTO = f"""later_q as (select query, sum(n) as n from log where {between(TEST)} group by query),
+later as (select head, modifier, sum(n) as n from ({split_sql('later_q', "'for'")}) where not {NOISE} group by all),
+auto as (select * from later x where head = modifier or not exists (select 1 from later y where y.head = x.modifier and y.modifier = x.head))"""
+TRUTH = f"""{AUTO},
+truth as (select query, month, least(l.head, l.modifier) as a, greatest(l.head, l.modifier) as b, u.head, u.modifier, sum(l.n) as n from log l
+    join auto u on least(u.head, u.modifier) = least(l.head, l.modifier) and greatest(u.head, u.modifier) = greatest(l.head, l.modifier) where template in ('t_bare2', 't_bare2s') and {between(TEST)} group by all),
 test_pairs as (select distinct a, b from truth)"""
 
 

@@ -37,15 +37,15 @@ def facts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.join(part, "l_partkey").join(supplier, "l_suppkey").join(orders, "l_orderkey").join(buyer, "o_custkey").withColumn("url", F.concat(F.lit("part/"), "l_partkey"))
 
 
-def _search(template: str, head, prep: str, modifier, query: Column, extra=None, when: Column | None = None) -> Column:
+def _search(template: str, head, prep: str, modifier, query: Column, extra=None, when: Column | None = None) -> tuple[str, Column]:
     as_col = lambda c: F.lit(None).cast("string") if c is None else F.col(c)
     row = F.struct(
         F.lit(template).alias("template"), as_col(head).alias("head"), F.lit(prep).alias("prep"), as_col(modifier).alias("modifier"), as_col(extra).alias("extra"), query.alias("query")
     )
-    return row if when is None else F.when(when, row)
+    return template, row if when is None else F.when(when, row)
 
 
-def _searches() -> list[Column]:
+def _searches() -> list[tuple[str, Column]]:
     words = lambda *c: F.concat_ws(" ", *(F.lit(x[1:]) if x[0] == "'" else F.col(x) for x in c))
     even, third = F.col("l_linenumber") % 2 == 0, F.col("l_linenumber") % 3
     return [
@@ -69,9 +69,12 @@ def _searches() -> list[Column]:
     ]
 
 
-def searches(lines: DataFrame, *keep: str) -> DataFrame:
-    """One row for each search of each line; co-ordered parts included."""
-    made = lines.select("month", *keep, F.explode(F.filter(F.array(*_searches()), lambda s: s.isNotNull())).alias("s")).select("s.*", "month", *keep)
+def searches(lines: DataFrame, *keep: str, templates: tuple[str, ...] | None = None) -> DataFrame:
+    """One row for each search of each line; co-ordered parts included. Only named templates are made, if any are named."""
+    wanted = [s for name, s in _searches() if templates is None or name in templates]
+    made = lines.select("month", *keep, F.explode(F.filter(F.array(*wanted), lambda s: s.isNotNull())).alias("s")).select("s.*", "month", *keep) if wanted else None
+    if templates is not None and "t_with" not in templates:
+        return made
     a = lines.select("l_orderkey", F.col("l_linenumber").alias("i"), F.col("name").alias("head"), "month", *keep)
     b = lines.select("l_orderkey", F.col("l_linenumber").alias("j"), F.col("name").alias("modifier"))
     both = a.join(b, "l_orderkey").where("i < j and head <> modifier")  # at most seven lines an order
@@ -79,12 +82,12 @@ def searches(lines: DataFrame, *keep: str) -> DataFrame:
         F.lit("t_with").alias("template"), "head", F.lit("with").alias("prep"), "modifier", F.lit(None).cast("string").alias("extra"),
         F.concat_ws(" ", "head", F.lit("with"), "modifier").alias("query"), "month", *keep,
     )
-    return made.unionByName(both)
+    return both if made is None else made.unionByName(both)
 
 
-def sales_log(spark: SparkSession, sf_dir: str) -> DataFrame:
+def sales_log(spark: SparkSession, sf_dir: str, templates: tuple[str, ...] | None = None) -> DataFrame:
     """The templated log with traffic: template, head, prep, modifier, extra, query, month, n."""
-    return searches(facts(spark, sf_dir)).groupBy(*LOG_COLUMNS).agg(F.count("*").alias("n"))
+    return searches(facts(spark, sf_dir), templates=templates).groupBy(*LOG_COLUMNS).agg(F.count("*").alias("n"))
 
 
 def click_log(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
 
+from headmod.sources.folders import shared_dir
+
 
 def concept_distance(typ: DataFrame) -> DataFrame:
     """Cosine and Jaccard distance of concepts that share an entity (vectors of P(e|c)); others are at distance 1.
@@ -99,6 +101,40 @@ def k_medoids(points: DataFrame, k: int, rounds: int = 10, item: str = "item", v
     return assign_medoids(points, medoids, item, vec)
 
 
+def k_medoids_sparse(distances: DataFrame, items: DataFrame, k: int, rounds: int = 3) -> DataFrame:
+    """item, medoid, dist of k-medoids over items whose distances are 1 but for the listed pairs: concept vectors.
+
+    ``distances(a, b, dist)`` holds pairs with a < b; ``items(item, weight)`` all items. Start: the k heaviest items, ties by
+    name. Vectors are never made dense: an item joins the medoid it is listed with at the least distance (or the first
+    medoid, at 1), and a cluster's medoid has the least sum, which is the cluster's size less what its listed pairs save.
+    Rounds are fixed and each is written, so only the k medoids are ever broadcast.
+    """
+    shared_dir(items.sparkSession)
+    both = distances.select("a", "b", "dist").unionByName(distances.select(F.col("b").alias("a"), F.col("a").alias("b"), "dist")).checkpoint()
+    medoids = items.orderBy(F.desc("weight"), "item").limit(k).select(F.col("item").alias("medoid"))
+    out = None
+    for i in range(rounds):
+        near = both.join(F.broadcast(medoids), F.col("b") == F.col("medoid")).select(F.col("a").alias("item"), "medoid", "dist")
+        own = medoids.select(F.col("medoid").alias("item"), "medoid", F.lit(0.0).alias("dist"))
+        first = F.broadcast(medoids.agg(F.min("medoid").alias("first")))
+        best = near.unionByName(own).groupBy("item").agg(F.min(F.struct(F.round("dist", 9).alias("r"), "medoid", "dist")).alias("x"))
+        out = items.join(first).join(best, "item", "left").select("item", F.coalesce("x.medoid", "first").alias("medoid"), F.coalesce("x.dist", F.lit(1.0)).alias("dist"))
+        out = out.checkpoint()
+        if i + 1 < rounds:
+            side = lambda c: out.select(F.col("item").alias(c), F.col("medoid").alias(f"m_{c}"))  # noqa: E731, B023
+            saved = both.join(side("a"), "a").join(side("b"), "b").where("m_a = m_b").groupBy(F.col("a").alias("item")).agg(F.sum(1 - F.col("dist")).alias("saved"))
+            rows = out.join(saved, "item", "left").withColumn("saved", F.round(F.coalesce("saved", F.lit(0.0)), 9))
+            medoids = rows.groupBy("medoid").agg(F.min(F.struct((-F.col("saved")).alias("s"), "item")).alias("x")).select(F.col("x.item").alias("medoid"))
+    return out
+
+
+def concept_clusters(typ: DataFrame, k: int, rounds: int = 3) -> DataFrame:
+    """concept, medoid: k-medoids of concepts by cosine distance of their entity vectors."""
+    distances = concept_distance(typ).select(F.col("concept_a").alias("a"), F.col("concept_b").alias("b"), F.col("cosine_distance").alias("dist"))
+    items = typ.groupBy(F.col("concept").alias("item")).agg(F.sum("n").alias("weight"))
+    return k_medoids_sparse(distances, items, k, rounds).select(F.col("item").alias("concept"), "medoid")
+
+
 def load_clusters(clusters: DataFrame) -> DataFrame:
     """Supplied clusters as concept, cluster (named by its medoid)."""
     return clusters.select("concept", F.col("medoid").alias("cluster")).dropDuplicates(["concept"])

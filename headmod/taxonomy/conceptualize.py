@@ -24,3 +24,10 @@ def conceptualize(typ: DataFrame, k: int = 10, mode: str = "joint", selves: Data
         rows = rows.where("entity <> concept").unionByName(own)
     order = W.Window.partitionBy("entity").orderBy("later", F.desc(F.round("affinity", 12)), "concept")
     return rows.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("entity", "concept", "rank", "affinity")
+
+
+def with_unseen(concepts: DataFrame, terms: DataFrame) -> DataFrame:
+    """Concepts with those of terms that have none, taken from their last word: the kind that the longer term names."""
+    last = terms.select("term", F.element_at(F.split("term", " "), -1).alias("entity")).join(concepts.select(F.col("entity").alias("term")).distinct(), "term", "left_anti")
+    added = last.join(concepts, "entity").select(F.col("term").alias("entity"), *(c for c in concepts.columns if c != "entity"))
+    return concepts.unionByName(added)
