@@ -304,7 +304,7 @@ def place_tiles(members: DataFrame, tile: int, tile_shingles: int) -> DataFrame:
     spots = sizes.select("block", "n", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.struct("g", "h", F.when(F.col("parts") > 1, F.col("n")).otherwise(0).alias("own")).alias("spot"))
     spots = spots.withColumn("tile", F.dense_rank().over(W.Window.partitionBy("block").orderBy("spot", "part")))
     tiles = spots.groupBy("block", "n").agg(F.transform(F.array_sort(F.collect_list(F.struct("part", "tile"))), lambda x: x["tile"]).alias("tiles"))
-    tiles = saved(tiles.join(counts, ["block", "n"]), "tile-numbers")
+    tiles = written(tiles.join(counts, ["block", "n"]), "tile-numbers")
     placed = split_join(members, tiles.drop("c"), ["block", "n"], hot_keys(tiles, ["block", "n"], count="c"))
     return placed.withColumn("tile", F.get("tiles", F.pmod(F.xxhash64("digest"), F.size("tiles")).cast("int"))).drop("tiles")
 
@@ -326,7 +326,7 @@ def near_duplicates(
     classes = written(classes, "classes", 50_000)
 
     entries = classes.select("digest", F.posexplode("bands").alias("band", "hash"))
-    buckets = saved(entries.groupBy("band", "hash").agg(F.min("digest").alias("first"), F.count("*").alias("n")).where("n > 1"), "buckets")
+    buckets = written(entries.groupBy("band", "hash").agg(F.min("digest").alias("first"), F.count("*").alias("n")).where("n > 1"), "buckets", 1_000_000)
     edges = split_join(entries, buckets.drop("n"), ["band", "hash"], hot_keys(buckets, ["band", "hash"])).where("digest <> first")
     blocks = connected_components(edges.select(F.col("digest").alias("a"), F.col("first").alias("b")))
     members = blocks.join(classes.drop("bands"), blocks.node == classes.digest).select("digest", "rep", "copies", "n", F.col("component").alias("block"))
@@ -372,7 +372,7 @@ def keep_one(docs: DataFrame, key: str = "doc_id", text: str = "text", **options
     first = F.col(key).eqNullSafe(F.col("class_id")) & (F.col("text_hash") == F.col("class_hash"))
     names = lambda df: df.select(F.col(key).alias(k), F.col("text_hash").alias(t))
     left = docs.join(names(found.where(~first)).distinct(), same, "left_anti")
-    twice = saved(names(found.groupBy(key, "text_hash").agg(F.count("*").alias("n")).where("n > 1")), "repeated")
+    twice = written(names(found.groupBy(key, "text_hash").agg(F.count("*").alias("n")).where("n > 1")), "repeated")
     if not twice.limit(1).count():
         return left
     return left.join(twice, same, "left_anti").unionByName(left.join(twice, same, "left_semi").dropDuplicates([key, text]))

@@ -30,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from headmod.llm.common import filesystem, fresh_folder, hot_keys, read_table, saved, split_join
+from headmod.llm.common import filesystem, fresh_folder, hot_keys, read_table, split_join, written
 
 #: Fixed numbers of the seekable format.
 SKIPPABLE, SEEKABLE = 0x184D2A5E, 0x8F92EAB1
@@ -128,8 +128,8 @@ def mark_revisits(pages: DataFrame, key: str = "page_id", url: str = "url", payl
     rows = pages.select(F.col(key).alias("k"), F.col(url).alias("url"), F.col(payload).alias("payload"), F.sha1(data).alias("digest"), F.octet_length(data).cast("long").alias("bytes"))
     slim = rows.select("k", "url", "digest", "bytes")
     most = slim.where(F.col("bytes") >= least_bytes).groupBy("digest").agg(F.max(F.struct("k", "url")).alias("top"), F.count("*").alias("n")).where("n > 1")
-    most = saved(most.select("digest", F.col("top.k").alias("most"), F.col("top.url").alias("first_url"), "n"), "responses")
-    again = saved(slim.groupBy("k", "url", "digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("k").alias("rk"), F.col("url").alias("ru"), F.col("digest").alias("rd")), "repeats")
+    most = written(most.select("digest", F.col("top.k").alias("most"), F.col("top.url").alias("first_url"), "n"), "responses")
+    again = written(slim.groupBy("k", "url", "digest").agg(F.count("*").alias("n")).where("n > 1").select(F.col("k").alias("rk"), F.col("url").alias("ru"), F.col("digest").alias("rd")), "repeats")
     if again.limit(1).count():
         same = F.col("k").eqNullSafe(F.col("rk")) & F.col("url").eqNullSafe(F.col("ru")) & (F.col("digest") == F.col("rd"))
         one = rows.join(again, same, "left_semi").groupBy("k", "url", "digest", "bytes").agg(F.first("payload").alias("payload"), F.count("*").alias("n"))
