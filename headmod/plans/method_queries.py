@@ -96,10 +96,10 @@ def concept_distance(s, d):
 
 
 @query("""select item, medoid, round(dist, 6) as dist from (select p.vec_id as item, m.vec_id as medoid, list_distance(p.embedding::double[], m.embedding::double[]) as dist,
-    row_number() over (partition by p.vec_id order by list_distance(p.embedding::double[], m.embedding::double[]), m.vec_id) as r from embeddings p join embeddings m on m.vec_id < 10) where r = 1""")
+    row_number() over (partition by p.vec_id order by list_distance(p.embedding::double[], m.embedding::double[]), m.vec_id) as r from embeddings p join embeddings m on m.vec_id % 20 = 0) where r = 1""")
 def medoid_assign(s, d):
     points = table(s, d, "embeddings").select(F.col("vec_id").alias("item"), F.col("embedding").alias("vec"))
-    return clusters.assign_medoids(points, points.where("item < 10"))
+    return clusters.assign_medoids(points, points.where("item % 20 = 0"))
 
 
 @query()
@@ -310,6 +310,10 @@ def strip_sql(c: str) -> str:
 _PURE: dict = {}
 
 
+def forget() -> None:
+    _PURE.clear()
+
+
 def mined_list(s, d) -> tuple[str, ...]:
     """The pure modifiers below the cutoff of the labelled ranking, as mining and detection use them."""
     key = (s.sparkContext.applicationId, d)

@@ -103,10 +103,12 @@ def join_self_swap(s, d):
     return joins.swapped(pairs, "a", "b")
 
 
-@query("select e.event_type, count(*) as n from events e join events g on e.event_type = g.event_type and g.event_id < 20 group by 1")
+@query("select e.event_type, count(*) as n, count(*) filter (value > mean) as above from events e join (select event_type, avg(value) as mean from events group by 1) g using (event_type) group by 1")
 def join_salted(s, d):
+    """Few hot keys: every event against the mean of its type."""
     e = table(s, d, "events")
-    return joins.salted_join(e.select("event_type", "event_id"), e.where("event_id < 20").select("event_type"), "event_type", 8).groupBy("event_type").agg(F.count("*").alias("n"))
+    mean = e.groupBy("event_type").agg(F.avg("value").alias("mean"))
+    return joins.salted_join(e.select("event_type", "value"), mean, "event_type", 8).groupBy("event_type").agg(F.count("*").alias("n"), F.count_if(F.col("value") > F.col("mean")).alias("above"))
 
 
 @query("select n_name, c.c_custkey from nation, lateral (select c_custkey from customer where c_nationkey = n_nationkey order by c_acctbal desc, c_custkey limit 2) c")
@@ -311,12 +313,11 @@ def json_funcs(s, d):
     return table(s, d, "events").select("event_id", F.try_variant_get(F.parse_json("props"), "$.k", "bigint").alias("k"), F.get_json_object("props", "$.k").alias("k_text"), F.get_json_object("props", "$.none").alias("missing"))
 
 
-@query("select a.vec_id as a, b.vec_id as b, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 5) as cosine from embeddings a join embeddings b on b.vec_id < 5")
+@query("select a.vec_id as a, b.vec_id as b, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 5) as cosine from embeddings a join embeddings b on b.vec_id % 20 = 0")
 def vector_cosine(s, d):
     e = table(s, d, "embeddings")
-    few = e.where("vec_id < 5").agg(F.collect_list(F.struct(F.col("vec_id").alias("b"), F.col("embedding").alias("v"))).alias("q"))  # stated queries against all rows
-    rows = e.join(F.broadcast(few)).select(F.col("vec_id").alias("a"), "embedding", F.explode("q").alias("q"))
-    return rows.select("a", "q.b", F.round(vectors.cosine(F.col("embedding"), F.col("q.v")), 5).alias("cosine"))
+    rows = joins.against_blocks(e.select(F.col("vec_id").alias("a"), "embedding"), e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("b"), F.col("embedding").alias("v")))  # stated queries
+    return rows.select("a", "b", F.round(vectors.cosine(F.col("embedding"), F.col("v")), 5).alias("cosine"))
 
 
 @query("select page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) as title, length(regexp_replace(html, '<[^>]*>', ' ', 'g'))::bigint as plain, regexp_extract(url, '^[a-z]+://([^/]+)', 1) as host from pages")

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from headmod.detect import local
+from headmod.evaluation import study
+from headmod.plans import twins as t
 from headmod.plans.rounding import rounded
 from headmod.sources import files, kb
 from headmod.sources.folders import fresh_folder
@@ -76,15 +79,20 @@ def stream_state(s, d):
     return windows.finished(windows.running_counts(windows.event_stream(s, d)), "update").groupBy("user_id").agg(F.max("n").alias("n"))
 
 
-@query("""with q as (select event_id, lower(p_name) || ' for ' || (['automobile', 'building', 'furniture', 'machinery', 'household'])[(event_id % 5 + 1)::int] as query from events join part on p_partkey = event_id % 64 + 1)
-select split_part(query, ' for ', 1) as head, count(*) as n from q group by 1""")
+MARKETS = ("automobile", "building", "furniture", "machinery", "household")
+_MARKET_SQL = ", ".join(f"'{x}'" for x in MARKETS)
+
+
+@query(t.with_(t.BASE, f"""ev as (select event_id, lower(p_name) as name, ([{_MARKET_SQL}])[(event_id % 5 + 1)::int] as market from events join part on p_partkey = event_id % 64 + 1),
+test_pairs as (select distinct least(name, market) as a, greatest(name, market) as b from ev)""", t.evidence()) + """select case when f_ab > f_ba + 1e-12 then a when f_ba > f_ab + 1e-12 then b end as head, count(*) as n
+from ev join f on a = least(name, market) and b = greatest(name, market) group by 1""")
 def stream_detect(s, d):
-    """Prepositional queries of a stream meet the verdicts of a static table."""
-    market = F.element_at(F.array(*map(F.lit, ("automobile", "building", "furniture", "machinery", "household"))), (F.col("event_id") % 5 + 1).cast("int"))
+    """Bare searches of a stream, decided by the detector as they come."""
+    market = F.element_at(F.array(*map(F.lit, MARKETS)), (F.col("event_id") % 5 + 1).cast("int"))
     part = table(s, d, "part").select("p_partkey", F.lower("p_name").alias("name"))
-    q = windows.event_stream(s, d).withColumn("p_partkey", F.col("event_id") % 64 + 1).join(part, "p_partkey").select(F.concat("name", F.lit(" for "), market).alias("query"))
-    verdicts = table(s, d, "part").select(F.lower("p_name").alias("head")).distinct().select("head", F.explode(F.array(*map(F.lit, ("automobile", "building", "furniture", "machinery", "household")))).alias("m")).select(F.concat("head", F.lit(" for "), "m").alias("query"), "head")
-    return windows.finished(windows.detected_stream(q, verdicts)).groupBy("head").agg(F.count("*").alias("n"))
+    q = windows.event_stream(s, d).withColumn("p_partkey", F.col("event_id") % 64 + 1).join(part, "p_partkey").select(F.concat_ws(" ", "name", market).alias("query"))
+    detector = local.offline(study.knowledge(s, d), [], local.no_priors(s))
+    return windows.finished(local.detect_rows(q, detector)).groupBy("head").agg(F.count("*").alias("n"))
 
 
 # Sources and sinks

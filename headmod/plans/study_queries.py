@@ -615,9 +615,8 @@ query(_ablate_sql(DEPTHS), "ablate_k")(lambda s, d: _ablate(s, d, DEPTHS))
 
 
 @query(t.with_(t.LOG, t.TRUTH) + """, clicks as (select query, template, head, modifier, url, count(*) as clicks from searches group by all),
-pop as (select url from clicks group by url having count(distinct query) <= 10000),
-bare as (select distinct least(head, modifier) as a, greatest(head, modifier) as b, url from clicks join pop using (url) where template in ('t_bare2', 't_bare2s')),
-told as (select least(head, modifier) as a, greatest(head, modifier) as b, head, url, clicks from clicks join pop using (url) where template in ('t_for', 't_rev', 't_sup')),
+bare as (select distinct least(head, modifier) as a, greatest(head, modifier) as b, url from clicks where template in ('t_bare2', 't_bare2s')),
+told as (select least(head, modifier) as a, greatest(head, modifier) as b, head, url, clicks from clicks where template in ('t_for', 't_rev', 't_sup')),
 votes as (select a, b, sum(case when head = a then clicks else 0 end)::bigint as votes_a, sum(case when head = b then clicks else 0 end)::bigint as votes_b from bare join test_pairs using (a, b) join told using (a, b, url) group by a, b)
 select a, b, votes_a, votes_b, case when votes_a > votes_b then a when votes_b > votes_a then b end as head from votes""")
 def click_votes(s, d):

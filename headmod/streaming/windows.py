@@ -81,8 +81,3 @@ def running_counts(events: DataFrame, silent_days: int | None = None) -> DataFra
         yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
 
     return events.select("user_id").groupBy("user_id").applyInPandasWithState(update, "user_id long, n long", "n long", "update", timeout)
-
-
-def detected_stream(queries: DataFrame, verdicts: DataFrame) -> DataFrame:
-    """Queries of a stream with the verdicts of a knowledge base: a join of a stream and a table."""
-    return queries.join(verdicts, "query", "left")
