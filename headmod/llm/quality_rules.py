@@ -2,8 +2,9 @@
 
 Works on whole texts in one Arrow pass, without a shuffle. A null or empty text has
 no words: its counts are 0, it fails the base rule and is not kept. Repeated rows
-give repeated results; columns of the input besides ``text`` and the named keys
-are ignored, so clashing names do no harm.
+give repeated results, equal lines after the first of a text count as repeated; an empty table gives no rows and a text of any
+length is read whole. Columns of the input besides ``text`` and the named keys are ignored, so clashing names do no harm.
+Sentences may end in Latin or East Asian marks, and the boilerplate phrases are of four languages.
 """
 
 from __future__ import annotations
@@ -21,11 +22,14 @@ from headmod.llm.common import WORD, read_table, sliced
 BOILERPLATE = (
     "all rights reserved", "cookie policy", "privacy policy", "terms of use", "terms of service",
     "click here", "sign in", "log in", "subscribe to", "enable javascript", "lorem ipsum", "share this",
+    "tous droits réservés", "mentions légales", "politique de confidentialité", "cliquez ici",
+    "alle rechte vorbehalten", "datenschutzerklärung", "nutzungsbedingungen", "hier klicken",
+    "todos los derechos reservados", "aviso legal", "política de privacidad", "haga clic aquí",
 )
 #: Closing characters that may follow the end mark of a sentence, and the marks.
-SENTENCE_END = r"[.!?…:;][\"'»”’)\]]*$"
+SENTENCE_END = r"[.!?…:;。！？：；][\"'»”’)\]」』]*$"
 #: A sentence's end within a line; a long line that has one is prose, even if its own end was cut off.
-INNER_END, PROSE_WORDS = r"[.!?…][ \t]", 20
+INNER_END, PROSE_WORDS = r"([.!?…][ \t]|[。！？])", 20
 #: Two or more end marks or symbols in a row at a word's end, as in noise lines.
 NOISY_WORD = r"(!!+|\?\?+|[#*$%&|<>]+)$"
 SYMBOLS = "#*$%&|<>"
@@ -141,7 +145,7 @@ covered as (select r, count(distinct p) as n from (select r, unnest([i, i + 1, i
 ln as (select r, pos, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') as w from
     (select r, unnest(string_split(t, chr(10))) as line, generate_subscripts(string_split(t, chr(10)), 1) as pos from d)),
 ruled as (select r, line, len(w) as n, row_number() over (partition by r, line order by pos) > 1 as dup,
-    (not regexp_matches(rtrim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), '[.!?…:;]["''»”’)\]]*$') and not (len(w) >= 20 and regexp_matches(line, '[.!?…][ \t]')))
+    (not regexp_matches(rtrim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), '[.!?…:;。！？：；]["''»”’)\]」』]*$') and not (len(w) >= 20 and regexp_matches(line, '([.!?…][ \t]|[。！？])')))
     or 3 * len(list_filter(w, lambda x: regexp_matches(x, '(!!+|\?\?+|[#*$%&|<>]+)$'))) > len(w)
     or (len(regexp_extract_all(line, '[|›»·•]')) >= 3 and 4 * len(regexp_extract_all(line, '[|›»·•]')) >= len(w))
     or {_PHRASES} as bad from ln where len(w) > 0),
