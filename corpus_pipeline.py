@@ -2,6 +2,11 @@
 
 Every stage takes (spark, docs, sf_dir) and works on all that its predecessor kept; all but the last return
 the columns of documents. ``run`` writes each stage's rows to the shared folder and reads them for the next.
+
+Every stage takes nulls in any column, empty and very long texts, repeated rows, empty tables and columns of any name, as
+its operator's docstring states: null and empty texts are scored, are no copies of each other, overlap nothing and hold no
+secrets, but have no words for the mix, which does not take them. An empty table stays empty. Of rows that repeat each
+other one is left after the second stage.
 """
 
 from __future__ import annotations
