@@ -4,6 +4,7 @@ import hashlib
 import os
 from pathlib import Path
 
+import corpus_pipeline
 import pytest
 
 from headmod.llm import chat_format, decontaminate, licenses, mixing, near_duplicates, quality_classifier, quality_rules, secrets, substring_dedup, warc_bundles
@@ -168,3 +169,33 @@ def test_warc(spark):
 def test_digests_are_of_the_contract(spark):
     assert warc_bundles.payload_digest(b"") == "3I42H3S6NNFQ2MSVX7XZKYAYSCX5QBYJ"
     assert hashlib.sha256(b"").hexdigest() == spark.sql("select sha2('', 256) as h").first().h
+
+
+def test_pipeline_stages_take_every_case(spark, sf_dir):
+    kind = "doc_id long, text string, lang string, source string, n_chars long, _score double, _gone long, h long, k string"
+    rows = [(i, t, lang, src, n, 0.5, i, 1, "x") for i, t, lang, src, n, *_ in ROWS]
+    for docs in (spark.createDataFrame(rows, kind), spark.createDataFrame([], kind)):
+        for name, stage in corpus_pipeline.STAGES:
+            out = stage(spark, docs, sf_dir)
+            found = out.collect()
+            assert out.columns == docs.columns or name == "source_mixing"
+            assert len(found) <= len(rows) and (docs.limit(1).count() or not found)
+            if name == "ngram_jaccard_join" and found:
+                assert sorted(str(r.doc_id) for r in found) == ["1", "2", "3", "4", "5", "7", "None"]
+            if name == "source_mixing" and found:
+                assert all(r.text and r.taken > 0 for r in found)
+
+
+def test_long_texts(spark):
+    """Whole texts of millions of characters pass through the operators that hold a row each."""
+    known = licenses.known_licenses(spark)
+    licence = licenses.KNOWN[1][1]
+    rows = [(1, licence + " " * 2_000_000), (2, licence + LONG * 3)]
+    assert {r.doc_id: r.license_id for r in licenses.match_licenses(spark.createDataFrame(rows, "doc_id long, text string"), known).collect()} == {1: "MIT", 2: None}
+    turns = spark.createDataFrame([(1, 0, "user", LONG), (1, 1, "assistant", "a"), (2, 0, "user", "x"), (2, 1, "assistant", LONG)], "conv_id long, turn long, role string, text string")
+    got = {r.pair_id: r for r in chat_format.format_preferences(chat_format.swapped_answers(turns)).collect()}
+    assert LONG in got[1].prompt and LONG in got[1].rejected and got[1].rejected_mask[0].stop - got[1].rejected_mask[0].start == len(LONG) + len("<|end|>")
+    folder = fresh_folder(spark, "warc")
+    pages = spark.createDataFrame([(1, "u", LONG * 3), (2, "v", "x")], "page_id long, url string, html string")
+    read = warc_bundles.read_bundles(warc_bundles.write_bundles(pages, folder, frame_bytes=1000), folder).collect()
+    assert {r.key: len(r.payload) for r in read} == {"1": 3 * len(LONG), "2": 1}

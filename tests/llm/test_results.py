@@ -270,8 +270,9 @@ def test_classifier_on_held_out_rows(spark):
     good, bad = (found[found.quality == q].score.to_numpy() for q in (1, 0))
     assert (good[:, None] > bad[None, :]).mean() > 0.99
     assert (found.predicted == found.quality).mean() > 0.97 and (good >= 0.5).mean() > 0.99
-    again = registry.queries()["op7_quality_classifier"](spark, d).agg(F.sum("score")).first()[0]
-    assert again == pytest.approx(registry.queries()["op7_quality_classifier"](spark, d).agg(F.sum("score")).first()[0])
+    scores = lambda: {r.doc_id: r.score for r in registry.queries()["op7_quality_classifier"](spark, d).collect()}
+    once, again = scores(), scores()
+    assert once.keys() == again.keys() and max(abs(once[k] - again[k]) for k in once) < 1e-6
 
 
 def test_mix(spark):
