@@ -139,11 +139,13 @@ class LocalDetector:
 
 def detect_rows(queries: DataFrame, detector: LocalDetector) -> DataFrame:
     """Verdicts of a table or a stream of queries; the detector is broadcast once, rows stay where they are."""
-    sent = queries.sparkSession.sparkContext.broadcast(detector)
+    sent = queries.sparkSession.sparkContext.broadcast(vars(detector))  # plain dictionaries, so workers need no package
 
     def run(batches):
+        own = object.__new__(LocalDetector)
         for pdf in batches:
-            out = [(q, *sent.value.detect(q)) for q in pdf["query"]]
+            vars(own).update(sent.value)
+            out = [(q, *own.detect(q)) for q in pdf["query"]]
             yield pd.DataFrame(out, columns=["query", "head", "heads", "modifiers", "removed", "rule"])
 
     return queries.select("query").mapInPandas(run, SCHEMA)

@@ -13,6 +13,7 @@ from headmod.evaluation.labels import labelled_queries
 from headmod.evaluation.measures import judged, rates
 from headmod.patterns.instances import training_pairs
 from headmod.patterns.lift import score_patterns_factorised, top_patterns
+from headmod.sources.folders import dropped, stored
 from headmod.sources.isa import lexicon, star_isa
 from headmod.sources.query_log import sales_log, table
 from headmod.taxonomy.conceptualize import conceptualize
@@ -36,49 +37,43 @@ class Base:
     extra: dict = field(default_factory=dict)
 
     def keep(self, name: str, make) -> DataFrame | tuple:
-        """A table (or tuple of tables) that several measures read, made once and kept until the base is forgotten."""
+        """A table (or tuple of tables) that several measures read, written to the shared folder once."""
         if name not in self.extra:
             made = make()
-            self.extra[name] = tuple(d.persist() for d in made) if isinstance(made, tuple) else made.persist()
+            self.extra[name] = tuple(stored(d, name) for d in made) if isinstance(made, tuple) else stored(made, name)
         return self.extra[name]
 
-    def release(self) -> None:
-        for d in (self.concepts, self.pairs, self.patterns, *(x for v in self.extra.values() for x in (v if isinstance(v, tuple) else (v,)))):
-            d.unpersist()
-        self.extra.clear()
+    def tables(self) -> list[DataFrame]:
+        return [self.isa, self.concepts, self.pairs, self.patterns, *(x for v in self.extra.values() for x in (v if isinstance(v, tuple) else (v,)))]
 
 
-#: Bases and logs that stay kept, the last few used: session, folder and options to table.
+#: Bases and logs of this session by folder and options. They are files of the shared folder, so nothing stays in memory.
 _BASES: dict = {}
 _LOGS: dict = {}
-MOST_BASES, MOST_LOGS = 3, 1
 
 
-def _remember(kept: dict, key: tuple, most: int, make, release):
-    if key in kept:
-        kept[key] = kept.pop(key)
-        return kept[key]
-    for old in [k for k in kept if k[0] != key[0]]:  # another session's tables ended with it
+def _remember(kept: dict, key: tuple, make):
+    for old in [k for k in kept if k[0] != key[0]]:  # of a session that has ended
         del kept[old]
-    while len(kept) >= most:
-        release(kept.pop(next(iter(kept))))
-    kept[key] = make()
+    if key not in kept:
+        kept[key] = make()
     return kept[key]
 
 
 def forget() -> None:
-    """Release every kept table."""
+    """Delete the tables of every base and log; what was not collected yet can no longer be read."""
     for b in _BASES.values():
-        b.release()
+        for d in b.tables():
+            dropped(d)
     for log in _LOGS.values():
-        log.unpersist()
+        dropped(log)
     _BASES.clear()
     _LOGS.clear()
 
 
 def shared_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The templated log, kept for the base tables that are made of it."""
-    return _remember(_LOGS, (spark.sparkContext.applicationId, sf_dir), MOST_LOGS, lambda: sales_log(spark, sf_dir).persist(), lambda d: d.unpersist())
+    """The templated log, written once for the base tables that are made of it."""
+    return _remember(_LOGS, (spark.sparkContext.applicationId, sf_dir), lambda: stored(sales_log(spark, sf_dir), "log"))
 
 
 def unseen_names(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -96,24 +91,23 @@ def knowledge(spark: SparkSession, sf_dir: str, k: int = 10, mode: str = "joint"
     """What the methods learn from: pairs mined from the texts of the training months (noise, unknown terms and rare inner
     directions removed; pure modifiers too, where they are given), lifted to patterns.
 
-    Its tables are kept by the executors, since every method and measure reads them; the last ``MOST_BASES`` stay, older ones
-    are released.
+    Its tables are written to the shared folder, since every method and measure reads them.
     """
 
     def make() -> Base:
-        isa = star_isa(spark, sf_dir)
+        isa = stored(star_isa(spark, sf_dir), "isa")
         typ = typicality(isa)
         selves = self_concepts(isa, concept_entropy(typ))
-        concepts = conceptualize(typ, k, mode, selves).persist()
+        concepts = stored(conceptualize(typ, k, mode, selves), "concepts")
         log = shared_log(spark, sf_dir)
         pairs = training_pairs(log, lexicon(isa), min_freq, list(pure))
         if hold_out:
             pairs = without_terms(pairs, unseen_names(spark, sf_dir))
-        pairs = pairs.persist()
-        return Base(isa, typ, selves, concepts, pairs, score_patterns_factorised(pairs, concepts).persist(), log)
+        pairs = stored(pairs, "pairs")
+        return Base(isa, typ, selves, concepts, pairs, stored(score_patterns_factorised(pairs, concepts), "patterns"), log)
 
     key = (spark.sparkContext.applicationId, sf_dir, k, mode, hold_out, min_freq, pure)
-    return _remember(_BASES, key, MOST_BASES, make, lambda b: b.release())
+    return _remember(_BASES, key, make)
 
 
 def run_method(method: str, base: Base, pairs: DataFrame, size: int | None = None) -> DataFrame:

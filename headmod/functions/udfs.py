@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 
 def word_lengths():
+    """Lengths by a Pandas UDF: a demonstration of the form only, the built-in function is faster."""
+
     @F.pandas_udf("long")
     def run(text: pd.Series) -> pd.Series:
         return text.fillna("").str.len()

@@ -65,7 +65,7 @@ def against_blocks(rows: DataFrame, queries: DataFrame, block: int = 256) -> Dat
     """Every row with every one of a stated set of queries: the queries are packed in blocks, rows meet blocks by equality."""
     blocks = max(1, -(-queries.count() // block))
     packed = queries.groupBy(F.pmod(F.xxhash64(*queries.columns), F.lit(blocks)).alias("_block")).agg(F.collect_list(F.struct(*queries.columns)).alias("_q"))  # about a block each
-    met = rows.withColumn("_block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).cast("long")).join(packed, "_block")
+    met = rows.withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).join(packed, "_block")
     return met.select(*rows.columns, F.explode("_q").alias("_q")).select(*rows.columns, "_q.*")
 
 

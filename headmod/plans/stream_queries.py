@@ -143,6 +143,18 @@ def kb_round_trip(s, d):
     return s.sql("select entity, concept, n from isa").join(nouns, F.col("concept") == F.col("noun")).select("entity", "concept", "n")
 
 
+@query(t.with_(t.ISA) + "select a.entity, count(*) as n_pairs, sum(a.n * b.n)::bigint as weight from isa a join isa b using (entity) group by 1")
+def sink_bucketed(s, d):
+    """Two bucketed tables of the knowledge base, joined on their key without a shuffle."""
+    isa, names = star_isa(s, d), []
+    for side in ("left", "right"):
+        folder = fresh_folder(s, f"bucketed-{side}")
+        names.append(f"kb_{side}_{folder[-8:]}")
+        kb.write_bucketed(isa.select("entity", "concept", F.col("n").alias(f"n_{side}")), names[-1], "entity", 4, folder)
+    a, b = (s.read.table(n) for n in names)
+    return a.join(b.drop("concept"), "entity").groupBy("entity").agg(F.count("*").alias("n_pairs"), F.sum(F.col("n_left") * F.col("n_right")).alias("weight"))
+
+
 @query("select 1 as version, 'isa' as name, '/kb/v1/isa' as path union all select 2, 'patterns', '/kb/v2/patterns'")
 def python_source(s, d):
     s.dataSource.register(kb.ManifestSource)

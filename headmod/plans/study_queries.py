@@ -462,7 +462,7 @@ def term_weight_linear(s, d):
 @query()
 def svm_detect(s, d):
     base = study.knowledge(s, d)
-    features = _features(s, d, base.log).persist()
+    features = base.keep("features", lambda: _features(s, d, base.log))
     model = weighting.svm_train(base.pairs, features)
     truth = labels.labelled_queries(base.log)
     return measures.rates(measures.judged(weighting.svm_detect(truth.select("a", "b").distinct(), features, model), truth)).withColumn("method", F.lit("svm"))

@@ -7,7 +7,7 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -27,6 +27,20 @@ def fresh_folder(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
+def stored(df: DataFrame, name: str) -> DataFrame:
+    """A table written to the shared folder and read again: it survives lost executors, cuts lineage, and its size is known."""
+    path = fresh_folder(df.sparkSession, name)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def dropped(df: DataFrame) -> None:
+    """Delete the folder of a stored table."""
+    files = df.inputFiles()
+    if files:
+        drop_folder(df.sparkSession, files[0].rsplit("/", 1)[0])
+
+
 def drop_folder(spark: SparkSession, path: str) -> None:
     """Delete a folder of ours through Hadoop's file system, whatever the scheme."""
     target = spark._jvm.org.apache.hadoop.fs.Path(path)

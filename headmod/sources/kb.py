@@ -41,9 +41,9 @@ def register(spark: SparkSession, tables: dict[str, DataFrame]) -> None:
     register_sql(spark)
 
 
-def write_bucketed(df: DataFrame, name: str, key: str, buckets: int) -> None:
-    """A table bucketed and sorted by a key, for joins on it without a shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
+def write_bucketed(df: DataFrame, name: str, key: str, buckets: int, path: str) -> None:
+    """A table of the catalog, bucketed and sorted by a key in a folder, for joins on it without a shuffle."""
+    df.write.mode("overwrite").option("path", path).bucketBy(buckets, key).sortBy(key).saveAsTable(name)
 
 
 class ManifestSource(DataSource):

@@ -52,3 +52,30 @@ def test_salted_and_asof_joins(spark):
 
 def test_entry(spark):
     assert __spark_entry__.entry(spark).count() > 0
+
+
+def test_bucketed_tables_join_without_a_shuffle(spark, sf_dir):
+    before = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        text = plan(__spark_entry__.queries()["op_sink_bucketed"](spark, sf_dir))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", before)
+    assert "SortMergeJoin" in text and "Exchange" not in text.split("SortMergeJoin")[-1].split("(")[0] and text.count("Exchange hashpartitioning") == 0
+
+
+def test_tail_queries_meet_ads(spark):
+    for d in ("/root/testdata/sf0.001", "/root/testdata/sf0.01"):
+        found = __spark_entry__.queries()["ads_match"](spark, d)
+        assert found.count() > 0 and found.where("rank = 1 and cosine > 0").count() > 0
+
+
+def test_numbered_rows(spark):
+    rows = [((i * 7) % 50, f"r{i}") for i in range(50)]
+    got = joins.numbered(spark.createDataFrame(rows, "k int, v string").repartition(5), ["k"], "n").collect()
+    assert [r.k for r in sorted(got, key=lambda r: r.n)] == list(range(50)) and sorted(r.n for r in got) == list(range(1, 51))
+
+
+def test_queries_meet_rows_in_blocks(spark):
+    rows, queries = spark.range(30).withColumnRenamed("id", "a"), spark.range(11).withColumnRenamed("id", "b")
+    assert joins.against_blocks(rows, queries, 4).distinct().count() == 330
