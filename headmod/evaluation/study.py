@@ -60,6 +60,10 @@ def _remember(kept: dict, key: tuple, make):
     return kept[key]
 
 
+def bases() -> list[Base]:
+    return list(_BASES.values())
+
+
 def forget() -> None:
     """Delete the tables of every base and log; what was not collected yet can no longer be read."""
     for b in _BASES.values():

@@ -12,7 +12,7 @@ from headmod.patterns import compress, conflicts, instances, lift
 from headmod.plans import twins as t
 from headmod.plans.rounding import rounded
 from headmod.sources.isa import lexicon, merged, star_isa, text_isa
-from headmod.sources.query_log import PREPOSITIONAL, chat_log, sales_log, table, text_log
+from headmod.sources.query_log import PREPOSITIONAL, chat_log, table, text_log
 from headmod.taxonomy import clusters, conceptualize, typicality as ty
 
 QUERIES, ORACLES = {}, {}
@@ -345,17 +345,17 @@ MINED_SQL = f"mined as (select head, modifier, prep, sum(n) as n from split wher
 
 @query(t.with_(t.LOG, SPLIT_SQL) + "select query, head, prep, modifier, n::bigint as n from split", "match_preposition")
 def _match(s, d):
-    return match_preposition(instances.frequent(sales_log(s, d)))
+    return match_preposition(instances.frequent(study.shared_log(s, d)))
 
 
 @query(t.with_(t.LOG, SPLIT_SQL, TYP_LEX, MINED_SQL) + "select head, modifier, sum(n)::bigint as n from mined group by all")
 def instance_pairs(s, d):
-    return instances.count_pairs(instances.mined(sales_log(s, d), lexicon(star_isa(s, d))))
+    return instances.count_pairs(instances.mined(study.shared_log(s, d), lexicon(star_isa(s, d))))
 
 
 @query(t.with_(t.LOG, SPLIT_SQL, TYP_LEX, MINED_SQL) + "select head, modifier, prep, n::bigint as n from mined")
 def instance_pairs_by_prep(s, d):
-    return instances.mined(sales_log(s, d), lexicon(star_isa(s, d)))
+    return instances.mined(study.shared_log(s, d), lexicon(star_isa(s, d)))
 
 
 @query("""with w as (select regexp_extract_all(lower(text), '([a-z]+) (for|of|with|in|on|at) ([a-z]+)') as h from documents where lang = 'en'), x as (select string_split(unnest(h), ' ') as p from w)
@@ -368,12 +368,12 @@ def instance_pairs_text(s, d):
     count(distinct case when ok then (head, modifier) end) as kept_unique, count(distinct case when ok then head end) as unique_heads, count(distinct case when ok then modifier end) as unique_modifiers
     from (select *, not {NOISE_SQL} and head in (select term from lex) and modifier in (select term from lex) as ok from split) group by rollup(prep)""")
 def mining_stats(s, d):
-    return instances.mining_stats(sales_log(s, d), lexicon(star_isa(s, d)))
+    return instances.mining_stats(study.shared_log(s, d), lexicon(star_isa(s, d)))
 
 
 @query(t.with_(t.LOG) + f"select query, sum(n)::bigint as n from log where not {NOISE_SQL} and prep <> '' group by query")
 def noise_filtered(s, d):
-    return instances.drop_noise(sales_log(s, d).where("prep <> ''")).groupBy("query").agg(F.sum("n").alias("n"))
+    return instances.drop_noise(study.shared_log(s, d).where("prep <> ''")).groupBy("query").agg(F.sum("n").alias("n"))
 
 
 PURE_PAIRS_SQL = f"""train_q as (select query, sum(n) as n from log where {t.between(t.TRAIN)} or (template = 't_sup' and {t.between(t.LONG_TRAIN)}) group by query having sum(n) >= 2),
@@ -403,7 +403,7 @@ CONF_SQL = f"cp as (select head, modifier, prep, sum(n) as n from log where temp
 
 
 def _conf_pairs(s, d):
-    return instances.count_pairs(sales_log(s, d, PREPOSITIONAL), by_prep=True)
+    return instances.count_pairs(study.shared_log(s, d).where(F.col("template").isin(*PREPOSITIONAL)), by_prep=True)
 
 
 def _ratio_sql(where: str, label: str) -> str:

@@ -15,7 +15,7 @@ from headmod.plans import method_queries as m
 from headmod.plans.method_queries import LEX_SQL
 from headmod.plans.rounding import rounded
 from headmod.sources.isa import lexicon, star_isa
-from headmod.sources.query_log import TEST, click_log, sales_log, table, title_corpus, within
+from headmod.sources.query_log import TEST, click_log, table, title_corpus, within
 from headmod.taxonomy import conceptualize
 
 QUERIES, ORACLES = {}, {}
@@ -56,7 +56,7 @@ def _bare(log):
 
 @query(t.with_(t.LOG, LEX, BARE_SQL, SEGMENT_SQL) + "select query, coalesce(string_agg(term, '|' order by a), '') as terms, count(term) as n_terms from qs left join kept using (query) group by query")
 def segment_longest(s, d):
-    rows = parse.segment(_bare(sales_log(s, d)), lexicon(star_isa(s, d)))
+    rows = parse.segment(_bare(study.shared_log(s, d)), lexicon(star_isa(s, d)))
     return rows.select("query", F.array_join(F.transform("terms", lambda x: x["term"]), "|").alias("terms"), F.size("terms").cast("long").alias("n_terms"))
 
 
@@ -67,7 +67,7 @@ def segment_pandas_udf(s, d):
     few = [r.term for r in lex.select("term").limit(parse.LEXICON_BROADCAST + 1).collect()]
     if len(few) > parse.LEXICON_BROADCAST:
         raise ValueError("lexicon too large for workers; use segment")
-    return _bare(sales_log(s, d)).select("query").distinct().select("query", F.array_join(parse.segment_udf(few)(F.col("query")), "|").alias("terms"))
+    return _bare(study.shared_log(s, d)).select("query").distinct().select("query", F.array_join(parse.segment_udf(few)(F.col("query")), "|").alias("terms"))
 
 
 FIRST_SQL = "first_ as (select entity, concept from concepts where rank = 1)"
@@ -102,7 +102,7 @@ def evidence(s, d):
 
 @query(t.with_(t.LOG, LEX, t.concepts(), "qs as (select distinct query from log where template = 't_bare1')", COMP_SQL) + "select query, min(component) as head from comps group by query having count(distinct component) = 1")
 def detect1(s, d):
-    log, isa = sales_log(s, d), star_isa(s, d)
+    log, isa = study.shared_log(s, d), star_isa(s, d)
     comps = parse.components(parse.segment(log.where("template = 't_bare1'"), lexicon(isa)), study.knowledge(s, d).concepts)
     return pair.single(comps).select("query", "head")
 
@@ -410,12 +410,12 @@ def concept_role_dictionary(s, d):
 @query(t.with_(t.LOG, t.TRUTH) + """select round(avg(ends_with(query, head)::int), 6) as rate_unique, round(sum(ends_with(query, head)::int * n) / sum(n), 6) as rate_traffic, count(*) as n_queries
     from (select query, head, modifier, sum(n) as n from truth group by all)""")
 def position_rate(s, d):
-    return position.position_rate(labels.labelled_queries(sales_log(s, d)))
+    return position.position_rate(labels.labelled_queries(study.shared_log(s, d)))
 
 
 @query(t.with_(t.LOG, t.TRUTH) + "select query, case when ends_with(query, a) and not ends_with(query, b) then a when strpos(query, a) > strpos(query, b) then a else b end as head, count(*) as n from (select distinct query, a, b from truth) group by all")
 def position_last(s, d):
-    return position.position_detect(labels.labelled_queries(sales_log(s, d)).select("query", "a", "b").distinct()).groupBy("query", "head").agg(F.count("*").alias("n"))
+    return position.position_detect(labels.labelled_queries(study.shared_log(s, d)).select("query", "a", "b").distinct()).groupBy("query", "head").agg(F.count("*").alias("n"))
 
 
 TERMS_SQL = "want as (select distinct name as term from facts union select distinct seg from facts union select distinct sup from facts)"
@@ -436,7 +436,7 @@ feats as (select want.term, coalesce(c1.v, 0)::bigint as n_corpus, coalesce(c2.v
 
 
 def _features(s, d, log=None):
-    log = sales_log(s, d) if log is None else log
+    log = study.shared_log(s, d) if log is None else log
     terms = log.where(F.col("template").isin("t_for", "t_sup")).select(F.explode(F.array("head", "modifier")).alias("term")).distinct()
     return weighting.term_features(terms, table(s, d, "documents"), log, title_corpus(s, d))
 
@@ -455,7 +455,7 @@ _WEIGHTS = {"n_query_exact": 0.5, "n_query_in": 0.3, "n_corpus": -0.2}
 @query(t.with_(t.LOG, t.TRUTH, TERMS_SQL, FEATURE_SQL) + """, w as (select term, ln(1 + n_query_exact) * 0.5 + ln(1 + n_query_in) * 0.3 + ln(1 + n_corpus) * -0.2 as w from feats)
 select a, b, case when coalesce(x.w, 0) > coalesce(y.w, 0) + 1e-9 then a when coalesce(y.w, 0) > coalesce(x.w, 0) + 1e-9 then b end as head from test_pairs left join w x on x.term = a left join w y on y.term = b""")
 def term_weight_linear(s, d):
-    log = sales_log(s, d)
+    log = study.shared_log(s, d)
     return weighting.term_weight_detect(labels.labelled_queries(log).select("a", "b").distinct(), _features(s, d, log), _WEIGHTS)
 
 
@@ -472,7 +472,7 @@ def svm_detect(s, d):
 
 @query(t.with_(t.LOG, t.AUTO) + "select head, modifier, n::bigint as n from auto")
 def auto_labels(s, d):
-    return labels.auto_labels(sales_log(s, d))
+    return labels.auto_labels(study.shared_log(s, d))
 
 
 def _test_sql(names: str) -> str:
@@ -482,13 +482,13 @@ def _test_sql(names: str) -> str:
 
 @query(_test_sql("'t_bare2', 't_bare2s'"))
 def test2(s, d):
-    log = sales_log(s, d)
+    log = study.shared_log(s, d)
     return labels.test_queries(log, labels.auto_labels(log))
 
 
 @query(_test_sql("'t_bare3'"))
 def test3(s, d):
-    log = sales_log(s, d)
+    log = study.shared_log(s, d)
     return labels.test_queries(log, labels.auto_labels(log), 3)
 
 
@@ -620,20 +620,26 @@ told as (select least(head, modifier) as a, greatest(head, modifier) as b, head,
 votes as (select a, b, sum(case when head = a then clicks else 0 end)::bigint as votes_a, sum(case when head = b then clicks else 0 end)::bigint as votes_b from bare join test_pairs using (a, b) join told using (a, b, url) group by a, b)
 select a, b, votes_a, votes_b, case when votes_a > votes_b then a when votes_b > votes_a then b end as head from votes""")
 def click_votes(s, d):
-    return labels.click_votes(click_log(s, d), labels.labelled_queries(sales_log(s, d)))
+    return labels.click_votes(click_log(s, d), labels.labelled_queries(study.shared_log(s, d)))
 
 
-@query("""with x as (select o_orderkey % 97 as item, o_orderpriority as choice from orders), c as (select item, choice, count(*) as votes from x group by all)
-select item, choice, votes, judges::bigint as judges from (select *, sum(votes) over (partition by item) as judges, row_number() over (partition by item order by votes desc, choice) as r from c) where r = 1""")
+@query(t.with_(*EVAL, """x as (select a || '|' || b as item, guess as choice from guesses where guess is not null), c as (select item, choice, count(*) as votes from x group by all)""") + """select item, choice, votes, judges::bigint as judges
+    from (select *, sum(votes) over (partition by item) as judges, row_number() over (partition by item order by votes desc, choice) as r from c) where r = 1""")
 def annotator_votes(s, d):
-    return labels.vote(table(s, d, "orders").select((F.col("o_orderkey") % 97).alias("item"), F.col("o_orderpriority").alias("choice")))
+    """The commonest head of each test pair, the four methods being its judges."""
+    base = study.knowledge(s, d)
+    pairs, out = base.keep("truth", lambda: labels.labelled_queries(base.log)).select("a", "b").distinct(), None
+    for method in study.METHODS:
+        rows = study.run_method(method, base, pairs).where("head is not null").select(F.concat_ws("|", "a", "b").alias("item"), F.col("head").alias("choice"))
+        out = rows if out is None else out.unionByName(rows)
+    return labels.vote(out)
 
 
 HIST_SQL = "qs as (select distinct query from log)"
 
 
 def _histogram(s, d):
-    log = sales_log(s, d)
+    log = study.shared_log(s, d)
     return measures.component_histogram(parse.segment(log, lexicon(star_isa(s, d))), log)
 
 
