@@ -6,6 +6,7 @@ import importlib
 import pkgutil
 
 import headmod.llm as package
+from headmod.plans.registry import steady
 
 
 def gathered(kind: str) -> dict:
@@ -16,7 +17,7 @@ def gathered(kind: str) -> dict:
 
 
 def queries() -> dict:
-    return gathered("QUERIES")
+    return {name: steady(q) for name, q in gathered("QUERIES").items()}
 
 
 def oracles() -> dict:
