@@ -217,17 +217,19 @@ def score(docs: DataFrame, model, text: str = "text", keep=("doc_id",), name: st
     """The columns to keep and the score. Without labelled rows every score is 0.5."""
     sent, network = model
     keep = list(keep)
+    own = keep if text in keep else [*keep, F.col(text).alias(unused(docs, "text")[0])]
+    place = keep.index(text) if text in keep else len(keep)  # a kept text goes to the workers once
 
     def run(batches):
         table = sent.value
         cut = Tokens(len(table))
         for batch in sliced(batches):
-            x = pooled_rows(batch.column(0).to_pylist(), cut, table).astype(np.float64)
+            x = pooled_rows(batch.column(place).to_pylist(), cut, table).astype(np.float64)
             s = network.scores(x) if network is not None else np.full(len(x), 0.5)
-            yield pa.RecordBatch.from_arrays([*(batch.column(1 + i) for i in range(len(keep))), pa.array(s)], names=[*keep, name])
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(keep))), pa.array(s)], names=[*keep, name])
 
     kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
-    return docs.select(F.col(text).alias(unused(docs, "text")[0]), *keep).mapInArrow(run, f"{kinds}, `{name}` double")
+    return docs.select(*own).mapInArrow(run, f"{kinds}, `{name}` double")
 
 
 def accepted(docs: DataFrame, model, text: str = "text", least: float = 0.5) -> DataFrame:

@@ -117,6 +117,26 @@ def test_quality_classifier(spark, docs, none):
     assert quality_classifier.fit(none, labels)[1] is None
 
 
+def test_a_kept_text_goes_to_the_workers_once(spark, docs):
+    labels = spark.createDataFrame([(4, 0), (5, 1)], "doc_id long, quality int")
+    model = quality_classifier.fit(docs, labels)
+
+    def sent(df):
+        plan = df._jdf.queryExecution().optimizedPlan()
+        while plan.nodeName() != "MapInArrow":
+            plan = plan.children().head()
+        return [plan.children().head().output().apply(i).name() for i in range(plan.children().head().output().size())]
+
+    assert sent(quality_classifier.accepted(docs, model)) == docs.columns
+    assert sent(quality_classifier.score(docs, model)) == ["doc_id", "_text"]
+    by_key = sorted((str(r.doc_id), r.score) for r in quality_classifier.score(docs, model).collect())
+    whole = quality_classifier.score(docs, model, keep=docs.columns, name="_score").collect()
+    assert sorted((str(r.doc_id), r._score) for r in whole) == by_key
+    assert sorted(map(str, (r[:-1] for r in whole))) == sorted(map(str, (tuple(r) for r in docs.collect())))
+    late = docs.select("lang", "doc_id", "text")
+    assert sorted((str(r.doc_id), r.score) for r in quality_classifier.score(late, model, keep=("text", "doc_id")).collect()) == by_key
+
+
 def test_licenses(spark, docs, none):
     known = licenses.known_licenses(spark)
     got = {r.doc_id: r for r in licenses.match_licenses(docs, known).collect()}
