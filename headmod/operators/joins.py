@@ -61,12 +61,27 @@ def salted_join(large: DataFrame, small: DataFrame, key: str, salts: int = 16) -
     return a.join(b, [key, "_salt"]).drop("_salt")
 
 
+def block_pairs(rows: DataFrame, queries: DataFrame, block: int = 1024, tasks: int = 8192) -> DataFrame:
+    """Blocks of about ``block`` rows with blocks of queries, all with all: arrays ``_p`` and ``_q`` of structs, a row for each two.
+
+    Such a cell is an equality of two numbers. Its work is its pairs, of which bytes say little, so the partitions follow the
+    number of cells (``tasks`` at most), which adaptive execution leaves alone. Rows are dealt to blocks by their places, so
+    that copies do not gather; both inputs must give a task that runs again the same rows in the same order, as files do.
+    """
+    ni, nj = (max(1, -(-df.count() // block)) for df in (rows, queries))
+
+    def packed(df: DataFrame, name: str, own: str, n: int, other: str, times: int) -> DataFrame:
+        row = F.struct(*df.columns).alias("_row")
+        dealt = df.select(row, F.monotonically_increasing_id().alias("_at")).groupBy(F.pmod(F.xxhash64("_at"), F.lit(n)).cast("int").alias(own)).agg(F.collect_list("_row").alias(name))
+        return dealt.withColumn(other, F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).repartition(min(ni * nj, tasks), "_i", "_j")
+
+    return packed(rows, "_p", "_i", ni, "_j", nj).join(packed(queries, "_q", "_j", nj, "_i", ni), ["_i", "_j"]).select("_p", "_q")
+
+
 def against_blocks(rows: DataFrame, queries: DataFrame, block: int = 256) -> DataFrame:
-    """Every row with every one of a stated set of queries: the queries are packed in blocks, rows meet blocks by equality."""
-    blocks = max(1, -(-queries.count() // block))
-    packed = queries.groupBy(F.pmod(F.xxhash64(*queries.columns), F.lit(blocks)).alias("_block")).agg(F.collect_list(F.struct(*queries.columns)).alias("_q"))  # about a block each
-    met = rows.withColumn("_block", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(blocks - 1).cast("long")))).join(packed, "_block")
-    return met.select(*rows.columns, F.explode("_q").alias("_q")).select(*rows.columns, "_q.*")
+    """Every row with every one of a stated set of queries, by cells of blocks."""
+    met = block_pairs(rows, queries, block).select(F.explode("_p").alias("_p"), "_q")
+    return met.select("_p.*", F.explode("_q").alias("_q")).select(*rows.columns, "_q.*")
 
 
 def numbered(df: DataFrame, by: list[str], name: str, start: int = 1) -> DataFrame:

@@ -13,10 +13,10 @@ from headmod.sources.query_log import table
 QUERIES, ORACLES = {}, {}
 
 
-def query(oracle: str | None = None):
+def query(oracle: str | None = None, edge=rounded):
     def add(f):
         key = f"op_{f.__name__.rstrip(chr(95))}"
-        QUERIES[key] = lambda spark, sf_dir: rounded(f(spark, sf_dir))
+        QUERIES[key] = lambda spark, sf_dir: edge(f(spark, sf_dir))
         if oracle is not None:
             ORACLES[key] = oracle
         return f
@@ -313,11 +313,11 @@ def json_funcs(s, d):
     return table(s, d, "events").select("event_id", F.try_variant_get(F.parse_json("props"), "$.k", "bigint").alias("k"), F.get_json_object("props", "$.k").alias("k_text"), F.get_json_object("props", "$.none").alias("missing"))
 
 
-@query("select a.vec_id as a, b.vec_id as b, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 5) as cosine from embeddings a join embeddings b on b.vec_id % 20 = 0")
+@query("select a.vec_id as a, b.vec_id as b, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 5) as cosine from embeddings a join embeddings b on b.vec_id % 20 = 0", edge=lambda df: df)  # rounded where it is made
 def vector_cosine(s, d):
     e = table(s, d, "embeddings")
-    rows = joins.against_blocks(e.select(F.col("vec_id").alias("a"), "embedding"), e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("b"), F.col("embedding").alias("v")))  # stated queries
-    return rows.select("a", "b", F.round(vectors.cosine(F.col("embedding"), F.col("v")), 5).alias("cosine"))
+    cells = joins.block_pairs(e.select(F.col("vec_id").alias("a"), "embedding"), e.where("vec_id % 20 = 0").select(F.col("vec_id").alias("b"), "embedding"))  # stated queries
+    return vectors.cosines_of_blocks(cells, 5)
 
 
 @query("select page_id, regexp_extract(html, '<title>([^<]*)</title>', 1) as title, length(regexp_replace(html, '<[^>]*>', ' ', 'g'))::bigint as plain, regexp_extract(url, '^[a-z]+://([^/]+)', 1) as host from pages")
